@@ -1 +1,83 @@
+"""Column expressions on vectors, and the SQL faces of the methods."""
 
+from __future__ import annotations
+
+import numpy as np
+from pyspark.sql import Column
+from pyspark.sql import functions as F
+
+from flatspark.flats import FlatModel
+
+
+def vec(values) -> Column:
+    return F.array(*[F.lit(float(v)) for v in values])
+
+
+def dot(a: Column, b: Column) -> Column:
+    return F.aggregate(F.zip_with(a, b, lambda u, v: u * v), F.lit(0.0), lambda s, v: s + v)
+
+
+def dist2_point(x: Column, centre) -> Column:
+    """Squared distance to a point."""
+    return F.aggregate(F.zip_with(x, vec(centre), lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda s, v: s + v)
+
+
+def dist2_flat(x: Column, centre, basis) -> Column:
+    """Squared distance to the flat through centre with orthonormal rows of basis; JVM only, for small
+    d and q (the Arrow scan is faster beyond about 12)."""
+    y = F.zip_with(x, vec(centre), lambda a, b: a - b)
+    out = F.aggregate(y, F.lit(0.0), lambda s, v: s + v * v)
+    for row in np.atleast_2d(basis) if len(basis) else []:
+        p = dot(y, vec(row))
+        out = out - p * p
+    return F.greatest(F.lit(0.0), out)
+
+
+def nearest(x: Column, model: FlatModel) -> Column:
+    """struct(dist2, cluster) of the nearest flat; ties, after rounding to 9 digits, go to the
+    smallest id."""
+    each = [F.struct(F.round(dist2_flat(x, c, b), 9).alias("r"), F.lit(i).alias("cluster")) for i, (c, b) in enumerate(zip(model.centres, model.bases, strict=True))]
+    return F.array_min(F.array(*each))
+
+
+def lift(x: Column, kind: str = "sphere", axes: list[int] | None = None) -> Column:
+    """Appends what turns round shapes into flats: sphere: the squared norm; cylinder or circle: the
+    squared norm of chosen axes; quadric: all products of two coordinates."""
+    if kind == "sphere":
+        return F.concat(x, F.array(F.aggregate(x, F.lit(0.0), lambda s, v: s + v * v)))
+    if kind in ("cylinder", "circle"):
+        chosen = F.array(*[F.get(x, F.lit(a)) for a in axes])
+        return F.concat(x, F.array(F.aggregate(chosen, F.lit(0.0), lambda s, v: s + v * v)))
+    if kind != "quadric":
+        raise ValueError(kind)
+    products = F.flatten(F.transform(x, lambda a, i: F.transform(F.slice(x, i + 1, F.size(x) - i), lambda b: a * b)))
+    return F.concat(x, products)
+
+
+def project_onto(x: Column, centre, basis) -> Column:
+    """Coordinates inside a flat."""
+    y = F.zip_with(x, vec(centre), lambda a, b: a - b)
+    return F.array(*[dot(y, vec(row)) for row in basis])
+
+
+def residual(x: Column, centre, basis) -> Column:
+    """The part of x - centre outside a flat."""
+    y = F.zip_with(x, vec(centre), lambda a, b: a - b)
+    out = y
+    for row in basis:
+        p = dot(y, vec(row))
+        out = _minus(out, vec(row), p)
+    return out
+
+
+def _minus(a: Column, b: Column, times: Column) -> Column:
+    return F.zip_with(a, b, lambda u, v: u - times * v)
+
+
+def select_axes(x: Column, axes: list[int]) -> Column:
+    return F.array(*[F.get(x, F.lit(a)) for a in axes])
+
+
+def sample_hash(point_id: Column, fraction: float, seed: int = 0) -> Column:
+    """A predicate that keeps about `fraction` of the rows, the same ones in each run."""
+    return F.pmod(F.xxhash64(point_id, F.lit(seed)), F.lit(1 << 30)) < int(fraction * (1 << 30))

@@ -1 +1,136 @@
+"""Tables, points made from them, and sinks.
 
+A point table has `point_id LONG, x ARRAY<DOUBLE>`; with truth, also `truth INT`.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
+
+
+def load_table(spark: SparkSession, sf_dir: str, name: str, columns: list[str] | None = None) -> DataFrame:
+    """A Parquet table; with `columns`, only these reach the scan."""
+    df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    return df.select(*columns) if columns else df
+
+
+def read_as(spark: SparkSession, path: str, kind: str, schema: str, **options) -> DataFrame:
+    """CSV, JSON, ORC or Parquet with a stated schema, so that nothing is inferred by an extra pass."""
+    return spark.read.schema(schema).options(**options).format(kind).load(path)
+
+
+def points_from_columns(df: DataFrame, point_id: Column, columns: list[Column]) -> DataFrame:
+    return df.select(point_id.cast("long").alias("point_id"), F.array(*[c.cast("double") for c in columns]).alias("x"))
+
+
+def points_from_array(df: DataFrame, point_id: Column, array: Column) -> DataFrame:
+    return df.select(point_id.cast("long").alias("point_id"), array.cast("array<double>").alias("x"))
+
+
+def key_of(*columns: Column) -> Column:
+    """A long from the MD5 of the columns' texts, equal in other engines; for tables whose key has
+    several parts."""
+    return F.conv(F.substring(F.md5(F.concat_ws("|", *[c.cast("string") for c in columns])), 1, 15), 16, 10).cast("long")
+
+
+def uniform(*parts: Column) -> Column:
+    """A number in [0, 1) from the MD5 of the parts' texts: the same points from any engine and
+    any partitioning."""
+    h = F.conv(F.substring(F.md5(F.concat_ws(":", *[p.cast("string") for p in parts])), 1, 8), 16, 10)
+    return h.cast("double") / 4294967296.0
+
+
+def points_from_text(df: DataFrame, point_id: Column, text: Column, buckets: int = 300, n: int = 3) -> DataFrame:
+    """Unit vectors of hashed character n-gram counts (lower case)."""
+    t = F.lower(F.coalesce(text, F.lit("")))
+    base = df.select(point_id.cast("long").alias("point_id"), t.alias("t")).where(F.length("t") >= n)
+    at = F.transform(F.sequence(F.lit(1), F.length("t") - (n - 1)), lambda i: F.pmod(F.xxhash64(F.substring("t", i, F.lit(n))), F.lit(buckets)).cast("int"))
+
+    def counts(batches):
+        import numpy as np
+        import pyarrow as pa
+
+        for b in batches:
+            rows = []
+            for a in b.column(1):
+                v = np.bincount(a.values.to_numpy(zero_copy_only=False), minlength=buckets).astype(float)
+                rows.append(v / np.linalg.norm(v))
+            flat = np.concatenate(rows) if rows else np.empty(0)
+            offsets = pa.array(np.arange(0, len(flat) + 1, buckets), pa.int32())
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.ListArray.from_arrays(offsets, pa.array(flat))], ["point_id", "x"])
+
+    return base.select("point_id", at.alias("at")).mapInArrow(counts, "point_id long, x array<double>")
+
+
+def points_from_pivot(df: DataFrame, entity: str, period: Column, value: str, periods: list[int], unit: bool = True) -> DataFrame:
+    """A profile per entity: sums of value by period; entities whose sums are all 0 are left out."""
+    sums = [F.coalesce(F.sum(F.when(period == p, F.col(value))), F.lit(0.0)).alias(f"p{p}") for p in periods]
+    wide = df.groupBy(entity).agg(*sums)
+    x = F.array(*[f"p{p}" for p in periods])
+    norm = F.sqrt(F.aggregate(x, F.lit(0.0), lambda a, v: a + v * v))
+    out = wide.select(F.col(entity).cast("long").alias("point_id"), x.alias("x"), norm.alias("norm")).where("norm > 0")
+    return out.select("point_id", F.transform("x", lambda v: v / F.col("norm")).alias("x") if unit else F.col("x"))
+
+
+def filter_bad_vectors(points: DataFrame, d: int, on_bad: str = "fail") -> DataFrame:
+    """Vectors that are null, have another length, or hold null or NaN: fail, drop, or impute_mean
+    (the axis's mean over good values; a wrong length is still dropped)."""
+    good = F.col("x").isNotNull() & (F.size("x") == d) & ~F.exists("x", lambda v: v.isNull() | F.isnan(v))
+    if on_bad == "drop":
+        return points.where(F.coalesce(good, F.lit(False)))
+    if on_bad == "fail":
+        return points.where(F.when(F.coalesce(good, F.lit(False)), True).otherwise(F.raise_error(F.lit("a vector is null, too short or long, or holds null or NaN")).cast("boolean")))
+    if on_bad != "impute_mean":
+        raise ValueError(on_bad)
+    sized = points.where(F.coalesce(F.size("x") == d, F.lit(False)))
+    means = sized.agg(*[F.avg(F.when(~F.isnan(F.get("x", F.lit(i))), F.get("x", F.lit(i)))).alias(f"m{i}") for i in range(d)])
+    mean = F.array(*[f"m{i}" for i in range(d)])
+    fixed = F.transform("x", lambda v, i: F.when(v.isNull() | F.isnan(v), F.get(mean, i)).otherwise(v))
+    return sized.crossJoin(F.broadcast(means)).withColumn("x", fixed).drop(*[f"m{i}" for i in range(d)])  # means: one row
+
+
+def write_assignments(assigned: DataFrame, path: str) -> None:
+    """One folder per cluster, so that readers of a cluster skip the others."""
+    assigned.write.mode("overwrite").partitionBy("cluster").parquet(path)
+
+
+# ---- the point sets of the given tables ----
+
+
+def event_points(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(ln value, hour of day) of each event: d = 2."""
+    e = load_table(spark, sf_dir, "events", ["event_id", "ts", "value"])
+    return points_from_columns(e, F.col("event_id"), [F.log("value"), F.hour("ts") + F.minute("ts") / 60.0])
+
+
+def lineitem_points(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(quantity, price / 1000, 100 * discount, 100 * tax) of each line: d = 4."""
+    li = load_table(spark, sf_dir, "lineitem")
+    key = key_of(*[F.col(c) for c in ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey")])
+    return points_from_columns(li, key, [F.col("l_quantity"), F.col("l_extendedprice") / 1000.0, F.col("l_discount") * 100.0, F.col("l_tax") * 100.0])
+
+
+def part_points(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return points_from_columns(load_table(spark, sf_dir, "part"), F.col("p_partkey"), [F.col("p_size"), F.col("p_retailprice") / 100.0])
+
+
+def embedding_points(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return points_from_array(load_table(spark, sf_dir, "embeddings"), F.col("vec_id"), F.col("embedding"))
+
+
+def customer_profiles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Order totals by calendar month of each customer, as a unit vector: d = 12."""
+    o = load_table(spark, sf_dir, "orders", ["o_custkey", "o_orderdate", "o_totalprice"])
+    return points_from_pivot(o, "o_custkey", F.month("o_orderdate"), "o_totalprice", list(range(1, 13)))
+
+
+def part_profiles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    li = load_table(spark, sf_dir, "lineitem", ["l_partkey", "l_shipdate", "l_quantity"])
+    return points_from_pivot(li, "l_partkey", F.month("l_shipdate"), "l_quantity", list(range(1, 13)))
+
+
+def document_points(spark: SparkSession, sf_dir: str, buckets: int = 300) -> DataFrame:
+    return points_from_text(load_table(spark, sf_dir, "documents", ["doc_id", "text"]), F.col("doc_id"), F.col("text"), buckets)
