@@ -130,3 +130,25 @@ def _keyed(docs: DataFrame, items: list[tuple[object, bytes]], size: int, id_col
     packed = docs.select(F.struct(F.col(id_col).alias("i"), F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))).alias("h")).alias("k"), text_col).distinct()
     out = packed.mapInArrow(run, f"k struct<i:{kind},h:long>, {spec}")
     return out.select(F.col("k.i").alias(id_col), F.col("k.h").alias("h"), "n_words", "runs", "items", "offsets")
+
+
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, size: int = 10, text_col: str = "text", item_col: str = "item_id", block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """The rows of docs, with their columns, in which no window of the benchmark occurs. One narrow
+    pass for each block of the benchmark."""
+    place = docs.columns.index(text_col)
+
+    def keep(items: list[tuple[object, bytes]]):
+        holder: list[Automaton] = []
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            if not holder:
+                holder.append(Automaton(items, size))
+            for batch in batches:
+                clean = [not holder[0].search(words(x))[0] for x in utf8(batch.column(place))]
+                yield batch.filter(pa.array(clean, pa.bool_()))
+
+        return run
+
+    for items in _blocks(benchmark, item_col, "text", block_bytes):
+        docs = docs.mapInArrow(keep(items), docs.schema)
+    return docs

@@ -102,7 +102,8 @@ def mix(docs: DataFrame, seed: int = 20, text_col: str = "text", id_col: str = "
     Every document is taken for each whole epoch; then documents are taken in key order while that
     brings the source nearer to its target, so that it ends within half a document of it. Null text
     has size 0; a null source is one of its own, last; ties of keys go by id (null first), then by
-    the text's hash, and rows equal in all of these are taken alike; an empty table gives none.
+    the text's hash, and rows equal in all of these are taken alike; an empty table gives none. An
+    added column whose name docs has already is prefixed with mix_.
     """
     keep = [F.col(c) for c in columns] if columns is not None else [F.col(id_col).alias("doc_id"), F.col(source_col).alias("source")]
     numbers = materialise(_keyed(docs, seed, text_col, id_col, source_col, []), "keys")
@@ -119,6 +120,7 @@ def mix(docs: DataFrame, seed: int = 20, text_col: str = "text", id_col: str = "
     both = rows.withColumn("__bucket", bucket).alias("r").join(plan.alias("p"), F.col("r.__source").eqNullSafe(F.col("p.source")))
     here = F.struct("__key", F.coalesce("__id", F.lit(-(1 << 63)).cast("long")).alias("__id"), "__h")
     more = (F.col("__bucket") < F.col("__b")) | ((F.col("__bucket") == F.col("__b")) & F.coalesce(here <= F.col("__cut"), F.lit(False)))
-    copies = F.col("epochs") + F.when(F.coalesce(more, F.lit(False)), 1).otherwise(0)
-    return both.select(*keep, F.col("__size").alias("size"), F.col("p.source_size"), F.col("p.target"), copies.alias("copies"), (copies * F.col("__size")).cast("long").alias("taken"))
+    copies = F.col("p.epochs") + F.when(F.coalesce(more, F.lit(False)), 1).otherwise(0)
+    added = {"size": F.col("__size"), "source_size": F.col("p.source_size"), "target": F.col("p.target"), "copies": copies, "taken": (copies * F.col("__size")).cast("long")}
+    return both.select(*keep, *[c.alias(f"mix_{n}" if n in (columns or ()) else n) for n, c in added.items()])
 

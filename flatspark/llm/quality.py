@@ -119,14 +119,33 @@ def judge(docs: DataFrame, labels: DataFrame, stratum: Column | None = None, rul
     few labels has no cutoffs, and only the base rules apply there. Null text has no words and fails
     the base rules; rows with equal or null ids keep a row each, and null ids have no labels.
     """
-    stratum = F.coalesce((stratum if stratum is not None else F.col("lang")).cast("string"), F.lit(""))
-    keep = [F.col(id_col).alias("doc_id"), rowkey(text_col=text_col).alias("row"), stratum.alias("stratum")]
+    keep = [F.col(id_col).alias("doc_id"), rowkey(text_col=text_col).alias("row"), _stratum(stratum).alias("stratum")]
     measured = materialise(measures(docs, keep, text_col), "measures")
-    cutoffs = controlled_cutoffs(measured, labels, rules, risk, delta)
+    return _verdict(measured, controlled_cutoffs(measured, labels, rules, risk, delta), rules)
+
+
+def _stratum(given: Column | None) -> Column:
+    return F.coalesce((given if given is not None else F.col("lang")).cast("string"), F.lit(""))
+
+
+def _verdict(measured: DataFrame, cutoffs: DataFrame, rules: tuple[Rule, ...]) -> DataFrame:
+    """Adds base_failed, violated and kept."""
     limits = cutoffs.groupBy("stratum").agg(*[F.max(F.when(F.col("rule") == r.name, F.col("cutoff"))).alias(f"limit_{r.name}") for r in rules])
-    # one row per stratum; Spark broadcasts it where it is small
-    out = measured.join(limits, "stratum", "left")
+    # a row per stratum, written so that its size is known: Spark broadcasts it where it is small
+    out = measured.join(materialise(limits, "limits"), "stratum", "left")
     broken = F.filter(F.array(*[F.when(F.expr(r.measure) > F.col(f"limit_{r.name}"), F.lit(r.name)) for r in rules]), lambda x: x.isNotNull())
     failed = (F.col("n_words") < 10) | (100 * F.col("n_repeat_words") > 20 * F.col("n_words"))
     out = out.withColumns({"base_failed": failed, "violated": broken})
     return out.withColumn("kept", ~F.col("base_failed") & (F.size("violated") == 0))
+
+
+def keep_good(docs: DataFrame, labels: DataFrame, stratum: Column | None = None, rules: tuple[Rule, ...] = RULES, risk: float = 0.05, delta: float = 0.05, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
+    """The rows of docs that judge() keeps, with their columns. Texts are measured twice, once for
+    the cutoffs and once beside the text, so that no text is shuffled. The row numbers keep Spark from
+    moving the filter below the measures, where each condition would compute them anew."""
+    keep = [F.col(id_col).alias("doc_id"), _stratum(stratum).alias("stratum")]
+    measured = materialise(measures(docs, keep, text_col), "measures")
+    cutoffs = controlled_cutoffs(measured, labels, rules, risk, delta)
+    whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__doc")
+    again = measures(docs, [whole, _stratum(stratum).alias("stratum")], text_col).withColumn("__at", F.monotonically_increasing_id())
+    return _verdict(again, cutoffs, rules).where("kept AND __at >= 0").select("__doc.*")

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from flatspark.llm.common import table
 from flatspark.llm.decontaminate import find_contamination
+from flatspark.llm.language_model import score_documents
 from flatspark.llm.mixing import mix
 from flatspark.llm.privacy import KINDS, find_personal, joined
 from flatspark.llm.quality import judge
@@ -33,6 +34,10 @@ def op3_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_assign", "n_access", "n_hex", F.sha2("base_spans", 256).alias("base_sha256"), "spans", "n_entropy")
 
 
+def op4_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return score_documents(table(spark, sf_dir, "documents"))
+
+
 def op5_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = find_personal(table(spark, sf_dir, "documents"))
 
@@ -69,6 +74,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_suffix_dedup": op1_suffix_dedup,
         "op2_quality_rules": op2_quality_rules,
         "op3_secret_scan": op3_secret_scan,
+        "op4_language_model": op4_language_model,
         "op5_personal_data": op5_personal_data,
         "op6_decontaminate": op6_decontaminate,
         "op7_source_mix": op7_source_mix,

@@ -10,9 +10,10 @@ from itertools import combinations, product
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from flatspark.llm.common import NO_ID, materialise, utf8
+from flatspark.llm.common import NO_ID, materialise, rowkey, utf8
 from flatspark.llm.components import components
 
 WORDS = re.compile(rb"[^\x20\x09-\x0D]+")
@@ -43,14 +44,15 @@ def fingerprint(data: bytes, shingle: int = 3) -> int:
 
 
 def fingerprints(docs: DataFrame, shingle: int = 3, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
-    """(doc_id, fp) for each row of docs, fp as a signed long; null texts have fingerprint 0."""
+    """(doc_id, row, fp) for each row of docs: fp as a signed long, row a hash of the text; null texts
+    have fingerprint 0."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            fp = np.array([fingerprint(x, shingle) for x in utf8(batch.column(1))], np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fp, pa.int64())], ["doc_id", "fp"])
+            fp = np.array([fingerprint(x, shingle) for x in utf8(batch.column(2))], np.uint64).view(np.int64)
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(fp, pa.int64())], ["doc_id", "row", "fp"])
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), text_col).mapInArrow(run, "doc_id long, fp long")
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), rowkey(text_col=text_col).alias("row"), text_col).mapInArrow(run, "doc_id long, row long, fp long")
 
 
 def _remainder(word: int, generator: int) -> int:
@@ -158,7 +160,7 @@ def links(nodes: DataFrame, distance: int = 2, reach: int | None = None) -> Data
 
 
 def near_duplicates(docs: DataFrame, shingle: int = 3, distance: int = 2, reach: int | None = None, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
-    """(doc_id, fp, component_id) for each row of docs: fingerprints within `distance` bits are
+    """(doc_id, row, fp, component_id) for each row of docs: fingerprints within `distance` bits are
     linked, and component_id is the smallest doc_id reachable.
 
     Copies share a fingerprint, and only distinct fingerprints are replicated and compared; links
@@ -173,4 +175,16 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, distance: int = 2, reach:
     smallest = grouped.groupBy("root").agg(F.min("least").alias("component_id"))
     named = grouped.join(smallest, "root").select("fp", "component_id")
     out = fps.join(named, "fp")
-    return out.select("doc_id", "fp", F.when(F.col("component_id") != NO_ID, F.col("component_id")).alias("component_id"))
+    return out.select("doc_id", "row", "fp", F.when(F.col("component_id") != NO_ID, F.col("component_id")).alias("component_id"))
+
+
+def keep_representatives(docs: DataFrame, shingle: int = 3, distance: int = 2, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
+    """The rows of docs, with their columns, that stand for their group of near-duplicates: the one
+    with the smallest id, and of rows that share it the one with the smallest text hash."""
+    found = near_duplicates(docs, shingle, distance, None, text_col, id_col)
+    order = F.struct(F.coalesce("doc_id", F.lit(NO_ID)).alias("i"), F.col("row").alias("r"))
+    best = found.groupBy("component_id").agg(F.min(order).alias("b")).select(F.col("b.i").alias("__i"), F.col("b.r").alias("__r"))
+    named = docs.withColumns({"__i": F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)), "__r": rowkey(text_col=text_col)})
+    one = F.row_number().over(W.partitionBy("__i", "__r").orderBy(F.lit(0)))  # equal rows stay once
+    kept = named.join(best, ["__i", "__r"], "left_semi").withColumn("__n", one).where("__n = 1")
+    return kept.select(*[F.col(f"`{c}`") for c in docs.columns])
