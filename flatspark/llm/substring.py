@@ -249,6 +249,11 @@ class SuffixSort:
         self.length = length
         self.p = _hasher()
         self.h = self.p.prefixes(self.data)
+        starts = np.arange(len(data))
+        self.whole = self.hashes(starts, length)
+        self.eight = np.zeros(len(data), np.uint64)
+        for j in range(8):
+            self.eight = self.eight << np.uint64(8) | self.data[j : j + len(data)]
 
     def hashes(self, at: np.ndarray, size) -> np.ndarray:
         return self.p.spans(self.h, at, at + size)
@@ -264,40 +269,43 @@ class SuffixSort:
         return low
 
     def less(self, a: np.ndarray, b: np.ndarray, or_equal: bool) -> np.ndarray:
-        n = self.extension(a, b)
-        same = n >= self.length
-        out = self.data[a + np.minimum(n, self.length - 1)] < self.data[b + np.minimum(n, self.length - 1)]
-        return np.where(same, or_equal, out)
+        """Suffix a < b (or equal). Eight bytes decide most pairs, and the hash of all `length` bytes
+        the equal ones; the place of the first difference is searched for the others only."""
+        x, y = self.eight[a], self.eight[b]
+        out = x < y
+        tie = np.flatnonzero(x == y)
+        a, b = a[tie], b[tie]
+        same = self.whole[a] == self.whole[b]
+        out[tie[same]] = or_equal
+        if not same.all():
+            tie, a, b = tie[~same], a[~same], b[~same]
+            n = np.minimum(self.extension(a, b), self.length - 1)
+            out[tie] = self.data[a + n] < self.data[b + n]
+        return out
 
     def order(self, at: np.ndarray) -> np.ndarray:
         """Mergesort, bottom up: in each round all pairs of neighbouring runs are merged at once,
         every element finding its rank in the other run by binary search."""
         n, run = len(at), 1
         at = at.copy()
+        i = np.arange(n)
         while run < n:
-            i = np.arange(n)
-            block = i // (2 * run)
-            left = i - block * 2 * run < run
-            lo = np.where(left, np.minimum(block * 2 * run + run, n), block * 2 * run)
-            hi = np.where(left, np.minimum(block * 2 * run + 2 * run, n), block * 2 * run + run)
+            begin = i // (2 * run) * (2 * run)
+            left = i - begin < run
+            lo = np.where(left, np.minimum(begin + run, n), begin)
+            hi = np.where(left, np.minimum(begin + 2 * run, n), begin + run)
             base = lo.copy()
-            todo = np.nonzero(lo < hi)[0]
-            while len(todo):
-                mid = (lo[todo] + hi[todo]) // 2
-                x, y = at[mid], at[todo]
-                isleft = left[todo]
-                # a left element counts smaller ones on the right, a right one also equal ones on the left
-                before = np.empty(len(todo), bool)
-                for side, eq in ((isleft, False), (~isleft, True)):
-                    if side.any():
-                        before[side] = self.less(x[side], y[side], eq)
-                lo[todo] = np.where(before, mid + 1, lo[todo])
-                hi[todo] = np.where(before, hi[todo], mid)
-                todo = todo[lo[todo] < hi[todo]]
-            rank = lo - base
-            own = np.where(left, i - block * 2 * run, i - block * 2 * run - run)
+            # a left element counts smaller ones on the right, a right one also equal ones on the left
+            for side, or_equal in ((left, False), (~left, True)):
+                todo = np.flatnonzero(side & (lo < hi))
+                while len(todo):
+                    mid = (lo[todo] + hi[todo]) // 2
+                    before = self.less(at[mid], at[todo], or_equal)
+                    lo[todo[before]] = mid[before] + 1
+                    hi[todo[~before]] = mid[~before]
+                    todo = todo[lo[todo] < hi[todo]]
             merged = np.empty_like(at)
-            merged[block * 2 * run + own + rank] = at
+            merged[np.where(left, i, i - run) + lo - base] = at
             at = merged
             run *= 2
         return at
@@ -403,8 +411,8 @@ def remove_substrings(docs: DataFrame, length: int = 50, k: int = 20, with_text:
     share an id don't remove each other's bytes; a null id counts as larger than all, and rows with
     null ids don't remove each other's bytes either. Texts below `length` bytes stay whole.
     """
-    if not 1 <= length - k + 1 <= 255:
-        raise ValueError("k must be at most length, and at least length - 254")
+    if length < 8 or not 1 <= length - k + 1 <= 255:
+        raise ValueError("length must be 8 or more, and k from length - 254 to length")
     spark = docs.sparkSession
     n = partitions(spark)
     keys = _part_keys(spark, n)
