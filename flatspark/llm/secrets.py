@@ -59,7 +59,7 @@ def entropy_windows(text: str, window: int, bits: float) -> list[tuple[int, int]
     n = len(text)
     if n < window:
         return []
-    term = [0.0, 0.0] + [c * log2(c) for c in range(2, window + 1)]
+    term = [0.0, 0.0] + [c * log2(c) for c in range(2, window + 2)]  # one more while a window slides
     most = (log2(window) - bits) * window + 1e-9
     count: dict[str, int] = {}
     s, out = 0.0, []

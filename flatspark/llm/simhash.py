@@ -160,8 +160,9 @@ def links(nodes: DataFrame, distance: int = 2, reach: int | None = None) -> Data
 
 
 def near_duplicates(docs: DataFrame, shingle: int = 3, distance: int = 2, reach: int | None = None, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
-    """(doc_id, row, fp, component_id) for each row of docs: fingerprints within `distance` bits are
-    linked, and component_id is the smallest doc_id reachable.
+    """(doc_id, row, fp, group, component_id) for each row of docs: fingerprints within `distance` bits
+    are linked; group is a fingerprint that stands for all that are reachable, and component_id the
+    smallest doc_id among them (of two groups, if rows that share an id are in both).
 
     Copies share a fingerprint, and only distinct fingerprints are replicated and compared; links
     and components stay distributed. Texts without words (null ones too) have fingerprint 0 and are
@@ -173,9 +174,9 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, distance: int = 2, reach:
     roots = components(links(nodes, distance, reach))
     grouped = nodes.join(roots, nodes.fp == roots.node, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     smallest = grouped.groupBy("root").agg(F.min("least").alias("component_id"))
-    named = grouped.join(smallest, "root").select("fp", "component_id")
+    named = grouped.join(smallest, "root").select("fp", F.col("root").alias("group"), "component_id")
     out = fps.join(named, "fp")
-    return out.select("doc_id", "row", "fp", F.when(F.col("component_id") != NO_ID, F.col("component_id")).alias("component_id"))
+    return out.select("doc_id", "row", "fp", "group", F.when(F.col("component_id") != NO_ID, F.col("component_id")).alias("component_id"))
 
 
 def keep_representatives(docs: DataFrame, shingle: int = 3, distance: int = 2, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
@@ -183,7 +184,7 @@ def keep_representatives(docs: DataFrame, shingle: int = 3, distance: int = 2, t
     with the smallest id, and of rows that share it the one with the smallest text hash."""
     found = near_duplicates(docs, shingle, distance, None, text_col, id_col)
     order = F.struct(F.coalesce("doc_id", F.lit(NO_ID)).alias("i"), F.col("row").alias("r"))
-    best = found.groupBy("component_id").agg(F.min(order).alias("b")).select(F.col("b.i").alias("__i"), F.col("b.r").alias("__r"))
+    best = found.groupBy("group").agg(F.min(order).alias("b")).select(F.col("b.i").alias("__i"), F.col("b.r").alias("__r"))
     named = docs.withColumns({"__i": F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)), "__r": rowkey(text_col=text_col)})
     one = F.row_number().over(W.partitionBy("__i", "__r").orderBy(F.lit(0)))  # equal rows stay once
     kept = named.join(best, ["__i", "__r"], "left_semi").withColumn("__n", one).where("__n = 1")
