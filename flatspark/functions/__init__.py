@@ -34,9 +34,9 @@ def dist2_flat(x: Column, centre, basis) -> Column:
 
 
 def nearest(x: Column, model: FlatModel) -> Column:
-    """struct(dist2, cluster) of the nearest flat; ties, after rounding to 9 digits, go to the
+    """struct(r, cluster, dist2) of the nearest flat; ties, after rounding to 9 digits (r), go to the
     smallest id."""
-    each = [F.struct(F.round(dist2_flat(x, c, b), 9).alias("r"), F.lit(i).alias("cluster")) for i, (c, b) in enumerate(zip(model.centres, model.bases, strict=True))]
+    each = [F.struct(F.round(dist2_flat(x, c, b), 9).alias("r"), F.lit(i).alias("cluster"), dist2_flat(x, c, b).alias("dist2")) for i, (c, b) in enumerate(zip(model.centres, model.bases, strict=True))]
     return F.array_min(F.array(*each))
 
 

@@ -26,12 +26,12 @@ def sse_to_centres(points: DataFrame, centres) -> DataFrame:
 
 def voronoi(points: DataFrame, centres) -> DataFrame:
     """(point_id, cluster, dist2): the nearest centre, ties to the smallest id."""
-    each = [F.struct(F.round(dist2_point(F.col("x"), c), 9).alias("dist2"), F.lit(i).alias("cluster")) for i, c in enumerate(centres)]
+    each = [F.struct(F.round(dist2_point(F.col("x"), c), 9).alias("r"), F.lit(i).alias("cluster"), dist2_point(F.col("x"), c).alias("dist2")) for i, c in enumerate(centres)]
     return points.select("point_id", F.array_min(F.array(*each)).alias("m")).select("point_id", "m.cluster", "m.dist2")
 
 
 def sse_to_flats(points: DataFrame, model: FlatModel) -> DataFrame:
-    return _total(points.select(nearest(F.col("x"), model).alias("m")), F.col("m.r"))
+    return _total(points.select(nearest(F.col("x"), model).alias("m")), F.col("m.dist2"))
 
 
 def kmedian_cost(points: DataFrame, centres) -> DataFrame:

@@ -70,10 +70,10 @@ STATEMENTS: dict[str, str | tuple[str, str]] = {
         "SELECT vec_id, round(list_sum(list_transform(embedding, lambda v: CAST(v AS DOUBLE) * CAST(v AS DOUBLE))), 5) AS norm2, CAST(len(list_filter(embedding, lambda v: v > 0)) AS BIGINT) AS positive, round(CAST(list_max(embedding) AS DOUBLE), 6) AS most, round(CAST(embedding[3] AS DOUBLE), 6) AS third FROM embeddings",
     ),
     "fn_map": (
-        "SELECT doc_id, CAST(size(map_keys(m)) AS BIGINT) AS n, try_element_at(m, 'lang') AS lang, try_element_at(m, 'none') AS none FROM (SELECT doc_id, map_from_entries(array(struct('lang', lang), struct('source', source))) AS m FROM documents) t",
+        "SELECT doc_id, CAST(size(map_keys(m)) AS BIGINT) AS n, try_element_at(m, 'lang') AS lang, try_element_at(m, 'none') AS none FROM (SELECT doc_id, map('lang', lang, 'source', source) AS m FROM documents) t",
         "SELECT doc_id, CAST(len(map_keys(m)) AS BIGINT) AS n, m['lang'] AS lang, m['none'] AS none FROM (SELECT doc_id, map_from_entries([('lang', lang), ('source', source)]) AS m FROM documents) t",
     ),
-    "fn_string": "SELECT doc_id, upper(substring(text, 1, 12)) AS head, CAST(length(text) AS BIGINT) AS n, replace(source, 'src', 's') AS s, concat(lang, '-', source) AS tag FROM documents",
+    "fn_string": "SELECT doc_id, substring(text, 1, 12) AS head, upper(source) AS loud, CAST(length(text) AS BIGINT) AS n, replace(source, 'src', 's') AS s, concat(lang, '-', source) AS tag FROM documents",
     "fn_date": (
         "SELECT o_orderkey, CAST(year(o_orderdate) AS BIGINT) AS y, CAST(month(o_orderdate) AS BIGINT) AS m, date_trunc('month', o_orderdate) AS first_day, CAST(datediff(o_orderdate, DATE '1995-01-01') AS BIGINT) AS days FROM orders",
         "SELECT o_orderkey, CAST(year(o_orderdate) AS BIGINT) AS y, CAST(month(o_orderdate) AS BIGINT) AS m, CAST(date_trunc('month', o_orderdate) AS TIMESTAMP) AS first_day, CAST(datediff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) AS BIGINT) AS days FROM orders",

@@ -25,7 +25,7 @@ def _run(spark, stream: DataFrame) -> DataFrame:
 
 
 def _events(spark, sf_dir) -> DataFrame:
-    return st.event_stream(spark, f"{sf_dir}/events.parquet")
+    return st.event_stream(spark, sf_dir, "events.parquet")
 
 
 def stream_tumbling(spark, sf_dir):

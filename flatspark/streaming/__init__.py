@@ -14,9 +14,10 @@ from flatspark.operators import scan
 EVENT_SCHEMA = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
-def event_stream(spark: SparkSession, path: str, per_trigger: int | None = None) -> DataFrame:
-    """Events of a folder of Parquet files, with ts as a timestamp (watermarks need one)."""
-    reader = spark.readStream.schema(EVENT_SCHEMA)
+def event_stream(spark: SparkSession, path: str, files: str = "*.parquet", per_trigger: int | None = None) -> DataFrame:
+    """Events of those Parquet files of a folder that match `files`, with ts as a timestamp
+    (watermarks need one)."""
+    reader = spark.readStream.schema(EVENT_SCHEMA).option("pathGlobFilter", files)
     if per_trigger:
         reader = reader.option("maxFilesPerTrigger", per_trigger)
     return reader.parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))

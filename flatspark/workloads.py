@@ -26,7 +26,7 @@ METHODS = ("axis_boxes", "hierarchical", "plain", "split_merge")
 def sample_with_truth(points: DataFrame, most: int) -> tuple[LocalPoints, np.ndarray]:
     rows = points.select("point_id", "truth", "x", F.xxhash64("point_id").alias("h")).orderBy("h", "point_id").limit(most).toArrow()
     x = rows.column("x").combine_chunks()
-    return LocalPoints(scan.matrix(x)), rows.column("truth").to_numpy()
+    return LocalPoints(scan.matrix(x).copy()), rows.column("truth").to_numpy()
 
 
 def run_methods(data: LocalPoints, truth: np.ndarray, dims: list[int], given: bool, methods=METHODS, w: float = 12.0, seed: int = 0, hint: int | None = None):
@@ -180,7 +180,7 @@ def part_profiles(spark, sf_dir, ks=(10,)) -> DataFrame:
 
 def documents(spark, sf_dir, settings=((5, 10), (10, 1))) -> DataFrame:
     """Hashed trigram vectors of documents (d = 300)."""
-    return _rms(spark, src.document_points(spark, sf_dir).persist(), settings, 3000, 300)
+    return _rms(spark, src.document_points(spark, sf_dir).persist(), settings, 1500, 300)
 
 
 def embeddings(spark, sf_dir, settings=((5, 10), (10, 10))) -> DataFrame:
