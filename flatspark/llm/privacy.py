@@ -23,8 +23,6 @@ NEEDS = {"email": "@", "ip": ".", "phone": "+"}
 BLOCK = 64
 #: Code points on either side of an entity that count as its context.
 CONTEXT = 80
-#: Candidate terms up to which their table (under 100 bytes each) is broadcast.
-MOST_TERMS = 50_000
 
 
 def _with_places(df: DataFrame, text: str, patterns: dict[str, str]) -> DataFrame:
@@ -100,19 +98,27 @@ def joined(spans: Column) -> Column:
     return F.array_join(F.transform(spans, lambda x: F.concat_ws(":", F.get(names, x["kind"]), x["start"].cast("string"), x["end"].cast("string"))), ",")
 
 
+def _sides() -> Column:
+    """Of each entity of base the text on either side, where it starts, and whether a word may be cut."""
+    n = F.length("__t")
+
+    def side(b: Column) -> Column:
+        begin = F.greatest(F.lit(0), b["start"] - CONTEXT)
+        left = F.struct(begin.alias("at"), F.substring("__t", begin + 1, b["start"] - begin).alias("part"), (begin > 0).alias("cut_left"), F.lit(False).alias("cut_right"))
+        right = F.struct(b["end"].alias("at"), F.substring("__t", b["end"] + 1, F.lit(CONTEXT)).alias("part"), F.lit(False).alias("cut_left"), (b["end"] + CONTEXT < n).alias("cut_right"))
+        return F.struct(F.xxhash64(b["kind"], F.lower(b["match"])).alias("entity"), F.array(left, right).alias("sides"))
+
+    return F.transform("base", side)
+
+
 def _contexts(found: DataFrame) -> DataFrame:
     """(doc_id, row, entity, term, start, end): the terms within CONTEXT code points of an entity,
     cut words left out. An entity is a kind and a value, case folded."""
-    e = found.where(F.size("base") > 0).select("doc_id", "row", "__t", "base", F.explode("base").alias("e"))
-    begin = F.greatest(F.lit(0), F.col("e.start") - CONTEXT)
-    n = F.length("__t")
-    sides = F.array(
-        F.struct(begin.alias("at"), F.substring("__t", begin + 1, F.col("e.start") - begin).alias("part"), (begin > 0).alias("cut_left"), F.lit(False).alias("cut_right")),
-        F.struct(F.col("e.end").alias("at"), F.substring("__t", F.col("e.end") + 1, F.lit(CONTEXT)).alias("part"), F.lit(False).alias("cut_left"), (F.col("e.end") + CONTEXT < n).alias("cut_right")),
-    )
-    entity = F.xxhash64(F.col("e.kind"), F.lower("e.match"))
-    s = e.select("doc_id", "row", entity.alias("entity"), F.transform("base", lambda b: F.struct(b["start"].alias("start"), b["end"].alias("end"))).alias("taken"), F.explode(sides).alias("s")).select("doc_id", "row", "entity", "taken", "s.*")
-    t = _with_places(s, "part", {"terms": TERM}).select("*", F.explode("terms").alias("x"))
+    taken = F.transform("base", lambda b: F.struct(b["start"].alias("start"), b["end"].alias("end")))
+    e = found.where(F.size("base") > 0).select("doc_id", "row", taken.alias("taken"), F.explode("context").alias("e"))
+    s = e.select("doc_id", "row", "taken", "e.entity", F.explode("e.sides").alias("s")).select("doc_id", "row", "entity", "taken", "s.*")
+    # outer: a plain explode makes Spark filter by the array's size first, and compute it twice for that
+    t = _with_places(s, "part", {"terms": TERM}).select("*", F.explode_outer("terms").alias("x")).where("x IS NOT NULL")
     t = t.where(~(F.col("cut_left") & (F.col("x.start") == 0)) & ~(F.col("cut_right") & (F.col("x.end") == F.length("part"))))
     t = t.select("doc_id", "row", "entity", F.lower("x.match").alias("term"), (F.col("at") + F.col("x.start")).alias("start"), (F.col("at") + F.col("x.end")).alias("end"), "taken")
     free = ~F.exists("taken", lambda b: (b["start"] < F.col("end")) & (F.col("start") < b["end"]))
@@ -122,21 +128,22 @@ def _contexts(found: DataFrame) -> DataFrame:
 def disclosing_terms(found: DataFrame, contexts: DataFrame, docs: DataFrame, threshold: float, support: int, text_col: str = "text") -> DataFrame:
     """(entity, term) pairs for which the term discloses the entity.
 
-    Over distinct texts, with n texts, n(e) those with the entity, n(t) those with the term anywhere
-    and n(e,t) those with the term in the entity's context, the share of the entity's information
-    that the term gives away is PMI(e;t) / IC(e) = log(n n(e,t) / n(e) n(t)) / log(n / n(e)). It is 1
-    for a term that occurs beside the entity only. Pairs need n(e,t) >= support.
+    With n documents, n(e) those with the entity, n(t) those with the term anywhere and n(e,t) those
+    with the term in the entity's context, the share of the entity's information that the term gives
+    away is PMI(e;t) / IC(e) = log(n n(e,t) / n(e) n(t)) / log(n / n(e)). It is 1 for a term that
+    occurs beside the entity only. A pair must occur in `support` different texts.
     """
-    pairs = contexts.select("entity", "term", "row").distinct().groupBy("entity", "term").agg(F.count(F.lit(1)).alias("n_et")).where(F.col("n_et") >= support)
-    pairs = materialise(pairs, "pairs")
-    terms = materialise(pairs.select("term").distinct(), "terms")
-    few = terms.count() <= MOST_TERMS
+    seen = contexts.select("entity", "term", "doc_id", "row").distinct()
+    texts = seen.groupBy("entity", "term", "row").agg(F.count(F.lit(1)).alias("n"))
+    pairs = texts.groupBy("entity", "term").agg(F.sum("n").alias("n_et"), F.count(F.lit(1)).alias("texts")).where(F.col("texts") >= support)
+    pairs = materialise(pairs.drop("texts"), "pairs")
     words = F.array_distinct(F.regexp_extract_all(F.lower(F.col(text_col)), F.lit(TERM), F.lit(0)))
-    seen = docs.where(F.col(text_col).isNotNull()).select(rowkey(text_col=text_col).alias("row"), F.explode(words).alias("term")).join(F.broadcast(terms) if few else terms, "term", "left_semi")
-    n_t = seen.distinct().groupBy("term").agg(F.count(F.lit(1)).alias("n_t"))
-    entities = found.select("row", F.explode("base").alias("e")).select("row", F.xxhash64(F.col("e.kind"), F.lower("e.match")).alias("entity")).distinct()
-    n_e = entities.groupBy("entity").agg(F.count(F.lit(1)).alias("n_e"))
-    n = found.agg(F.countDistinct("row").alias("n"))
+    # counted before they are joined: a word of every document is one row of each task
+    n_t = docs.where(F.col(text_col).isNotNull()).select(F.explode_outer(words).alias("term")).where("term IS NOT NULL").groupBy("term").agg(F.count(F.lit(1)).alias("n_t"))
+    n_t = n_t.join(pairs.select("term").distinct(), "term")  # inner: Spark moves a semi join below the count
+    held = found.select(F.explode(F.array_distinct(F.transform("context", lambda c: c["entity"]))).alias("entity"))
+    n_e = held.groupBy("entity").agg(F.count(F.lit(1)).alias("n_e"))
+    n = found.agg(F.count(F.lit(1)).alias("n"))
     both = pairs.join(n_e, "entity").join(n_t, "term").crossJoin(F.broadcast(n))  # n: one row
     pmi = F.log(F.col("n") * F.col("n_et") / (F.col("n_e") * F.col("n_t")))
     return both.where((F.col("n") > F.col("n_e")) & (pmi >= threshold * F.log(F.col("n") / F.col("n_e")))).select("entity", "term")
@@ -147,16 +154,16 @@ def find_personal(docs: DataFrame, threshold: float = 0.8, support: int = 3, tex
     spans (start, kind, end), which adds the disclosing terms, sorted by start, then kind as listed.
 
     Null text counts as empty. Rows that share an id are told apart by their text; equal rows get
-    equal spans. Counts are over all documents, each distinct text once, so that copies of a text
-    don't make its words look like disclosures.
+    equal spans. Counts are over all documents, but a pair must occur in several different texts, so
+    that copies of a text don't make its words look like disclosures.
     """
     found = base_spans(docs, [F.col(id_col).alias("doc_id"), rowkey(text_col=text_col).alias("row")], text_col)
+    found = materialise(found.select("doc_id", "row", "base", _sides().alias("context")), "personal")
     contexts = materialise(_contexts(found), "contexts")
-    slim = materialise(found.drop("__t"), "personal")
-    pairs = disclosing_terms(slim, contexts, docs, threshold, support, text_col)
+    pairs = disclosing_terms(found, contexts, docs, threshold, support, text_col)
     flagged = contexts.join(pairs, ["entity", "term"], "left_semi")
     per_doc = flagged.groupBy(F.col("doc_id").alias("i"), F.col("row").alias("r")).agg(F.collect_set(F.struct("start", F.lit(4).alias("kind"), "end")).alias("terms"))
-    out = slim.join(per_doc, F.col("doc_id").eqNullSafe(F.col("i")) & (F.col("row") == F.col("r")), "left")
+    out = found.join(per_doc, F.col("doc_id").eqNullSafe(F.col("i")) & (F.col("row") == F.col("r")), "left")
     plain = F.transform("base", lambda b: F.struct(b["start"].alias("start"), b["kind"].alias("kind"), b["end"].alias("end")))
     spans = F.when(F.col("terms").isNull(), plain).otherwise(F.array_sort(F.concat(plain, F.coalesce("terms", F.array().cast("array<struct<start:int,kind:int,end:int>>")))))
     return out.select("doc_id", "row", "base", spans.alias("spans"))
