@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from flatspark.llm.common import NO_ID, materialise, rowkey, utf8
+from flatspark.llm.common import NO_ID, materialise, mix64, rowkey, utf8
 from flatspark.llm.components import components
 
 WORDS = re.compile(rb"[^\x20\x09-\x0D]+")
@@ -87,12 +87,12 @@ def _code(length: int, generator: int, radius: int, excess: int) -> tuple[np.nda
     return syndrome, tables
 
 
-def anchors(fp: np.ndarray, reach: int = 1) -> tuple[np.ndarray, np.ndarray]:
+def anchors(fp: np.ndarray, reach: int = 1, codes: tuple = CODES, marked: bool = False) -> tuple[np.ndarray, np.ndarray]:
     """(anchor, index into fp) for all anchors whose distance from fp exceeds the codes' covering
-    radii by at most `reach` bits in sum."""
+    radii by at most `reach` bits in sum. Marked: the bits above the codes are part of the anchor."""
     fp = fp.astype(np.uint64)
     blocks, shift = [], 0
-    for length, generator, radius in CODES:
+    for length, generator, radius in codes:
         syndrome, tables = _code(length, generator, radius, reach)
         x = ((fp >> np.uint64(shift)) & np.uint64((1 << length) - 1)).astype(np.int64)
         drop = generator.bit_length() - 1
@@ -100,10 +100,11 @@ def anchors(fp: np.ndarray, reach: int = 1) -> tuple[np.ndarray, np.ndarray]:
         blocks.append(([np.where(p < 0, -1, (x[:, None] ^ p) >> drop) for p in e], length - drop))
         shift += length
     out, owner = [], []
-    for excess in product(range(reach + 1), repeat=len(CODES)):
+    top = (fp >> np.uint64(shift)).astype(np.int64)[:, None] if marked else np.zeros((len(fp), 1), np.int64)
+    for excess in product(range(reach + 1), repeat=len(codes)):
         if sum(excess) > reach:
             continue
-        whole, ok = np.zeros((len(fp), 1), np.int64), np.ones((len(fp), 1), bool)
+        whole, ok = top, np.ones((len(fp), 1), bool)
         for (words, bits), j in zip(blocks, excess, strict=True):
             w = words[j]
             whole = ((whole[:, :, None] << bits) | np.maximum(w, 0)[:, None, :]).reshape(len(fp), -1)
@@ -114,7 +115,7 @@ def anchors(fp: np.ndarray, reach: int = 1) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate(out), np.concatenate(owner)
 
 
-def links(nodes: DataFrame, distance: int = 2, reach: int | None = None) -> DataFrame:
+def links(nodes: DataFrame, distance: int = 2, reach: int | None = None, codes: tuple = CODES, marked: bool = False) -> DataFrame:
     """Edges (a, b) between distinct fingerprints (column fp) that make any two at most `distance`
     bits apart reachable from each other, and join no others.
 
@@ -135,7 +136,7 @@ def links(nodes: DataFrame, distance: int = 2, reach: int | None = None) -> Data
             fp = batch.column(0).to_numpy(zero_copy_only=False)
             for i in range(0, len(fp), 4096):
                 part = fp[i : i + 4096]
-                at, owner = anchors(part.view(np.uint64), reach)
+                at, owner = anchors(part.view(np.uint64), reach, codes, marked)
                 yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array(part[owner], pa.int64())], ["anchor", "fp"])
 
     placed = materialise(nodes.select("fp").mapInArrow(replicate, "anchor long, fp long"), "anchors")
@@ -179,10 +180,97 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, distance: int = 2, reach:
     return out.select("doc_id", "row", "fp", "group", F.when(F.col("component_id") != NO_ID, F.col("component_id")).alias("component_id"))
 
 
-def keep_representatives(docs: DataFrame, shingle: int = 3, distance: int = 2, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
-    """The rows of docs, with their columns, that stand for their group of near-duplicates: the one
-    with the smallest id, and of rows that share it the one with the smallest text hash."""
-    found = near_duplicates(docs, shingle, distance, None, text_col, id_col)
+#: Fingerprints of near_copies: their bits (two Golay codes), and how many a text has.
+VIEW_BITS, VIEWS = 46, 8
+
+
+def word_views(data: bytes) -> np.ndarray:
+    """The VIEWS fingerprints of a text. A view is a SimHash of the distinct words under a hash of its
+    own; its number stands above its bits."""
+    from xxhash import xxh64_intdigest
+
+    h = np.array([xxh64_intdigest(w, 42) for w in set(WORDS.findall(data.lower()))], np.uint64)
+    out = np.zeros(VIEWS, np.uint64)
+    for v in range(VIEWS):
+        bits = np.unpackbits(mix64(h + np.uint64(v)).astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")[:, :VIEW_BITS] if len(h) else np.zeros((0, VIEW_BITS), np.uint8)
+        packed = np.packbits(np.concatenate([2 * bits.sum(0, dtype=np.int64) > len(h), np.zeros(64 - VIEW_BITS, bool)]), bitorder="little").view("<u8")[0]
+        out[v] = packed | np.uint64(v << VIEW_BITS)
+    return out.view(np.int64)
+
+
+def shingles(data: bytes, k: int) -> np.ndarray:
+    """Sorted 64-bit hashes of a text's distinct runs of k words; of fewer words, one run of all."""
+    from xxhash import xxh64_intdigest
+
+    words = WORDS.findall(data.lower())
+    n = max(1, len(words) - k + 1) if words else 0
+    return np.unique(np.array([xxh64_intdigest(b" ".join(words[i : i + k]), 42) for i in range(n)], np.uint64)).view(np.int64)
+
+
+def _similar(least: float):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            keep = []
+            for i, (x, y) in enumerate(zip(b.column(2), b.column(3), strict=True)):
+                x, y = x.values.to_numpy(), y.values.to_numpy()
+                both = len(np.intersect1d(x, y, assume_unique=True))
+                if both >= least * (len(x) + len(y) - both):
+                    keep.append(i)
+            yield b.select(["a", "b"]).take(pa.array(keep, pa.int64()))
+
+    return run
+
+
+def near_copies(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
+    """(doc_id, row, group) for each row of docs: texts whose sets of k-word runs have a Jaccard
+    similarity of `least` or more are in one group.
+
+    A fingerprint of word runs changes in many bits at such a similarity; one of distinct words does
+    so in few. Each text has several of these, any of which within two bits of another's makes the
+    two candidates, by the same anchors as links(); each candidate pair's runs are then compared in
+    full. Candidates are found for distinct texts only. Null texts count as empty; texts without words
+    are alike; ids don't matter here.
+    """
+    rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("doc_id"), rowkey(text_col=text_col).alias("row"), F.col(text_col).alias("text"))
+
+    def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            found = [word_views(x) for x in utf8(b.column(2))]
+            fps = np.concatenate(found) if found else np.empty(0, np.int64)
+            at = pa.array(np.arange(0, len(fps) + 1, VIEWS), pa.int32())
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.ListArray.from_arrays(at, pa.array(fps, pa.int64()))], ["doc_id", "row", "fps"])
+
+    seen = materialise(rows.mapInArrow(look, "doc_id long, row long, fps array<long>"), "views")
+    nodes = materialise(seen.groupBy("row").agg(F.min("doc_id").alias("doc_id"), F.max("fps").alias("fps")), "views")
+    views = nodes.select("row", F.explode("fps").alias("fp"))
+    heads = materialise(views.groupBy("fp").agg(F.min("row").alias("head")), "views")
+    close = links(heads, 2, None, CODES[:2], True)
+    h = heads.select(F.col("fp").alias("a"), F.col("head").alias("x")), heads.select(F.col("fp").alias("b"), F.col("head").alias("y"))
+    across = close.join(h[0], "a").join(h[1], "b").select(F.col("x").alias("a"), F.col("y").alias("b"))
+    within = views.join(heads, "fp").select(F.col("head").alias("a"), F.col("row").alias("b"))
+    pairs = across.unionAll(within).where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    pairs = materialise(pairs, "pairs")
+
+    wanted = pairs.select(F.col("a").alias("row")).unionAll(pairs.select(F.col("b").alias("row"))).distinct()
+    wanted = wanted.join(nodes.select("row", "doc_id"), "row")
+
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            runs = [shingles(x, k) for x in utf8(b.column(1))]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(runs, pa.list_(pa.int64()))], ["row", "runs"])
+
+    runs = rows.join(wanted, ["doc_id", "row"]).select("row", "text").mapInArrow(cut, "row long, runs array<long>")
+    runs = materialise(runs, "runs")
+    both = pairs.join(runs.toDF("a", "x"), "a").join(runs.toDF("b", "y"), "b").select("a", "b", "x", "y")
+    edges = both.mapInArrow(_similar(least), "a long, b long")
+    roots = components(edges)
+    return seen.select("doc_id", "row").join(roots, F.col("row") == F.col("node"), "left").select(F.when(F.col("doc_id") != NO_ID, F.col("doc_id")).alias("doc_id"), "row", F.coalesce("root", "row").alias("group"))
+
+
+def keep_representatives(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
+    """The rows of docs, with their columns, that stand for their group of near copies: the one with
+    the smallest id, and of rows that share it the one with the smallest text hash."""
+    found = near_copies(docs, k, least, text_col, id_col)
     order = F.struct(F.coalesce("doc_id", F.lit(NO_ID)).alias("i"), F.col("row").alias("r"))
     best = found.groupBy("group").agg(F.min(order).alias("b")).select(F.col("b.i").alias("__i"), F.col("b.r").alias("__r"))
     named = docs.withColumns({"__i": F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)), "__r": rowkey(text_col=text_col)})

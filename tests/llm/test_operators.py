@@ -414,9 +414,59 @@ def test_simhash(docs, rows, empty):
         least[g] = min(least.get(g, BIG), key(d))
     want = Counter((d, f, None if least[g] == BIG else least[g]) for (d, *_), f, g in zip(rows, fps, group, strict=True))
     assert Counter((r.doc_id, r.fp & (1 << 64) - 1, r.component_id) for r in got.collect()) == want
+    assert simhash.near_duplicates(empty).count() == 0
+
+
+def brute_runs(t, k=5):
+    w = WORD.findall(re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
+    return {tuple(w[i : i + k]) for i in range(max(1, len(w) - k + 1))} if w else set()
+
+
+def similar_groups(texts, least=0.8):
+    runs = [brute_runs(t) for t in texts]
+    parent = list(range(len(texts)))
+
+    def root(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for i in range(len(texts)):
+        for j in range(i):
+            union = len(runs[i] | runs[j])
+            if (texts[i] or "") == (texts[j] or "") or len(runs[i] & runs[j]) >= least * union:
+                parent[root(i)] = root(j)
+    return [root(i) for i in range(len(texts))]
+
+
+def edited(r, t, share):
+    w = t.split(" ")
+    for i in range(len(w)):
+        if r.random() < share:
+            w[i] = "".join(r.choice("aeioubcdfg") for _ in range(6))
+    return " ".join(w)
+
+
+def test_near_copies(docs, rows, empty, spark):
+    found = {(r.doc_id, r.row): r.group for r in simhash.near_copies(docs).collect()}
+    group = similar_groups([t for _, t, *_ in rows])
     kept = simhash.keep_representatives(docs)
-    assert kept.columns == docs.columns and kept.count() == len(set(group))
-    assert simhash.near_duplicates(empty).count() == 0 and simhash.keep_representatives(empty).count() == 0
+    assert kept.columns == docs.columns and kept.count() == len(set(group)) == len(set(found.values()))
+    assert simhash.near_copies(empty).count() == 0 and simhash.keep_representatives(empty).count() == 0
+    # copies with some words changed: nearly all of those that are similar enough are found, no others
+    r = random.Random(12)
+    base = [sentences_of(r, r.randint(20, 60)) for _ in range(60)]
+    texts = base + [edited(r, t, share) for t in base for share in (0.005, 0.015, 0.03, 0.06)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {x.doc_id: x.group for x in simhash.near_copies(df).collect()}
+    want = similar_groups(texts)
+    assert len(set(zip(want, (got[i] for i in range(len(texts))), strict=True))) == len(set(got.values()))  # no false links
+    pairs = [(i, j) for i in range(len(texts)) for j in range(i) if want[i] == want[j]]
+    assert len(pairs) > 100 and sum(got[i] == got[j] for i, j in pairs) >= 0.97 * len(pairs)
+
+
+def sentences_of(r, n):
+    return " ".join("".join(r.choice("aeioubcdfgmnrst") for _ in range(r.randint(2, 7))) for _ in range(8 * n))
 
 
 @pytest.mark.parametrize("distance, reach, crowd", [(2, None, 64), (2, None, 2), (1, None, 64), (1, None, 2), (2, 2, 64)])

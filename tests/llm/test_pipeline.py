@@ -3,7 +3,7 @@
 from collections import Counter
 
 from pyspark.sql import functions as F
-from test_operators import WORD, brute_fp, brute_hits, brute_measures, brute_personal, classes
+from test_operators import WORD, brute_hits, brute_measures, brute_personal, similar_groups
 
 import __spark_entry__ as entry
 import corpus_pipeline
@@ -33,7 +33,7 @@ def test_stages(spark, docs, rows, tmp_path):
         if i == 0:
             assert have == Counter((d, t) for d, t, _ in left)
         if i == 1:
-            groups = classes([brute_fp(t) for _, t, _ in left], 2)
+            groups = similar_groups([t for _, t, _ in left])
             best = {}
             for g, (d, t, _) in zip(groups, left, strict=True):
                 best[g] = min(best.get(g, 1 << 63), 1 << 63 if d is None else d)
