@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from flatspark.llm import oracles
 from flatspark.llm.common import table
 from flatspark.llm.decontaminate import find_contamination
 from flatspark.llm.language_model import score_documents
@@ -85,4 +86,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op2_quality_rules": oracles.QUALITY, "op6_decontaminate": oracles.LEAKS, "op7_source_mix": oracles.MIX}
