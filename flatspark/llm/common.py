@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
 
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -51,9 +52,10 @@ def rowkey(id_col: str = "doc_id", text_col: str = "text") -> Column:
     return F.xxhash64(F.coalesce(F.col(text_col), F.lit("")))
 
 
-def utf8(batch_column) -> list[bytes]:
-    """The texts of an Arrow column as UTF-8 bytes; null as no bytes."""
-    return [b"" if x is None else x for x in batch_column.cast("binary").to_pylist()]
+def utf8(batch_column) -> Iterator[bytes]:
+    """The texts of an Arrow column as UTF-8 bytes, one at a time; null as no bytes."""
+    for x in batch_column.cast("binary"):
+        yield x.as_py() or b""
 
 
 def mix64(x: np.ndarray) -> np.ndarray:

@@ -26,7 +26,9 @@ from pyspark.sql import functions as F
 from flatspark.llm.common import NO_ID, PrefixHash, materialise, mix64, partitions, rowkey, utf8
 
 #: Bytes that are hashed together; a longer text is cut into pieces that overlap by length - 1.
-BLOCK = 4 << 20
+BLOCK = 2 << 20
+#: A task's spans are compared in as many shares by anchor, one after the other, to save memory.
+SHARES = 8
 COVER = np.dtype([("s", "<u4"), ("n", "<u2")])
 PENDING = np.dtype([("k", "<u8"), ("s", "<u4"), ("n", "u1")])
 
@@ -189,11 +191,21 @@ DECIDED = "kind int, doc_id long, row long, payload binary"
 def _decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Of the anchors of one partition: spans that an equal span of a smaller id covers (kind 0),
     and spans whose anchor has others in other documents, to be compared by text (kind 1)."""
-    read = [_read_anchors(x) for b in batches for x in b.column(1).to_pylist()]
-    if not read:
+    found: list[list[tuple[np.ndarray, ...]]] = [[] for _ in range(SHARES)]
+    for b in batches:
+        for payload in b.column(1).to_pylist():
+            columns = _read_anchors(payload)
+            share = columns[0] % np.uint64(SHARES)
+            for i in range(SHARES):
+                found[i].append(tuple(c[share == i] for c in columns))
+    while found:
+        if read := found.pop():
+            yield from _judge(*map(np.concatenate, zip(*read, strict=True)))
+
+
+def _judge(key, span, doc, row, start, windows) -> Iterator[pa.RecordBatch]:
+    if not len(key):
         return
-    key, span, doc, row, start, windows = map(np.concatenate, zip(*read, strict=True))
-    del read
     order = np.lexsort((doc, span, key))
     key, span, doc, row, start, windows = (x[order] for x in (key, span, doc, row, start, windows))
     new_key = _runs(key)
@@ -227,16 +239,18 @@ def _emit_texts(keys: list[int], length: int):
             if not data:
                 continue
             r, doc, row = np.concatenate(recs), np.concatenate(docs), np.concatenate(rows)
-            part = (r["k"] % np.uint64(len(keys))).astype(np.int64)
+            total = len(keys) * SHARES
+            part = (r["k"] % np.uint64(total)).astype(np.int64)
             order = np.argsort(part, kind="stable")
-            cuts = np.searchsorted(part[order], np.arange(len(keys) + 1))
-            out_part, out = [], []
-            for p in range(len(keys)):
+            cuts = np.searchsorted(part[order], np.arange(total + 1))
+            out_part, share, out = [], [], []
+            for p in np.unique(part).tolist():
                 i = order[cuts[p] : cuts[p + 1]]
                 if len(i):
-                    out_part.append(keys[p])
+                    out_part.append(keys[p // SHARES])
+                    share.append(p % SHARES)
                     out.append(b"".join([np.array([len(i)], "<u4").tobytes(), doc[i].tobytes(), row[i].tobytes(), r["s"][i].tobytes(), r["n"][i].tobytes(), *[data[j] for j in i.tolist()]]))
-            yield pa.RecordBatch.from_arrays([pa.array(out_part, pa.int32()), pa.array(out, pa.binary())], ["part", "payload"])
+            yield pa.RecordBatch.from_arrays([pa.array(out_part, pa.int32()), pa.array(share, pa.int32()), pa.array(out, pa.binary())], ["part", "share", "payload"])
 
     return run
 
@@ -249,11 +263,6 @@ class SuffixSort:
         self.length = length
         self.p = _hasher()
         self.h = self.p.prefixes(self.data)
-        starts = np.arange(len(data))
-        self.whole = self.hashes(starts, length)
-        self.eight = np.zeros(len(data), np.uint64)
-        for j in range(8):
-            self.eight = self.eight << np.uint64(8) | self.data[j : j + len(data)]
 
     def hashes(self, at: np.ndarray, size) -> np.ndarray:
         return self.p.spans(self.h, at, at + size)
@@ -268,9 +277,10 @@ class SuffixSort:
             high = np.maximum(low, high)
         return low
 
-    def less(self, a: np.ndarray, b: np.ndarray, or_equal: bool) -> np.ndarray:
-        """Suffix a < b (or equal). Eight bytes decide most pairs, and the hash of all `length` bytes
-        the equal ones; the place of the first difference is searched for the others only."""
+    def _less(self, a: np.ndarray, b: np.ndarray, or_equal: bool) -> np.ndarray:
+        """Whether the a-th suffix is smaller than the b-th (or equal). Eight bytes decide most pairs,
+        and the hash of all `length` bytes the equal ones; the place of the first difference is
+        searched for the others only."""
         x, y = self.eight[a], self.eight[b]
         out = x < y
         tie = np.flatnonzero(x == y)
@@ -278,17 +288,21 @@ class SuffixSort:
         same = self.whole[a] == self.whole[b]
         out[tie[same]] = or_equal
         if not same.all():
-            tie, a, b = tie[~same], a[~same], b[~same]
+            tie, a, b = tie[~same], self.at[a[~same]], self.at[b[~same]]
             n = np.minimum(self.extension(a, b), self.length - 1)
             out[tie] = self.data[a + n] < self.data[b + n]
         return out
 
-    def order(self, at: np.ndarray) -> np.ndarray:
-        """Mergesort, bottom up: in each round all pairs of neighbouring runs are merged at once,
-        every element finding its rank in the other run by binary search."""
+    def argsort(self, at: np.ndarray) -> np.ndarray:
+        """Mergesort of the suffixes starting at `at`, bottom up: in each round all pairs of
+        neighbouring runs are merged at once, every element finding its rank in the other run by
+        binary search."""
+        self.at, self.whole = at, self.hashes(at, self.length)
+        self.eight = np.zeros(len(at), np.uint64)
+        for j in range(8):
+            self.eight = self.eight << np.uint64(8) | self.data[at + j]
         n, run = len(at), 1
-        at = at.copy()
-        i = np.arange(n)
+        order, i = np.arange(n), np.arange(n)
         while run < n:
             begin = i // (2 * run) * (2 * run)
             left = i - begin < run
@@ -300,31 +314,32 @@ class SuffixSort:
                 todo = np.flatnonzero(side & (lo < hi))
                 while len(todo):
                     mid = (lo[todo] + hi[todo]) // 2
-                    before = self.less(at[mid], at[todo], or_equal)
+                    before = self._less(order[mid], order[todo], or_equal)
                     lo[todo[before]] = mid[before] + 1
                     hi[todo[~before]] = mid[~before]
                     todo = todo[lo[todo] < hi[todo]]
-            merged = np.empty_like(at)
-            merged[np.where(left, i, i - run) + lo - base] = at
-            at = merged
+            merged = np.empty_like(order)
+            merged[np.where(left, i, i - run) + lo - base] = order
+            order = merged
             run *= 2
-        return at
+        return order
 
     def equal(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-        """Whether neighbours share `length` bytes: by hash, then byte by byte."""
+        """Whether suffixes share `length` bytes: by hash, then byte by byte."""
         same = self.hashes(a, self.length) == self.hashes(b, self.length)
         i = np.nonzero(same)[0]
         offsets = np.arange(self.length)
-        for j in range(0, len(i), 1 << 16):
-            k = i[j : j + (1 << 16)]
+        for j in range(0, len(i), 1 << 14):
+            k = i[j : j + (1 << 14)]
             same[k] = (self.data[a[k][:, None] + offsets] == self.data[b[k][:, None] + offsets]).all(1)
         return same
 
 
 def repeated_windows(data: np.ndarray, at: np.ndarray, doc: np.ndarray, length: int) -> np.ndarray:
     """Which of the windows starting at `at` (of documents doc) equal one of a smaller document."""
+    out = np.zeros(len(at), bool)
     if not len(at):
-        return np.zeros(0, bool)
+        return out
     sort = SuffixSort(data, length)
     h = sort.hashes(at, length)
     o = np.lexsort((doc, h))
@@ -332,34 +347,27 @@ def repeated_windows(data: np.ndarray, at: np.ndarray, doc: np.ndarray, length:
     first = np.nonzero(new)[0]
     several = (doc[o][first] != doc[o][np.append(first[1:], len(o)) - 1])[np.cumsum(new) - 1]
     keep = o[several]  # only windows whose hash occurs in several documents need sorting
+    del h, o
     if not len(keep):
-        return np.zeros(len(at), bool)
-    back = np.full(int(at.max()) + 1, -1, np.int64)
-    back[at[keep]] = keep
-    order = sort.order(at[keep])
-    owner = back[order]
-    new = np.ones(len(order), bool)
-    new[1:] = ~sort.equal(order[:-1], order[1:])
-    first = np.nonzero(new)[0]
-    least = np.minimum.reduceat(doc[owner], first)[np.cumsum(new) - 1]
-    out = np.zeros(len(at), bool)
+        return out
+    owner = keep[sort.argsort(at[keep])]
+    new = np.ones(len(owner), bool)
+    new[1:] = ~sort.equal(at[owner[:-1]], at[owner[1:]])
+    least = np.minimum.reduceat(doc[owner], np.nonzero(new)[0])[np.cumsum(new) - 1]
     out[owner] = doc[owner] > least
     return out
 
 
 def _compare(length: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def compare(payloads: list[bytes]) -> Iterator[pa.RecordBatch]:
         docs, rows, starts, counts, texts = [], [], [], [], []
-        for batch in batches:
-            for payload in batch.column(1).to_pylist():
-                n = int(np.frombuffer(payload, "<u4", 1)[0])
-                docs.append(np.frombuffer(payload, "<i8", n, 4))
-                rows.append(np.frombuffer(payload, "<i8", n, 4 + 8 * n))
-                starts.append(np.frombuffer(payload, "<u4", n, 4 + 16 * n))
-                counts.append(np.frombuffer(payload, "u1", n, 4 + 20 * n))
-                texts.append(np.frombuffer(payload, np.uint8, -1, 4 + 21 * n))
-        if not docs:
-            return
+        for payload in payloads:
+            n = int(np.frombuffer(payload, "<u4", 1)[0])
+            docs.append(np.frombuffer(payload, "<i8", n, 4))
+            rows.append(np.frombuffer(payload, "<i8", n, 4 + 8 * n))
+            starts.append(np.frombuffer(payload, "<u4", n, 4 + 16 * n))
+            counts.append(np.frombuffer(payload, "u1", n, 4 + 20 * n))
+            texts.append(np.frombuffer(payload, np.uint8, -1, 4 + 21 * n))
         doc, row, start = np.concatenate(docs), np.concatenate(rows), np.concatenate(starts).astype(np.int64)
         windows = np.concatenate(counts).astype(np.int64)
         sizes = windows - 1 + length
@@ -374,6 +382,15 @@ def _compare(length: int):
             records["s"], records["n"] = place[at], np.diff(np.append(at, len(place)))
             yield from _by_doc(0, doc[owner[at]], row[owner[at]], records)
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        found: list[list[bytes]] = [[] for _ in range(SHARES)]
+        for batch in batches:
+            for share, payload in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
+                found[share].append(payload)
+        while found:
+            if payloads := found.pop():
+                yield from compare(payloads)
+
     return run
 
 
@@ -424,7 +441,7 @@ def remove_substrings(docs: DataFrame, length: int = 50, k: int = 20, with_text:
     texts = rows.repartition(n, "doc_id", "row")
     pending = decided.where("kind = 1").groupBy("doc_id", "row").agg(F.collect_list("payload").alias("payloads"))
     fetched = texts.join(pending, ["doc_id", "row"]).select("doc_id", "row", "text", "payloads")
-    compared = fetched.mapInArrow(_emit_texts(keys, length), "part int, payload binary").repartition(n, "part").mapInArrow(_compare(length), DECIDED)
+    compared = fetched.mapInArrow(_emit_texts(keys, length), "part int, share int, payload binary").repartition(n, "part").mapInArrow(_compare(length), DECIDED)
     covers = decided.where("kind = 0").unionAll(compared).groupBy("doc_id", "row").agg(F.collect_list("payload").alias("payloads"))
     joined = texts.join(covers, ["doc_id", "row"], "left").select("doc_id", "text", "payloads")
     out = joined.mapInArrow(_cut(length, with_text), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary, removed array<struct<a:long,b:long>>")

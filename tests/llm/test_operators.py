@@ -67,7 +67,7 @@ def test_suffix_sort_orders_and_compares():
     data = np.concatenate([data, data[500:900], data[100:1000]])
     s = substring.SuffixSort(data, 50)
     at = r.permutation(len(data) - 50)
-    order, b = s.order(at), data.tobytes()
+    order, b = at[s.argsort(at)], data.tobytes()
     assert sorted(order) == sorted(at)
     assert all(b[x : x + 50] <= b[y : y + 50] for x, y in zip(order, order[1:], strict=False))
     x, y = r.integers(0, len(data) - 50, (2, 200))
