@@ -122,30 +122,29 @@ def split_order(model: FlatModel) -> list[int]:
     return sorted(range(model.k), key=lambda i: (-max(model.dims[i], 0) * model.sizes[i], i))
 
 
-def split(model: FlatModel, data, m: int, gamma: float, dims, most: int, seed: int, rule: DimRule | None = None) -> tuple[list[Moments], list]:
+def split(model: FlatModel, data, m: int, gamma: float, dims, most: int, seed: int, rule: DimRule | None = None, hint: int | None = None) -> tuple[list[Moments], list]:
     """Moments and dimensions after m clusters have been split into a core and the rest. Only a
-    bounded hash sample of each is peeled; the next reassignment settles who belongs where."""
+    bounded hash sample of each is peeled; the next reassignment settles who belongs where. With a
+    hint (the expected dimension) a cluster that has grown beyond it, as one that pools two does, is
+    peeled at the hint, and its parts begin there."""
     moments, q = [], []
     chosen = set(split_order(model)[:m])
     for i in range(model.k):
         if i in chosen:
             x = data.members(model, i, most, seed)
             data.cost["svds"] += floor(log(0.5) / log(gamma))
-            core, _ = peel(x, model.dims[i], gamma, rule=rule)
+            at = min(model.dims[i], hint) if hint is not None else model.dims[i]
+            core, _ = peel(x, at, gamma, rule=rule)
             for part in (x[~core], x[core]) if 0 < core.sum() < len(x) else (x, x[:0]):
                 found = Moments.of(part)
                 moments.append(found)
-                q.append(dims[i] if isinstance(dims, list) else model.dims[i])
+                q.append(at if hint is not None else dims[i])
         else:
-            moments.append(_as_moments(model, i))
-            q.append(dims[i] if isinstance(dims, list) else model.dims[i])
+            moments.append(model.moments[i])
+            q.append(dims[i])
     return moments, q
 
 
-def _as_moments(model: FlatModel, i: int) -> Moments:
-    return model.moments[i]
-
-
 # ---- merging ----
 
 
@@ -232,27 +231,31 @@ class SplitMerge:
         trace: list[dict] = []
         stale, least, before = 0, np.inf, None
         for t in range(self.outer_iter):
-            moments, q = split(model, data, k // 2, self.gamma, dims, self.peel_points, self.seed + t + 1, None if given or self.peel_dim == "parent" else self.rule)
+            moments, q = split(model, data, k // 2, self.gamma, dims, self.peel_points, self.seed + t + 1, None if given or self.peel_dim == "parent" else self.rule, None if given else self.dim_hint)
             wide = self._keep(_flats(moments, q, data), moments)
             wide, q, scan = self._rounds(wide, q, data, self.inner_iter, given)
             moments, q, _ = merge(wide.moments, q, wide.k - k, self.merge_kind, self.merge_weight, self.rule, data.cost)
             model = self._keep(_flats(moments, q if given else self.rule, data), moments)
             model, dims, scan = self._rounds(model, q if given else model.dims, data, 1, given)
             _log(trace, t, model, scan.sse, scan.changed)
-            per = scan.sse
-            if given and per < least * (1 - 1e-6):
+            # errors compare at equal dimensions only: the given ones, or the hint
+            fixed = given or self.dim_hint is not None
+            per = scan.sse if given or not fixed else sum(float(model.curve(i)[min(self.dim_hint, data.d)]) for i in range(model.k))
+            if fixed and per < least * (1 - 1e-6):
                 least, best, best_dims, stale = per, model, dims, 0
-            elif not given:
+            elif not fixed:
                 stale = stale + 1 if before is not None and abs(before - per) <= 1e-6 * max(before, 1e-300) else 0
             else:
                 stale += 1
             before = per
             if stale >= self.patience:
                 break
-        if given and best is not None:
+        if best is not None:
             model, dims = best, best_dims
         stop = Convergence(max_iter=5)
         out = fit_fixed(data, k, dims, stop=stop, model=model) if given else fit_auto(data, k, self.rule, stop=stop, model=model)
+        if not given and best is not None and sum(float(out.curve(i)[min(self.dim_hint, data.d)]) for i in range(k)) > least * (1 + 1e-6):
+            best.trace, out = out.trace, best  # the last rounds have made it worse
         out.trace, out.cost = trace + [{**r, "iter": r["iter"] + len(trace) // max(k, 1)} for r in out.trace], dict(data.cost)
         return out
 
