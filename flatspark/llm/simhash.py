@@ -20,7 +20,7 @@ WORDS = re.compile(rb"[^\x20\x09-\x0D]+")
 #: Perfect codes, as (length, generator polynomial, covering radius), over bits 0-22, 23-45 and
 #: 46-60 of a fingerprint: two binary Golay codes and a Hamming code, 2**35 anchors together.
 CODES = ((23, 0b110001110101, 3), (23, 0b110001110101, 3), (15, 0b10011, 1))
-#: Members of an anchor from which its pairs are not compared one by one (see links).
+#: Members of an anchor up to which its pairs are compared one by one (see links).
 CROWD = 64
 
 
@@ -115,14 +115,14 @@ def anchors(fp: np.ndarray, reach: int = 1, codes: tuple = CODES, marked: bool =
     return np.concatenate(out), np.concatenate(owner)
 
 
-def links(nodes: DataFrame, distance: int = 2, reach: int | None = None, codes: tuple = CODES, marked: bool = False) -> DataFrame:
+def links(nodes: DataFrame, distance: int = 2, reach: int | None = None, codes: tuple = CODES, marked: bool = False, crowd: int | None = None) -> DataFrame:
     """Edges (a, b) between distinct fingerprints (column fp) that make any two at most `distance`
     bits apart reachable from each other, and join no others.
 
     Each fingerprint is replicated to every anchor within the covering radius plus `reach`. With
     reach = distance a pair meets at the anchor that covers either one; the default, half the
     distance rounded up, is enough too, as the anchor that covers a word halfway between the two is
-    that close to both. Within an anchor, pairs are compared. An anchor with over CROWD members
+    that close to both. Within an anchor, pairs are compared. An anchor with over `crowd` members
     isn't compared pair by pair, which would be quadratic in a large group of near copies: its
     members meet at every word within half the distance instead, where all that meet are within
     the distance, and each is linked to the smallest.
@@ -130,6 +130,7 @@ def links(nodes: DataFrame, distance: int = 2, reach: int | None = None, codes:
     if not 1 <= distance <= 2:
         raise ValueError("distance must be 1 or 2")
     reach = (distance + 1) // 2 if reach is None else reach
+    crowd = CROWD if crowd is None else crowd
 
     def replicate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -139,15 +140,15 @@ def links(nodes: DataFrame, distance: int = 2, reach: int | None = None, codes:
                 at, owner = anchors(part.view(np.uint64), reach, codes, marked)
                 yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array(part[owner], pa.int64())], ["anchor", "fp"])
 
-    placed = materialise(nodes.select("fp").mapInArrow(replicate, "anchor long, fp long"), "anchors")
-    crowd = placed.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-    met = materialise(placed.join(crowd, "anchor"), "anchors")
-    few = met.where(F.col("n") <= CROWD)
+    # one shuffle; nearly all anchors have a single member and are dropped where they are counted
+    placed = nodes.select("fp").mapInArrow(replicate, "anchor long, fp long")
+    met = materialise(placed.withColumn("n", F.count(F.lit(1)).over(W.partitionBy("anchor"))).where("n > 1"), "anchors")
+    few = met.where(F.col("n") <= crowd)
     x, y = few.select("anchor", F.col("fp").alias("a")), few.select("anchor", F.col("fp").alias("b"))
     near = F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= distance
     compared = x.join(y, "anchor").where((F.col("a") < F.col("b")) & near).select("a", "b")
 
-    many = met.where(F.col("n") > CROWD).select("fp").distinct()
+    many = met.where(F.col("n") > crowd).select("fp").distinct()
     if distance == 2:
         ball = F.concat(F.array(F.col("fp")), F.transform(F.sequence(F.lit(0), F.lit(63)), lambda i: F.col("fp").bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("long"), i))))
         spread = many.select("fp", F.explode(ball).alias("word"))
@@ -180,8 +181,12 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, distance: int = 2, reach:
     return out.select("doc_id", "row", "fp", "group", F.when(F.col("component_id") != NO_ID, F.col("component_id")).alias("component_id"))
 
 
-#: Fingerprints of near_copies: their bits (two Golay codes), and how many a text has.
-VIEW_BITS, VIEWS = 46, 8
+#: Fingerprints of near_copies: the codes over their bits, and how many of them a text has. Fewer bits
+#: find more; with 53, two texts that aren't alike rarely share an anchor.
+VIEW_CODES = (*CODES[:2], (7, 0b1011, 1))
+VIEW_BITS, VIEWS = 53, 12
+#: Texts with candidates up to which their table (24 bytes each) is broadcast to pick them out.
+MOST_WANTED = 200_000
 
 
 def word_views(data: bytes) -> np.ndarray:
@@ -244,7 +249,7 @@ def near_copies(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str =
     nodes = materialise(seen.groupBy("row").agg(F.min("doc_id").alias("doc_id"), F.max("fps").alias("fps")), "views")
     views = nodes.select("row", F.explode("fps").alias("fp"))
     heads = materialise(views.groupBy("fp").agg(F.min("row").alias("head")), "views")
-    close = links(heads, 2, None, CODES[:2], True)
+    close = links(heads, 2, None, VIEW_CODES, True, 16)
     h = heads.select(F.col("fp").alias("a"), F.col("head").alias("x")), heads.select(F.col("fp").alias("b"), F.col("head").alias("y"))
     across = close.join(h[0], "a").join(h[1], "b").select(F.col("x").alias("a"), F.col("y").alias("b"))
     within = views.join(heads, "fp").select(F.col("head").alias("a"), F.col("row").alias("b"))
@@ -252,7 +257,8 @@ def near_copies(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str =
     pairs = materialise(pairs, "pairs")
 
     wanted = pairs.select(F.col("a").alias("row")).unionAll(pairs.select(F.col("b").alias("row"))).distinct()
-    wanted = wanted.join(nodes.select("row", "doc_id"), "row")
+    wanted = materialise(wanted.join(nodes.select("row", "doc_id"), "row"), "wanted")
+    wanted = F.broadcast(wanted) if wanted.count() <= MOST_WANTED else wanted
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
