@@ -9,7 +9,7 @@ from itertools import combinations, product
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
@@ -187,6 +187,9 @@ VIEW_CODES = (*CODES[:2], (7, 0b1011, 1))
 VIEW_BITS, VIEWS = 53, 12
 #: Texts with candidates up to which their table (24 bytes each) is broadcast to pick them out.
 MOST_WANTED = 200_000
+#: The sample of texts whose repeated runs count as common (its share, and its size at most), and how
+#: many of these runs go to the tasks. They decide only how many texts meet, never what is found.
+SAMPLED_SHARE, SAMPLED_TEXTS, MOST_COMMON = 1 / 16, 50_000, 200_000
 
 
 def word_views(data: bytes) -> np.ndarray:
@@ -226,26 +229,69 @@ def _similar(least: float):
     return run
 
 
+def _common_runs(rows: DataFrame, n_texts: int, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """(runs, how often) of the runs that a sample of the texts has more than once, by run; of more than
+    MOST_COMMON, the most frequent."""
+    share = min(SAMPLED_SHARE, SAMPLED_TEXTS / max(1, n_texts))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            found = [shingles(x, k) for x in utf8(b.column(0))]
+            x, n = np.unique(np.concatenate(found) if found else np.empty(0, np.int64), return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()), pa.array(n, pa.int64())], ["run", "n"])
+
+    sample = rows.where(F.pmod(F.xxhash64("row"), F.lit(1 << 20)) < int(share * (1 << 20))).select("text")
+    counts = sample.mapInArrow(run, "run long, n long").groupBy("run").agg(F.sum("n").alias("n")).where("n > 1")
+    top = counts.orderBy(F.desc("n"), "run").limit(MOST_COMMON).toArrow()
+    x, n = top.column(0).to_numpy(), top.column(1).to_numpy()
+    o = np.argsort(x)
+    return x[o], n[o]
+
+
+def prefix(runs: np.ndarray, least: float, common: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
+    """The first of a text's runs in an order that all texts share: rare ones first, then by hash.
+
+    Texts with a similarity of `least` have a share `least` of either one's runs in common, so that
+    the first run they have in common is among these of both. This holds for any shared order;
+    with rare runs first, few texts meet.
+    """
+    n = len(runs) - int(np.ceil(least * len(runs) - 1e-9)) + 1 if len(runs) else 0
+    x, often = common
+    if not len(x):
+        return runs[:n]
+    at = np.minimum(np.searchsorted(x, runs), len(x) - 1)
+    return runs[np.argsort(np.where(x[at] == runs, often[at], 0), kind="stable")[:n]]
+
+
 def near_copies(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
     """(doc_id, row, group) for each row of docs: texts whose sets of k-word runs have a Jaccard
     similarity of `least` or more are in one group.
 
     A fingerprint of word runs changes in many bits at such a similarity; one of distinct words does
     so in few. Each text has several of these, any of which within two bits of another's makes the
-    two candidates, by the same anchors as links(); each candidate pair's runs are then compared in
-    full. Candidates are found for distinct texts only. Null texts count as empty; texts without words
-    are alike; ids don't matter here.
+    two candidates, by the same anchors as links(); so do a text's first runs (see prefix) with the
+    least text that has the same. Each candidate pair's runs are compared in full. That joins most of
+    a group at few comparisons, but it isn't complete. So then all texts that share one of their
+    first runs and aren't joined yet are compared too, unless the places of the run rule it out:
+    every pair that is similar enough is compared or joined before. Candidates are found for distinct
+    texts only. Null texts count as empty; texts without words are alike; ids don't matter here.
     """
     rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("doc_id"), rowkey(text_col=text_col).alias("row"), F.col(text_col).alias("text"))
+    common = _common_runs(rows, docs.count(), k)
 
     def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            found = [word_views(x) for x in utf8(b.column(2))]
-            fps = np.concatenate(found) if found else np.empty(0, np.int64)
-            at = pa.array(np.arange(0, len(fps) + 1, VIEWS), pa.int32())
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.ListArray.from_arrays(at, pa.array(fps, pa.int64()))], ["doc_id", "row", "fps"])
-
-    seen = materialise(rows.mapInArrow(look, "doc_id long, row long, fps array<long>"), "views")
+            fps, first, n = [np.empty(0, np.int64)], [], []
+            for x in utf8(b.column(2)):
+                fps.append(word_views(x))
+                runs = shingles(x, k)
+                first.append(prefix(runs, least, common))
+                n.append(len(runs))
+            at = pa.array(np.arange(0, len(n) * VIEWS + 1, VIEWS), pa.int32())
+            views = pa.ListArray.from_arrays(at, pa.array(np.concatenate(fps), pa.int64()))
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), views, pa.array(first, pa.list_(pa.int64())), pa.array(n, pa.int32())], ["doc_id", "row", "fps", "first", "n"])
+
+    seen = materialise(rows.mapInArrow(look, "doc_id long, row long, fps array<long>, first array<long>, n int"), "views")
     nodes = materialise(seen.groupBy("row").agg(F.min("doc_id").alias("doc_id"), F.max("fps").alias("fps")), "views")
     views = nodes.select("row", F.explode("fps").alias("fp"))
     heads = materialise(views.groupBy("fp").agg(F.min("row").alias("head")), "views")
@@ -253,22 +299,48 @@ def near_copies(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str =
     h = heads.select(F.col("fp").alias("a"), F.col("head").alias("x")), heads.select(F.col("fp").alias("b"), F.col("head").alias("y"))
     across = close.join(h[0], "a").join(h[1], "b").select(F.col("x").alias("a"), F.col("y").alias("b"))
     within = views.join(heads, "fp").select(F.col("head").alias("a"), F.col("row").alias("b"))
-    pairs = across.unionAll(within).where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    pairs = materialise(pairs, "pairs")
-
-    wanted = pairs.select(F.col("a").alias("row")).unionAll(pairs.select(F.col("b").alias("row"))).distinct()
-    wanted = materialise(wanted.join(nodes.select("row", "doc_id"), "row"), "wanted")
-    wanted = F.broadcast(wanted) if wanted.count() <= MOST_WANTED else wanted
-
-    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            runs = [shingles(x, k) for x in utf8(b.column(1))]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(runs, pa.list_(pa.int64()))], ["row", "runs"])
 
-    runs = rows.join(wanted, ["doc_id", "row"]).select("row", "text").mapInArrow(cut, "row long, runs array<long>")
-    runs = materialise(runs, "runs")
-    both = pairs.join(runs.toDF("a", "x"), "a").join(runs.toDF("b", "y"), "b").select("a", "b", "x", "y")
-    edges = both.mapInArrow(_similar(least), "a long, b long")
+    # one shuffle; nearly all runs have a single text and are dropped where they are counted
+    placed = seen.groupBy("row").agg(F.max("first").alias("first"), F.max("n").alias("n")).select("row", "n", F.posexplode("first").alias("at", "run"))
+    met = materialise(placed.withColumn("many", F.count(F.lit(1)).over(W.partitionBy("run"))).where("many > 1").drop("many"), "runs")
+
+    def may_match(x: str, y: str) -> Column:
+        """Whether the runs from the shared one on are enough, were it the first that the two share."""
+        left = F.least(F.col(f"{x}.n") - F.col(f"{x}.at"), F.col(f"{y}.n") - F.col(f"{y}.at"))
+        return left * (1 + least) >= least * (F.col(f"{x}.n") + F.col(f"{y}.n")) - 1e-6
+
+    member = F.struct("row", "at", "n")
+    starred = met.groupBy("run").agg(F.min(member).alias("x")).join(met.select("run", member.alias("y")), "run")
+    starred = starred.where(may_match("x", "y")).select(F.col("x.row").alias("a"), F.col("y.row").alias("b"))
+
+    def compared(pairs: DataFrame) -> DataFrame:
+        """Those of the pairs (a, b) that are similar enough, both ways round counted once."""
+        pairs = pairs.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+        pairs = materialise(pairs, "pairs")
+        wanted = pairs.select(F.col("a").alias("row")).unionAll(pairs.select(F.col("b").alias("row"))).distinct()
+        wanted = materialise(wanted.join(nodes.select("row", "doc_id"), "row"), "wanted")
+        wanted = F.broadcast(wanted) if wanted.count() <= MOST_WANTED else wanted
+
+        def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for b in batches:
+                runs = [shingles(x, k) for x in utf8(b.column(1))]
+                yield pa.RecordBatch.from_arrays([b.column(0), pa.array(runs, pa.list_(pa.int64()))], ["row", "runs"])
+
+        runs = rows.join(wanted, ["doc_id", "row"]).select("row", "text").dropDuplicates(["row"]).mapInArrow(cut, "row long, runs array<long>")
+        runs = materialise(runs, "runs")
+        both = pairs.join(runs.toDF("a", "x"), "a").join(runs.toDF("b", "y"), "b").select("a", "b", "x", "y")
+        return materialise(both.mapInArrow(_similar(least), "a long, b long"), "similar")
+
+    edges = compared(across.unionAll(within).unionAll(starred))
+    # what is joined needs no more comparing: of a run's texts, those outside its largest group meet all others
+    roots = materialise(components(edges), "roots")
+    split = met.join(roots, F.col("row") == F.col("node"), "left").select("run", F.struct("row", "at", "n", F.coalesce("root", "row").alias("root")).alias("x"))
+    split = materialise(split, "runs")
+    sizes = split.groupBy("run", "x.root").agg(F.count(F.lit(1)).alias("n"))
+    largest = sizes.groupBy("run").agg(F.max(F.struct("n", "root")).alias("top"), F.count(F.lit(1)).alias("groups")).where("groups > 1").select("run", F.col("top.root").alias("top"))
+    strays = split.join(largest, "run").where("x.root <> top").select("run", F.col("x").alias("y"))
+    apart = strays.join(split, "run").where((F.col("x.root") != F.col("y.root")) & may_match("x", "y"))
+    edges = edges.unionAll(compared(apart.select(F.col("x.row").alias("a"), F.col("y.row").alias("b"))))
     roots = components(edges)
     return seen.select("doc_id", "row").join(roots, F.col("row") == F.col("node"), "left").select(F.when(F.col("doc_id") != NO_ID, F.col("doc_id")).alias("doc_id"), "row", F.coalesce("root", "row").alias("group"))
 

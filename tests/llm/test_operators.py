@@ -465,6 +465,26 @@ def test_near_copies(docs, rows, empty, spark):
     assert len(pairs) > 100 and sum(got[i] == got[j] for i, j in pairs) >= 0.97 * len(pairs)
 
 
+def test_near_copies_behind_a_stand_in(spark):
+    """A has the words of B and C in another order, so that it is alike by fingerprints, not by runs; B and
+    C are alike. Whatever text stands for the three, B and C meet. A crowd of filled templates too."""
+    r = random.Random(31)
+    texts = []
+    for _ in range(12):
+        w = sentences_of(r, 40).split(" ")[:200]
+        swapped = [*w]
+        swapped[100], swapped[101] = w[101], w[100]
+        texts += [" ".join(r.sample(w, len(w))), " ".join(w), " ".join(swapped)]
+    shape = sentences_of(r, 30)  # 240 words
+    texts += [f"{shape} {sentences_of(r, 3)}" for _ in range(40)]  # 24 of 264 words differ: 0.83
+    texts += [f"{shape} {sentences_of(r, 5)}" for _ in range(40)]  # 40 of 280: 0.75, apart
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {x.doc_id: x.group for x in simhash.near_copies(df).collect()}
+    want = similar_groups(texts)
+    assert len(set(want)) == 12 * 2 + 1 + 40
+    assert len(set(zip(want, (got[i] for i in range(len(texts))), strict=True))) == len(set(want)) == len(set(got.values()))
+
+
 def sentences_of(r, n):
     return " ".join("".join(r.choice("aeioubcdfgmnrst") for _ in range(r.randint(2, 7))) for _ in range(8 * n))
 
