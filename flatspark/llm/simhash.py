@@ -263,6 +263,24 @@ def prefix(runs: np.ndarray, least: float, common: tuple[np.ndarray, np.ndarray]
     return runs[np.argsort(np.where(x[at] == runs, often[at], 0), kind="stable")[:n]]
 
 
+def _prefixes_allow(least: float):
+    """Keeps the pairs (a, b) whose first runs (x, y; of n and m runs) leave a similarity of `least`
+    possible. In the shared order one prefix ends before the other; what the texts have in common up
+    to there is in both prefixes, and of the rest no more is in common than that text has left."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            keep = []
+            for i, (x, y, n, m) in enumerate(zip(b.column(2), b.column(3), b.column(4).to_pylist(), b.column(5).to_pylist(), strict=True)):
+                x, y = x.values.to_numpy(), y.values.to_numpy()
+                most = len(np.intersect1d(x, y, assume_unique=True)) + max(n - len(x), m - len(y))
+                if min(most, n, m) * (1 + least) >= least * (n + m) - 1e-6:
+                    keep.append(i)
+            yield b.select(["a", "b"]).take(pa.array(keep, pa.int64()))
+
+    return run
+
+
 def near_copies(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
     """(doc_id, row, group) for each row of docs: texts whose sets of k-word runs have a Jaccard
     similarity of `least` or more are in one group.
@@ -292,7 +310,7 @@ def near_copies(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str =
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), views, pa.array(first, pa.list_(pa.int64())), pa.array(n, pa.int32())], ["doc_id", "row", "fps", "first", "n"])
 
     seen = materialise(rows.mapInArrow(look, "doc_id long, row long, fps array<long>, first array<long>, n int"), "views")
-    nodes = materialise(seen.groupBy("row").agg(F.min("doc_id").alias("doc_id"), F.max("fps").alias("fps")), "views")
+    nodes = materialise(seen.groupBy("row").agg(F.min("doc_id").alias("doc_id"), F.max("fps").alias("fps"), F.max("first").alias("first"), F.max("n").alias("n")), "views")
     views = nodes.select("row", F.explode("fps").alias("fp"))
     heads = materialise(views.groupBy("fp").agg(F.min("row").alias("head")), "views")
     close = links(heads, 2, None, VIEW_CODES, True, 16)
@@ -301,7 +319,7 @@ def near_copies(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str =
     within = views.join(heads, "fp").select(F.col("head").alias("a"), F.col("row").alias("b"))
 
     # one shuffle; nearly all runs have a single text and are dropped where they are counted
-    placed = seen.groupBy("row").agg(F.max("first").alias("first"), F.max("n").alias("n")).select("row", "n", F.posexplode("first").alias("at", "run"))
+    placed = nodes.select("row", "n", F.posexplode("first").alias("at", "run"))
     met = materialise(placed.withColumn("many", F.count(F.lit(1)).over(W.partitionBy("run"))).where("many > 1").drop("many"), "runs")
 
     def may_match(x: str, y: str) -> Column:
@@ -314,9 +332,13 @@ def near_copies(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str =
     starred = starred.where(may_match("x", "y")).select(F.col("x.row").alias("a"), F.col("y.row").alias("b"))
 
     def compared(pairs: DataFrame) -> DataFrame:
-        """Those of the pairs (a, b) that are similar enough, both ways round counted once."""
+        """Those of the pairs (a, b) that are similar enough, both ways round counted once. The first
+        runs, a fifth of all, rule out most of the others, so that few texts are read again."""
         pairs = pairs.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
         pairs = materialise(pairs, "pairs")
+        x, y = (nodes.select(F.col("row").alias(r), F.col("first").alias(f), F.col("n").alias(n)) for r, f, n in (("a", "x", "n"), ("b", "y", "m")))
+        pairs = pairs.join(x, "a").join(y, "b").select("a", "b", "x", "y", "n", "m").mapInArrow(_prefixes_allow(least), "a long, b long")
+        pairs = materialise(pairs, "pairs")
         wanted = pairs.select(F.col("a").alias("row")).unionAll(pairs.select(F.col("b").alias("row"))).distinct()
         wanted = materialise(wanted.join(nodes.select("row", "doc_id"), "row"), "wanted")
         wanted = F.broadcast(wanted) if wanted.count() <= MOST_WANTED else wanted

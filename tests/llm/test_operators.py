@@ -485,6 +485,23 @@ def test_near_copies_behind_a_stand_in(spark):
     assert len(set(zip(want, (got[i] for i in range(len(texts))), strict=True))) == len(set(want)) == len(set(got.values()))
 
 
+def test_near_copies_with_a_block_more_or_less(spark):
+    """Copies with text appended, put before, or cut off, down to the least similarity; all are found."""
+    r = random.Random(32)
+    texts = []
+    for n in (8, 25, 100):
+        for share in (0.05, 0.12, 0.22):
+            for _ in range(6):
+                w = sentences_of(r, n).split(" ")
+                more = sentences_of(r, n).split(" ")[: int(share * len(w))]
+                texts += [" ".join(w), " ".join(r.choice([w + more, more + w, w[int(0.8 * share * len(w)) :]]))]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {x.doc_id: x.group for x in simhash.near_copies(df).collect()}
+    want = similar_groups(texts)
+    assert len(set(want)) < len(texts) * 0.56
+    assert len(set(zip(want, (got[i] for i in range(len(texts))), strict=True))) == len(set(want)) == len(set(got.values()))
+
+
 def sentences_of(r, n):
     return " ".join("".join(r.choice("aeioubcdfgmnrst") for _ in range(r.randint(2, 7))) for _ in range(8 * n))
 
