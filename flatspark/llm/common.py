@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -23,15 +24,22 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share (spark.checkpoint.dir); a folder of our own
-    only where the session names none, as in tests."""
+    """The folder that driver and executors share (spark.checkpoint.dir). Where the session names
+    none, a folder of this machine if all runs on it (local master, as in tests); else an error."""
     path = spark.conf.get("spark.checkpoint.dir", None)
     if path:
         return path.rstrip("/")
     sc = spark.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="flatspark-"))
-    return sc._jsc.sc().getCheckpointDir().get()
+    if not sc._jsc.sc().getCheckpointDir().isEmpty():
+        return sc._jsc.sc().getCheckpointDir().get()
+    if not sc.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
+    return _own_dir()
+
+
+@lru_cache(maxsize=1)
+def _own_dir() -> str:
+    return tempfile.mkdtemp(prefix="flatspark-")
 
 
 def materialise(df: DataFrame, tag: str) -> DataFrame:
@@ -40,13 +48,30 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
     df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._written_at = path
+    return out
+
+
+def discard(*written: DataFrame) -> None:
+    """Deletes tables of materialise() that nothing reads any more."""
+    for df in written:
+        sc = df.sparkSession.sparkContext
+        path = sc._jvm.org.apache.hadoop.fs.Path(df._written_at)
+        path.getFileSystem(sc._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
+def width(df: DataFrame, task_bytes: int = 16 << 20) -> int:
+    """Partitions for a shuffle whose tasks hold their share in memory: those of the session, or more
+    where the input's size (as stored; unknown for tables without files) asks for it."""
+    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    return max(partitions(df.sparkSession), min(-(-size // task_bytes), 200_000) if size < 1 << 55 else 1)
+
+
 def rowkey(id_col: str = "doc_id", text_col: str = "text") -> Column:
     """Tells apart rows that share an id: a 64-bit hash of the text."""
     return F.xxhash64(F.coalesce(F.col(text_col), F.lit("")))

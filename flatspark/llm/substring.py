@@ -5,11 +5,16 @@ such string (window) has an anchor: its k-gram with the least hash, which depend
 content only, so that equal windows have equal anchors wherever they stand. Windows in a row that
 share an anchor form a span, and the spans of one anchor meet in one task:
 
-1. Spans with equal prefix-polynomial hashes are equal: all but those of the smallest id go.
+1. Spans with equal prefix-polynomial hashes are taken as equal: all but those of the smallest id go.
+   Each such claim names the place that it copies. Claims in a row that copy one place in a row are
+   joined, their bytes are sent to the document that they copy, and compared there, byte by byte.
 2. Where an anchor has several different spans, these may still share some windows. Their texts are
    fetched, and their suffixes sorted: two suffixes are compared by the length of their common
    extension, found by binary search over prefix hashes; neighbours in the order that share
    `length` bytes, checked byte by byte, are equal windows.
+
+The hashes' base is drawn anew for each call. Should any claim be false, or equal windows stand apart in
+the sorted order, the whole is done again under another base, so that hashes never decide a result.
 """
 
 from __future__ import annotations
@@ -17,13 +22,14 @@ from __future__ import annotations
 import hashlib
 from collections.abc import Iterator
 from functools import lru_cache
+from random import SystemRandom
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from flatspark.llm.common import NO_ID, PrefixHash, materialise, mix64, partitions, rowkey, utf8
+from flatspark.llm.common import NO_ID, PrefixHash, materialise, mix64, rowkey, utf8, width
 
 #: Bytes that are hashed together; a longer text is cut into pieces that overlap by length - 1.
 BLOCK = 2 << 20
@@ -31,17 +37,22 @@ BLOCK = 2 << 20
 SHARES = 8
 COVER = np.dtype([("s", "<u4"), ("n", "<u2")])
 PENDING = np.dtype([("k", "<u8"), ("s", "<u4"), ("n", "u1")])
+#: As COVER, with the document, row and start that the span is taken to copy.
+CLAIM = np.dtype([("s", "<u4"), ("n", "<u2"), ("hd", "<i8"), ("hr", "<i8"), ("hs", "<u4")])
+MISLED = b"!"
+#: Runs under different bases until one without a false claim; each fails about once in 2**40 times.
+TRIES = 5
 
 
-@lru_cache(maxsize=1)
-def _hasher() -> PrefixHash:
-    return PrefixHash()
+@lru_cache(maxsize=2)
+def _hasher(base: int) -> PrefixHash:
+    return PrefixHash(base)
 
 
-def spans(pieces: list[bytes], length: int = 50, k: int = 20) -> tuple[np.ndarray, ...]:
+def spans(pieces: list[bytes], length: int = 50, k: int = 20, base: int = 0x9E3779B97F4A7C15) -> tuple[np.ndarray, ...]:
     """(anchor hash, span hash, piece, start, windows) of all spans of the pieces, which together
     have fewer than 2**24 bytes. A span of n windows covers its start and n - 1 + length bytes."""
-    p = _hasher()
+    p = _hasher(base)
     data = np.frombuffer(b"".join(pieces), np.uint8)
     sizes = np.fromiter(map(len, pieces), np.int64, len(pieces))
     first = np.cumsum(sizes) - sizes
@@ -128,10 +139,10 @@ def _blocks(batches: Iterator[pa.RecordBatch], length: int) -> Iterator[tuple[li
         yield owners, pieces
 
 
-def _emit_anchors(keys: list[int], length: int, k: int):
+def _emit_anchors(keys: list[int], length: int, k: int, base: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for owners, pieces in _blocks(batches, length):
-            key, span, piece, start, windows = spans(pieces, length, k)
+            key, span, piece, start, windows = spans(pieces, length, k, base)
             table = np.array(owners, np.int64)
             part = _deal(keys, key)
             order = np.argsort(part, kind="stable")
@@ -189,8 +200,8 @@ DECIDED = "kind int, doc_id long, row long, payload binary"
 
 
 def _decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Of the anchors of one partition: spans that an equal span of a smaller id covers (kind 0),
-    and spans whose anchor has others in other documents, to be compared by text (kind 1)."""
+    """Of the anchors of one partition: spans that an equal span of a smaller id covers, by their hashes
+    (kind 2), and spans whose anchor has others in other documents, to be compared by text (kind 1)."""
     found: list[list[tuple[np.ndarray, ...]]] = [[] for _ in range(SHARES)]
     for b in batches:
         for payload in b.column(1).to_pylist():
@@ -213,17 +224,45 @@ def _judge(key, span, doc, row, start, windows) -> Iterator[pa.RecordBatch]:
     at_key, at_span = np.nonzero(new_key)[0], np.nonzero(new_span)[0]
     group, same = np.cumsum(new_key) - 1, np.cumsum(new_span) - 1
     several = (np.minimum.reduceat(doc, at_key) != np.maximum.reduceat(doc, at_key)) & (np.add.reduceat(new_span.astype(np.int64), at_key) > 1)
-    covered = doc > doc[at_span][same]
+    head = at_span[same]
+    covered = doc > doc[head]
     pending = several[group] & ~covered
-    for kind, mask, dtype in ((0, covered, COVER), (1, pending, PENDING)):
+    for kind, mask, dtype in ((2, covered, CLAIM), (1, pending, PENDING)):
         if mask.any():
             records = np.zeros(int(mask.sum()), dtype)
             records["s"], records["n"] = start[mask], windows[mask]
-            if kind:
+            if kind == 1:
                 records["k"] = key[mask]
+            else:
+                h = head[mask]
+                records["hd"], records["hr"], records["hs"] = doc[h], row[h], start[h]
             yield from _by_doc(kind, doc[mask], row[mask], records)
 
 
+def _claimed(length: int):
+    """(doc_id, row, at, piece): what the claims of a text say stands at `at` in another document.
+    Spans in a row that copy a place in a row are one piece, so that few bytes are sent twice."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for text, payloads in zip(utf8(batch.column(0)), batch.column(1).to_pylist(), strict=True):
+                r = np.frombuffer(b"".join(payloads), CLAIM)
+                s, e = r["s"].astype(np.int64), r["s"].astype(np.int64) + r["n"] - 1 + length
+                shift = r["hs"].astype(np.int64) - s
+                o = np.lexsort((s, shift, r["hr"], r["hd"]))
+                r, s, e, shift = r[o], s[o], e[o], shift[o]
+                new = _runs(r["hd"], r["hr"], shift)
+                new[1:] |= s[1:] > e[:-1]  # spans have the same order by start and by end
+                at = np.flatnonzero(new)
+                end = e[np.append(at[1:], len(e)) - 1]
+                for i in range(0, len(at), 4096):
+                    a, b = at[i : i + 4096], end[i : i + 4096]
+                    data = [text[x:y] for x, y in zip(s[a].tolist(), b.tolist(), strict=True)]
+                    yield pa.RecordBatch.from_arrays([pa.array(r["hd"][a], pa.int64()), pa.array(r["hr"][a], pa.int64()), pa.array(r["hs"][a].astype(np.int32), pa.int32()), pa.array(data, pa.binary())], ["doc_id", "row", "at", "piece"])
+
+    return run
+
+
 def _emit_texts(keys: list[int], length: int):
     """The texts of pending spans, dealt by anchor again: payloads of (numbers, concatenated bytes)."""
 
@@ -255,13 +294,17 @@ def _emit_texts(keys: list[int], length: int):
     return run
 
 
+class FalseHash(Exception):
+    """Two different strings have one hash."""
+
+
 class SuffixSort:
     """Sorts suffixes of a buffer by their first `length` bytes, comparing them by hash."""
 
-    def __init__(self, data: np.ndarray, length: int):
+    def __init__(self, data: np.ndarray, length: int, base: int = 0x9E3779B97F4A7C15):
         self.data = np.concatenate([data, np.zeros(length, np.uint8)])
         self.length = length
-        self.p = _hasher()
+        self.p = _hasher(base)
         self.h = self.p.prefixes(self.data)
 
     def hashes(self, at: np.ndarray, size) -> np.ndarray:
@@ -318,47 +361,57 @@ class SuffixSort:
                     lo[todo[before]] = mid[before] + 1
                     hi[todo[~before]] = mid[~before]
                     todo = todo[lo[todo] < hi[todo]]
-            merged = np.empty_like(order)
+            merged = np.full_like(order, -1)
             merged[np.where(left, i, i - run) + lo - base] = order
+            if (merged < 0).any():  # two have one rank: the comparisons contradict each other
+                raise FalseHash
             order = merged
             run *= 2
         return order
 
-    def equal(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-        """Whether suffixes share `length` bytes: by hash, then byte by byte."""
+    def equal(self, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, bool]:
+        """Whether suffixes share `length` bytes: by hash, then byte by byte; and whether any two that
+        have one hash don't."""
         same = self.hashes(a, self.length) == self.hashes(b, self.length)
         i = np.nonzero(same)[0]
         offsets = np.arange(self.length)
         for j in range(0, len(i), 1 << 14):
             k = i[j : j + (1 << 14)]
             same[k] = (self.data[a[k][:, None] + offsets] == self.data[b[k][:, None] + offsets]).all(1)
-        return same
+        return same, not same[i].all()
 
 
-def repeated_windows(data: np.ndarray, at: np.ndarray, doc: np.ndarray, length: int) -> np.ndarray:
-    """Which of the windows starting at `at` (of documents doc) equal one of a smaller document."""
+def repeated_windows(data: np.ndarray, at: np.ndarray, doc: np.ndarray, length: int, base: int = 0x9E3779B97F4A7C15) -> np.ndarray:
+    """Which of the windows starting at `at` (of documents doc) equal one of a smaller document. Raises
+    FalseHash if a hash has misled the order."""
     out = np.zeros(len(at), bool)
     if not len(at):
         return out
-    sort = SuffixSort(data, length)
+    sort = SuffixSort(data, length, base)
     h = sort.hashes(at, length)
     o = np.lexsort((doc, h))
     new = _runs(h[o])
     first = np.nonzero(new)[0]
-    several = (doc[o][first] != doc[o][np.append(first[1:], len(o)) - 1])[np.cumsum(new) - 1]
-    keep = o[several]  # only windows whose hash occurs in several documents need sorting
-    del h, o
+    several = doc[o][first] != doc[o][np.append(first[1:], len(o)) - 1]
+    keep = o[several[np.cumsum(new) - 1]]  # only windows whose hash occurs in several documents need sorting
+    distinct = int(several.sum())
     if not len(keep):
         return out
     owner = keep[sort.argsort(at[keep])]
     new = np.ones(len(owner), bool)
-    new[1:] = ~sort.equal(at[owner[:-1]], at[owner[1:]])
+    same, misled = sort.equal(at[owner[:-1]], at[owner[1:]])
+    # equal windows have equal hashes: if each hash's windows stand together and are equal, all is right
+    if misled or int(_runs(h[owner]).sum()) != distinct:
+        raise FalseHash
+    new[1:] = ~same
     least = np.minimum.reduceat(doc[owner], np.nonzero(new)[0])[np.cumsum(new) - 1]
     out[owner] = doc[owner] > least
     return out
 
 
-def _compare(length: int):
+def _compare(length: int, base: int):
+    """Spans that equal windows of smaller ids cover (kind 0); a payload MISLED where a hash was false."""
+
     def compare(payloads: list[bytes]) -> Iterator[pa.RecordBatch]:
         docs, rows, starts, counts, texts = [], [], [], [], []
         for payload in payloads:
@@ -374,7 +427,11 @@ def _compare(length: int):
         begin = np.cumsum(sizes) - sizes
         owner = np.repeat(np.arange(len(doc)), windows)
         shift = np.arange(int(windows.sum())) - np.repeat(np.cumsum(windows) - windows, windows)
-        hit = repeated_windows(np.concatenate(texts), begin[owner] + shift, doc[owner], length)
+        try:
+            hit = repeated_windows(np.concatenate(texts), begin[owner] + shift, doc[owner], length, base)
+        except FalseHash:
+            yield pa.RecordBatch.from_arrays([pa.array([0], pa.int32()), pa.array(doc[:1], pa.int64()), pa.array(row[:1], pa.int64()), pa.array([MISLED], pa.binary())], ["kind", "doc_id", "row", "payload"])
+            return
         owner, place = owner[hit], (start[owner] + shift)[hit]
         if len(owner):
             at = np.nonzero(_runs(owner) | np.append(True, place[1:] != place[:-1] + 1))[0]
@@ -397,53 +454,78 @@ def _compare(length: int):
 def _cut(length: int, with_text: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids, cols = batch.column(0), [[] for _ in range(6)]
-            for text, payloads in zip(utf8(batch.column(1)), batch.column(2).to_pylist(), strict=True):
+            ids, cols = batch.column(0), [[] for _ in range(7)]
+            for text, covers, claims in zip(utf8(batch.column(1)), batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
                 runs: list[tuple[int, int]] = []
                 kept = text
-                if payloads:
-                    r = np.frombuffer(b"".join(payloads), COVER)
+                misled = MISLED in (covers or ())
+                if (covers or claims) and not misled:
                     change = np.zeros(len(text) + 1, np.int32)
-                    a = r["s"].astype(np.int64)
-                    np.add.at(change, a, 1)
-                    np.add.at(change, a + r["n"] - 1 + length, -1)
+                    for payloads, dtype in ((covers, COVER), (claims, CLAIM)):
+                        r = np.frombuffer(b"".join(payloads or ()), dtype)
+                        a = r["s"].astype(np.int64)
+                        np.add.at(change, a, 1)
+                        np.add.at(change, a + r["n"] - 1 + length, -1)
                     gone = np.cumsum(change)[:-1] > 0
                     edge = np.flatnonzero(np.diff(np.concatenate([[0], gone.view(np.int8), [0]])))
                     runs = [(int(x), int(y)) for x, y in zip(edge[::2], edge[1::2], strict=True)]
                     kept = np.frombuffer(text, np.uint8)[~gone].tobytes()
-                for c, v in zip(cols, (len(text), len(text) - len(kept), len(runs), hashlib.sha256(kept).hexdigest(), kept if with_text else None, [{"a": a, "b": b} for a, b in runs] if with_text else None), strict=True):
+                for c, v in zip(cols, (len(text), len(text) - len(kept), len(runs), hashlib.sha256(kept).hexdigest(), kept if with_text else None, [{"a": a, "b": b} for a, b in runs] if with_text else None, misled), strict=True):
                     c.append(v)
             span = pa.list_(pa.struct([("a", pa.int64()), ("b", pa.int64())]))
-            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary(), span]
-            yield pa.RecordBatch.from_arrays([ids, *[pa.array(c, t) for c, t in zip(cols, kinds, strict=True)]], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept", "removed"])
+            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary(), span, pa.bool_()]
+            yield pa.RecordBatch.from_arrays([ids, *[pa.array(c, t) for c, t in zip(cols, kinds, strict=True)]], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept", "removed", "misled"])
 
     return run
 
 
-def remove_substrings(docs: DataFrame, length: int = 50, k: int = 20, with_text: bool = False, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
+def remove_substrings(docs: DataFrame, length: int = 50, k: int = 20, with_text: bool = False, text_col: str = "text", id_col: str = "doc_id", base: int | None = None) -> DataFrame:
     """One row per row of docs: doc_id, n_bytes, n_removed, n_spans (maximal removed runs),
     kept_sha256 and, with_text, kept (the remaining bytes) and removed (the runs).
 
     Strings are judged on the input; matches never cross documents. Null text is empty. Rows that
     share an id don't remove each other's bytes; a null id counts as larger than all, and rows with
-    null ids don't remove each other's bytes either. Texts below `length` bytes stay whole.
+    null ids don't remove each other's bytes either. Texts below `length` bytes stay whole; long ones
+    are hashed in pieces and never held more than once. Other columns of docs are not looked at, so that
+    their names don't matter; an empty table gives none. `base` is the first base of the hashes.
     """
     if length < 8 or not 1 <= length - k + 1 <= 255:
         raise ValueError("length must be 8 or more, and k from length - 254 to length")
-    spark = docs.sparkSession
-    n = partitions(spark)
-    keys = _part_keys(spark, n)
+    draw = SystemRandom()
+    for _ in range(TRIES):
+        base = draw.getrandbits(64) | 1 if base is None else base
+        out = _removed(docs, length, k, text_col, id_col, with_text, base)
+        if out.where("misled").limit(1).count() == 0:
+            out = out.where("not misled").drop("misled")
+            return out if with_text else out.drop("kept", "removed")
+        base = None
+    raise RuntimeError(f"hashes were false under each of {TRIES} bases")
+
+
+def _removed(docs: DataFrame, length: int, k: int, text_col: str, id_col: str, with_text: bool, base: int) -> DataFrame:
+    """The rows of remove_substrings, written; and rows with misled = true for what hashes got wrong."""
+    n = width(docs)
+    keys = _part_keys(docs.sparkSession, n)
     rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("doc_id"), rowkey(text_col=text_col).alias("row"), F.col(text_col).alias("text"))
-    sent = rows.mapInArrow(_emit_anchors(keys, length, k), "part int, payload binary").repartition(n, "part")
+    sent = rows.mapInArrow(_emit_anchors(keys, length, k, base), "part int, payload binary").repartition(n, "part")
     decided = materialise(sent.mapInArrow(_decide, DECIDED), "spans")
 
-    # the same exchange of the texts serves both joins
+    def gathered(spans: DataFrame, name: str) -> DataFrame:
+        return spans.repartition(n, "doc_id", "row").groupBy("doc_id", "row").agg(F.collect_list("payload").alias(name))
+
+    # the same exchange of the texts serves all joins
     texts = rows.repartition(n, "doc_id", "row")
-    pending = decided.where("kind = 1").groupBy("doc_id", "row").agg(F.collect_list("payload").alias("payloads"))
-    fetched = texts.join(pending, ["doc_id", "row"]).select("doc_id", "row", "text", "payloads")
-    compared = fetched.mapInArrow(_emit_texts(keys, length), "part int, share int, payload binary").repartition(n, "part").mapInArrow(_compare(length), DECIDED)
-    covers = decided.where("kind = 0").unionAll(compared).groupBy("doc_id", "row").agg(F.collect_list("payload").alias("payloads"))
-    joined = texts.join(covers, ["doc_id", "row"], "left").select("doc_id", "text", "payloads")
-    out = joined.mapInArrow(_cut(length, with_text), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary, removed array<struct<a:long,b:long>>")
+    fetched = texts.join(gathered(decided.where("kind = 1"), "payloads"), ["doc_id", "row"]).select("doc_id", "row", "text", "payloads")
+    compared = fetched.mapInArrow(_emit_texts(keys, length), "part int, share int, payload binary").repartition(n, "part").mapInArrow(_compare(length, base), DECIDED)
+    claims = gathered(decided.where("kind = 2"), "claims")
+    covers = gathered(compared, "covers")
+    joined = texts.join(covers, ["doc_id", "row"], "left").join(claims, ["doc_id", "row"], "left").select("doc_id", "text", "covers", "claims")
+    out = joined.mapInArrow(_cut(length, with_text), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary, removed array<struct<a:long,b:long>>, misled boolean")
     out = out.withColumn("doc_id", F.when(F.col("doc_id") != NO_ID, F.col("doc_id")))
-    return out if with_text else out.drop("kept", "removed")
+
+    # copies of one text claim the same, and are one piece after the grouping
+    pieces = texts.join(claims, ["doc_id", "row"]).select("text", "claims").mapInArrow(_claimed(length), "doc_id long, row long, at int, piece binary")
+    pieces = pieces.groupBy("doc_id", "row", "at", "piece").agg(F.lit(1).alias("one"))
+    there = F.substring(F.col("text").cast("binary"), F.col("at") + 1, F.octet_length("piece"))
+    false = pieces.repartition(n, "doc_id", "row").join(texts, ["doc_id", "row"]).where(there != F.col("piece")).select("doc_id")
+    return materialise(out.unionByName(false.withColumn("misled", F.lit(True)), allowMissingColumns=True), "removed")

@@ -61,6 +61,26 @@ def test_substrings_of_repetitive_texts(spark):
     assert by_key(substring.remove_substrings(df), cols) == brute_cut(rows)
 
 
+@pytest.mark.parametrize("base", [0x9E3779B97F4A7C15, 1, 3])
+def test_false_hashes_remove_nothing(spark, base):
+    """Different texts that have one hash under a base (1: any two with the same letters) stay whole."""
+    a = "niipwjipgpltphkftyfxnmnmmlnnmmnmmnnnnmnnmmmnmnmmml"
+    r = random.Random(21)
+    w = "".join(r.choice("abcdefgh") for _ in range(40))
+    rows = [(1, a), (2, "niipwjipgpltphkftyfxmnlnnnlmnnmnmmmmmmmlmmnnmmmmnn"), (3, "".join(sorted(a))), (4, "".join(sorted(a, reverse=True)))]
+    rows += [(5, "y" * 60 + w + "cd" + w), (6, w + "dc" + w), (7, "x" * 70 + w + "cd" + w), (8, w + "cd" + w[::-1])]
+    cols = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert by_key(substring.remove_substrings(df, base=base), cols) == brute_cut(rows)
+
+
+def test_a_false_claim_is_noticed(docs):
+    """Under base 1 a hash is the sum of the bytes, so that claims are false; another base is drawn."""
+    out = substring._removed(docs, 50, 20, "text", "doc_id", False, 1)
+    assert out.where("misled").count() > 0
+    assert substring._removed(docs, 50, 20, "text", "doc_id", False, 0x9E3779B97F4A7C15).where("misled").count() == 0
+
+
 def test_suffix_sort_orders_and_compares():
     r = np.random.default_rng(1)
     data = r.integers(0, 2, 3000).astype(np.uint8)
