@@ -10,75 +10,116 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from xxhash import xxh3_64_intdigest
 
-from flatspark.llm.common import NO_ID, partitions, rowkey
+from flatspark.llm.common import NO_ID, rowkey, width
 
-#: A sentence ends after its stops and the blanks that follow, or with its line.
-SENTENCE = re.compile(rb"[^\n]*?(?:[.!?]+[\x20\x09\x0b-\x0d]+|\n|$)", re.DOTALL)
+#: A sentence ends after the blanks that follow its stops, or with its line. A match begins at the blanks,
+#: so that stops without blanks cost one step each.
+END = re.compile(rb"(?<=[.!?])[\x20\x09\x0b-\x0d]+|\n")
 WORD = re.compile(rb"[^\x20\x09-\x0D]+")
+#: Words on either side within which a long sentence's cuts have the least hash.
+NEAR = 4
 #: Rows that a task looks over at a time for repeats of its own.
 LOCAL = 1 << 21
 
 
-def units(data: bytes, most_words: int = 16) -> list[tuple[int, int, list[bytes]]]:
-    """(start, end, words) of each sentence; one of more words is cut after every most_words, so that
-    a long passage without stops is several units too. Units without words join the one before."""
-    out: list[tuple[int, int, list[bytes]]] = []
-    for m in SENTENCE.finditer(data):
-        a, b = m.span()
-        if a == b:
-            continue
-        words = [w.span() for w in WORD.finditer(data, a, b)]
+def cuts(words: list[bytes], most_words: int) -> list[int]:
+    """Where a long sentence is cut: before each word whose hash is the least within NEAR words on
+    either side, and after every most_words words without such a one. The places depend on the words
+    around them only, so that a passage is cut alike wherever it stands in a sentence."""
+    h = np.array([xxh3_64_intdigest(w) for w in words], np.uint64)
+    padded = np.full(len(h) + 2 * NEAR, np.iinfo(np.uint64).max, np.uint64)
+    padded[NEAR:-NEAR] = h
+    around = np.lib.stride_tricks.sliding_window_view(padded, 2 * NEAR + 1)
+    least = np.flatnonzero((h == around.min(1)) & (h < around[:, :NEAR].min(1)))
+    out: list[int] = []
+    last = 0
+    for c in [*least.tolist(), len(words)]:
+        out += range(last + most_words, c, most_words)
+        if 0 < c < len(words):
+            out.append(c)
+        last = c
+    return out
+
+
+def units(data: bytes, most_words: int = 16) -> list[tuple[int, int, bytes, int]]:
+    """(start, end, words, number of words) of each sentence, words in lower case (A-Z) and joined by
+    single spaces; a sentence of more than most_words words is several units (see cuts). Units without
+    words join the one before."""
+    out: list[tuple[int, int, bytes, int]] = []
+    at, low = 0, data.lower()
+    last = 0  # of the end before; blanks before the first word join what follows
+    for e in [*[m.end() for m in END.finditer(data)], len(data)]:
+        words = low[last:e].split()
+        last = e
         if not words:
             if out:
-                out[-1] = (out[-1][0], b, out[-1][2])
+                a, _, w, n = out[-1]
+                out[-1] = (a, e, w, n)
+                at = e
             continue
-        for i in range(0, len(words), most_words):
-            part = words[i : i + most_words]
-            start = a if i == 0 else part[0][0]
-            end = b if i + most_words >= len(words) else words[i + most_words][0]
-            out.append((start, end, [data[x:y] for x, y in part]))
+        if len(words) <= most_words:
+            out.append((at, e, b" ".join(words), len(words)))
+        else:
+            places = [m.start() for m in WORD.finditer(data, at, e)]
+            edges = [0, *cuts(words, most_words), len(words)]
+            for i, j in zip(edges[:-1], edges[1:], strict=True):
+                out.append((at if i == 0 else places[i], e if j == len(words) else places[j], b" ".join(words[i:j]), j - i))
+        at = e
     return out
 
 
-def span_hashes(found: list[tuple[int, int, list[bytes]]], k: int = 3, least_words: int = 8) -> list[tuple[int, int]]:
-    """(hash, first unit) of each run of k consecutive units with least_words words or more; of a
-    text with fewer units, one run of all. Words are compared in lower case (A-Z), blanks are not."""
-    from xxhash import xxh3_64_intdigest
+def spans(found: list[tuple[int, int, bytes, int]], k: int = 2, least_words: int = 16) -> list[tuple[int, int]]:
+    """(first unit, end) of the shortest run of k or more consecutive units with least_words words or
+    more from each unit on; of a text that has none, one run of all if it has half as many words."""
+    n = len(found)
+    ends = np.cumsum([0, *[u[3] for u in found]])
+    to = np.maximum(np.searchsorted(ends, ends[:-1] + least_words), np.arange(n) + k)
+    out = [(i, int(j)) for i, j in enumerate(to) if j <= n]
+    return out or ([(0, n)] if 2 * ends[-1] >= least_words else [])
+
+
+def digest(found: list[tuple[int, int, bytes, int]], i: int, j: int) -> bytes:
+    """128 bits of BLAKE2: nobody can make two different runs with one digest."""
+    return hashlib.blake2b(b" ".join([u[2] for u in found[i:j]]), digest_size=16).digest()
+
 
-    out = []
-    lines = [b" ".join(w).lower() for _, _, w in found]
-    counts = [len(w) for _, _, w in found]
-    for i in range(max(1, len(found) - k + 1) if found else 0):
-        if sum(counts[i : i + k]) >= least_words:
-            out.append((xxh3_64_intdigest(b" ".join(lines[i : i + k])), i))
+def _new(*columns: np.ndarray) -> np.ndarray:
+    """Which rows differ from the one before, in columns sorted together."""
+    out = np.ones(len(columns[0]), bool)
+    out[1:] = np.logical_or.reduce([c[1:] != c[:-1] for c in columns])
     return out
 
 
 def _emit(k: int, least_words: int, most_words: int):
-    """Rows (h, doc_id, at, again): of each hash a task's first place, which other tasks may precede,
-    and its other places, which are repeats for sure and carry another key, so that a span in a
-    third of all documents sends one row per task to the others' place."""
+    """Rows (h, g, doc_id, at, again): of each digest (two longs) a task's first place, which other
+    tasks may precede, and its other places, which are repeats for sure and carry another key, so that
+    a span in a third of all documents sends one row per task to the others' place."""
 
     def flush(h: list, doc: list, at: list) -> pa.RecordBatch:
-        x, d, p = np.array(h, np.uint64).view(np.int64), np.array(doc, np.int64), np.array(at, np.int64)
-        o = np.lexsort((p, d, x))
-        x, d, p = x[o], d[o], p[o]
+        x = np.frombuffer(b"".join(h), "<i8").reshape(-1, 2)
+        x, g, d, p = x[:, 0], x[:, 1], np.array(doc, np.int64), np.array(at, np.int64)
+        o = np.lexsort((p, d, g, x))
+        o = o[_new(x[o], g[o], d[o], p[o])]  # rows that are equal in all have the same places
+        x, g, d, p = x[o], g[o], d[o], p[o]
         again = np.zeros(len(x), bool)
-        again[1:] = x[1:] == x[:-1]
-        x = np.where(again, d ^ (p << 20), x)
-        return pa.RecordBatch.from_arrays([pa.array(x, pa.int64()), pa.array(d, pa.int64()), pa.array(p, pa.int64()), pa.array(again, pa.bool_())], ["h", "doc_id", "at", "again"])
+        again[1:] = (x[1:] == x[:-1]) & (g[1:] == g[:-1])
+        x, g = np.where(again, d ^ (p << 20), x), np.where(again, 0, g)
+        return pa.RecordBatch.from_arrays([pa.array(x, pa.int64()), pa.array(g, pa.int64()), pa.array(d, pa.int64()), pa.array(p, pa.int64()), pa.array(again, pa.bool_())], ["h", "g", "doc_id", "at", "again"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        h: list[int] = []
+        h: list[bytes] = []
         doc: list[int] = []
         at: list[int] = []
         for batch in batches:
             for d, row, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
-                for x, i in span_hashes(units((text.as_py() or "").encode(), most_words), k, least_words):
-                    h.append(x)
+                found = units((text.as_py() or "").encode(), most_words)
+                low = (row & 0x7FFFFFFF) << 32
+                for i, j in spans(found, k, least_words):
+                    h.append(digest(found, i, j))
                     doc.append(d)
-                    at.append((row & 0x7FFFFFFF) << 32 | i)
+                    at.append(low | i)
                 if len(h) >= LOCAL:
                     yield flush(h, doc, at)
                     h, doc, at = [], [], []
@@ -89,39 +130,44 @@ def _emit(k: int, least_words: int, most_words: int):
 
 
 def _repeats(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(doc_id, at) of the places that are not their hash's first, by (doc_id, at)."""
-    parts = [[b.column(i).to_numpy(zero_copy_only=False) for i in range(4)] for b in batches if b.num_rows]
+    """(doc_id, at) of the places that are not their digest's first, by (doc_id, at)."""
+    parts = [[b.column(i).to_numpy(zero_copy_only=False) for i in range(5)] for b in batches if b.num_rows]
     if not parts:
         return
-    h, d, p, again = (np.concatenate(x) for x in zip(*parts, strict=True))
+    h, g, d, p, again = (np.concatenate(x) for x in zip(*parts, strict=True))
     sure = again.astype(bool)
     i = np.nonzero(~sure)[0]
-    o = i[np.lexsort((p[i], d[i], h[i]))]
+    o = i[np.lexsort((p[i], d[i], g[i], h[i]))]
+    o = o[_new(h[o], g[o], d[o], p[o])]
     late = np.zeros(len(o), bool)
-    late[1:] = h[o][1:] == h[o][:-1]
+    late[1:] = (h[o][1:] == h[o][:-1]) & (g[o][1:] == g[o][:-1])
     out = np.concatenate([np.nonzero(sure)[0], o[late]])
     yield pa.RecordBatch.from_arrays([pa.array(d[out], pa.int64()), pa.array(p[out], pa.int64())], ["doc_id", "at"])
 
 
-def _remove(k: int, most_words: int, with_text: bool):
+def _remove(k: int, least_words: int, most_words: int, with_text: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             cols: list[list] = [[] for _ in range(7)]
             for text, places in zip(batch.column(1), batch.column(2).to_pylist(), strict=True):
                 data = (text.as_py() or "").encode()
                 found = units(data, most_words)
-                gone = np.zeros(len(found) + 1, bool)
-                for i in places or ():
-                    gone[i : min(i + k, len(found))] = True
+                change = np.zeros(len(found) + 1, np.int32)
+                if places:
+                    ends = dict(spans(found, k, least_words))
+                    for i in places:
+                        change[i] += 1
+                        change[ends[i]] -= 1
+                gone = np.cumsum(change)[:-1] > 0
                 runs: list[list[int]] = []
                 n_words = 0
-                for (a, b, words), g in zip(found, gone, strict=False):
-                    if g:
-                        n_words += len(words)
-                        if runs and runs[-1][1] == a:
-                            runs[-1][1] = b
-                        else:
-                            runs.append([a, b])
+                for i in np.flatnonzero(gone).tolist():
+                    a, b, _, n = found[i]
+                    n_words += n
+                    if runs and runs[-1][1] == a:
+                        runs[-1][1] = b
+                    else:
+                        runs.append([a, b])
                 kept, at = [], 0
                 for a, b in runs:
                     kept.append(data[at:a])
@@ -135,24 +181,27 @@ def _remove(k: int, most_words: int, with_text: bool):
     return run
 
 
-def remove_repeated_sentences(docs: DataFrame, k: int = 3, least_words: int = 8, most_words: int = 16, with_text: bool = False, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
+def remove_repeated_sentences(docs: DataFrame, k: int = 2, least_words: int = 16, most_words: int = 16, with_text: bool = False, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
     """One row per row of docs: doc_id, n_sentences, n_removed, n_removed_words, n_spans (maximal
     removed runs), kept_bytes, kept_sha256 and, with_text, kept.
 
-    Every run of k consecutive sentences is hashed; a run's first place is that with the smallest
-    (doc_id, row, sentence), and sentences covered by a run that stands at another place are removed,
-    in the same document too. Null text is empty; rows that share an id are told apart by 31 bits
-    of their text's hash, and equal rows with equal ids keep or lose the same sentences; a null id
-    counts as larger than all.
+    From every sentence on, the shortest run of k or more sentences with least_words words or more is
+    digested; a run's first place is that with the smallest (doc_id, row, sentence), and sentences
+    covered by a run that stands at another place are removed, in the same document too. Sentences of
+    more than most_words words count as several, cut where their words say, so that a passage is found
+    without stops, and behind any number of other words. Very long texts take time in proportion to
+    their length. Null text is empty; rows that share an id are told apart by 31 bits of their text's
+    hash, and equal rows with equal ids keep or lose the same sentences; a null id counts as larger than
+    all. Other columns of docs are not looked at, so that their names don't matter; an empty table
+    gives none.
     """
-    spark = docs.sparkSession
-    n = partitions(spark)
+    n = width(docs)
     low = F.expr("row & 2147483647")
     rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("doc_id"), rowkey(text_col=text_col).alias("row"), F.col(text_col).alias("text"))
-    sent = rows.mapInArrow(_emit(k, least_words, most_words), "h long, doc_id long, at long, again boolean").repartition(n, "h")
+    sent = rows.mapInArrow(_emit(k, least_words, most_words), "h long, g long, doc_id long, at long, again boolean").repartition(n, "h", "g")
     late = sent.mapInArrow(_repeats, "doc_id long, at long")
-    late = late.groupBy("doc_id", F.expr("at >> 32").alias("low")).agg(F.collect_list(F.expr("cast(at & 4294967295 as int)")).alias("places"))
+    late = late.groupBy("doc_id", F.expr("at >> 32").alias("low")).agg(F.collect_set(F.expr("cast(at & 4294967295 as int)")).alias("places"))
     both = rows.withColumn("low", low).join(late, ["doc_id", "low"], "left").select("doc_id", "text", "places")
-    out = both.mapInArrow(_remove(k, most_words, with_text), "doc_id long, n_sentences long, n_removed long, n_removed_words long, n_spans long, kept_bytes long, kept_sha256 string, kept string")
+    out = both.mapInArrow(_remove(k, least_words, most_words, with_text), "doc_id long, n_sentences long, n_removed long, n_removed_words long, n_spans long, kept_bytes long, kept_sha256 string, kept string")
     out = out.withColumn("doc_id", F.when(F.col("doc_id") != NO_ID, F.col("doc_id")))
     return out if with_text else out.drop("kept")

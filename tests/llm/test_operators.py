@@ -577,61 +577,84 @@ def test_components(spark):
 # ---- 9: sentence spans ----
 
 
-def brute_sentences(rows, k=3, least=8):
-    runs, first = [], {}
+def brute_sentences(rows):
+    """Of each row the kept text, by the strings of all runs; equal rows share their places."""
+    first, own = {}, []
     for d, t, *_ in rows:
-        found = sentences.units((t or "").encode())
-        lines = [b" ".join(w).lower() for _, _, w in found]
-        own = [(b" ".join(lines[i : i + k]), i) for i in range(max(1, len(found) - k + 1) if found else 0) if sum(len(w) for _, _, w in found[i : i + k]) >= least]
-        runs.append((d, t, found, own))
-    return runs, first
+        u = sentences.units((t or "").encode())
+        runs = [(b" ".join(x[2] for x in u[i:j]), i, j) for i, j in sentences.spans(u)]
+        own.append((u, runs))
+        for r, i, _ in runs:
+            first[r] = min(first.get(r, (BIG + 1,)), (key(d), i))
+    out = []
+    for (d, t, *_), (u, runs) in zip(rows, own, strict=True):
+        gone = {m for r, i, j in runs if first[r] != (key(d), i) for m in range(i, j)}
+        data = (t or "").encode()
+        kept = b"".join(data[(u[m][0] if m else 0) : u[m][1]] for m in range(len(u)) if m not in gone) if u else data
+        out.append((d, len(u), len(gone), kept.decode()))
+    return out
 
 
 def test_sentence_spans(docs, rows, empty):
-    got = sentences.remove_repeated_sentences(docs, with_text=True).collect()
-    runs, _ = brute_sentences(rows)
-    places = defaultdict(set)
-    for d, t, found, own in runs:
-        for h, i in own:
-            places[h].add((key(d), t, i))
-    by_id = defaultdict(list)
-    for r in got:
-        by_id[r.doc_id].append((r.n_sentences, r.n_removed, r.kept))
-    for d, t, found, own in runs:
-        if sum(x[0] == d for x in rows) > 1:
-            continue  # the order of rows that share an id goes by their hash
-        gone = set()
-        for h, i in own:
-            if min((p[0], p[2] if p[1] == t else -1) for p in places[h]) < (key(d), i) and any((p[0], p[1], p[2]) != (key(d), t, i) and (p[0] < key(d) or p[0] == key(d) and p[2] < i) for p in places[h]):
-                gone |= set(range(i, min(i + k_of(), len(found))))
-        kept = b"".join((t or "").encode()[(found[j][0] if j else 0) : found[j][1]] for j in range(len(found)) if j not in gone) if found else (t or "").encode()
-        assert by_id[d] == [(len(found), len(gone), kept.decode())], d
+    got = Counter((r.doc_id, r.n_sentences, r.n_removed, r.kept) for r in sentences.remove_repeated_sentences(docs, with_text=True).collect())
+    ids = Counter(r[0] for r in rows)
+    for x in brute_sentences(rows):  # the order of different texts that share an id goes by their hash
+        assert ids[x[0]] > 1 or got[x] == 1, x
+    assert got[(5, *brute_sentences(rows)[5][1:])] > 0
     assert sentences.remove_repeated_sentences(empty).count() == 0
-    assert len(got) == len(rows)
+    assert sum(got.values()) == len(rows)
 
 
-def k_of():
-    return 3
+def test_equal_rows_keep_the_first_place(spark):
+    r = random.Random(4)
+    t = sentences_of(r, 6)
+    df = spark.createDataFrame([(1, t), (1, t), (2, t)], "doc_id long, text string").repartition(3)
+    assert Counter((x.doc_id, x.n_removed > 0) for x in sentences.remove_repeated_sentences(df).collect()) == {(1, False): 2, (2, True): 1}
 
 
 def test_units_cover_the_text():
     r = random.Random(8)
-    for _ in range(200):
-        t = "".join(r.choice(["Ab", " ", ". ", "! ", "\n", "é", "word ", "3.14", "?", "\t"]) for _ in range(r.randint(0, 60))).encode()
+    for _ in range(300):
+        t = "".join(r.choice(["Ab", " ", ". ", "! ", "\n", "é", "word ", "3.14", "?", "\t", "one two three four five six seven "]) for _ in range(r.randint(0, 60))).encode()
         u = sentences.units(t)
+        words = re.findall(rb"[^\x20\x09-\x0D]+", t)
         if u:
-            assert u[-1][1] == len(t) and all(a[1] == b[0] for a, b in zip(u, u[1:], strict=False))
-            assert [w for _, _, ws in u for w in ws] == re.findall(rb"[^\x20\x09-\x0D]+", t)
-            assert all(len(ws) <= 16 for _, _, ws in u)
+            assert u[0][0] == 0 and u[-1][1] == len(t) and all(a[1] == b[0] for a, b in zip(u, u[1:], strict=False))
+            assert all(0 < x[3] <= 16 and len(x[2].split()) == x[3] for x in u)
+        assert [w for x in u for w in x[2].split()] == [w.lower() for w in words]
+
 
+def plain_words(r, n):
+    return " ".join("".join(r.choice("abcdefghij") for _ in range(5)) for _ in range(n))
 
-def test_a_passage_without_stops_is_found(spark):
+
+def test_a_passage_is_found_wherever_it_stands(spark):
+    """Passages of 51 words and more, without stops or of short sentences, behind any number of words."""
     r = random.Random(9)
-    w = lambda n: " ".join("".join(r.choice("abcdefghij") for _ in range(5)) for _ in range(n))
-    passage = w(55)
-    df = spark.createDataFrame([(1, f"{w(20)}.\n{passage}\n{w(30)}."), (2, f"{w(10)}.\n{passage}\n{w(10)}."), (3, w(60))], "doc_id long, text string")
-    got = {x.doc_id: x.n_removed_words for x in sentences.remove_repeated_sentences(df).collect()}
-    assert got[1] == 0 and got[3] == 0 and got[2] == 55
+    rows, passages = [], []
+    for n in (51, 51, 51, 60, 60, 100, 200, 400):
+        for shape in ("plain", "thirteen"):
+            p = plain_words(r, n)
+            if shape == "thirteen":
+                w = p.split(" ")
+                p = " ".join(x + "." if i % 13 == 12 else x for i, x in enumerate(w))
+            passages.append(p)
+    for i, p in enumerate(passages):
+        rows += [(3 * i, f"{plain_words(r, 3)} {p} {plain_words(r, 7)}. {plain_words(r, 20)}"), (3 * i + 1, f"{plain_words(r, 25)}. {plain_words(r, 5)} {p} {plain_words(r, 9)}"), (3 * i + 2, plain_words(r, 80))]
+    got = {x.doc_id: x.n_removed_words for x in sentences.remove_repeated_sentences(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    for i, p in enumerate(passages):
+        assert got[3 * i] == got[3 * i + 2] == 0 and 16 <= got[3 * i + 1] <= len(p.split(" "))
+
+
+def test_hard_texts_take_linear_time():
+    import time
+
+    began = time.time()
+    for t in (b"." * 1_000_000, b". " * 300_000, b"a" * 1_000_000, b"word " * 200_000, b"\n" * 1_000_000, b" " * 1_000_000, b"?! " * 200_000):
+        u = sentences.units(t)
+        for i, j in sentences.spans(u):
+            sentences.digest(u, i, j)
+    assert time.time() - began < 30
 
 
 # ---- 10: token counts ----
