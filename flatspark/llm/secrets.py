@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import re
+from bisect import bisect_right
 from collections.abc import Iterator
 from dataclasses import dataclass
 from math import log2
@@ -17,13 +18,15 @@ ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x2
 ACCESS = re.compile(r"AKIA[A-Z0-9]{14,}")
 HEX = re.compile(r"[0-9a-f]{16,}")
 ASSIGN_LEAST = 12
+#: What the allow-list looks at as a whole.
+WIDE = re.compile(r"[A-Za-z0-9+/_=:-]+")
 KINDS = ("assign", "access", "hex", "entropy")
 
 
 @dataclass(frozen=True)
 class CharClass:
     """Strings made of `alphabet` only; a window of `window` characters is suspicious from `bits`
-    of entropy, if it mixes at least `mixed` of digits, lower case and upper case."""
+    of entropy on, if it has characters of at least `mixed` of digits, lower case and upper case."""
 
     name: str
     alphabet: str
@@ -32,47 +35,57 @@ class CharClass:
     mixed: int
 
 
-#: From the narrowest class to the widest; a candidate is judged by the first that holds it.
+#: Each judges the runs of its own alphabet, so that a value of a narrow class is found beside others.
 CLASSES = (
-    CharClass("hex", "0-9a-fA-F", 24, 3.2, 2),
-    CharClass("alnum", "0-9A-Za-z", 24, 3.9, 3),
+    CharClass("lower hex", "0-9a-f", 20, 3.0, 2),
+    CharClass("upper hex", "0-9A-F", 20, 3.0, 2),
+    CharClass("lower", "0-9a-z", 20, 3.6, 2),
+    CharClass("upper", "0-9A-Z", 20, 3.6, 2),
+    CharClass("alnum", "0-9A-Za-z", 20, 3.7, 3),
     CharClass("base64", "0-9A-Za-z+/=_-", 24, 4.0, 3),
 )
-#: Harmless high-entropy strings: identifiers with a fixed shape, digests with a stated name,
-#: placeholders.
-ALLOW = (
-    r"[0-9a-fA-F]{8}-[0-9a-fA-F]{4}-[0-9a-fA-F]{4}-[0-9a-fA-F]{4}-[0-9a-fA-F]{12}",
-    r"(?i:sha(1|256|384|512)|md5)-.*",
-    r"(?i).*(example|placeholder|changeme|xxxx|dummy|sample).*",
-    r"(0123456789|abcdefghij|ABCDEFGHIJ).*",
-    r".*/.*/.*/.*",
+#: Runs of letters and digits that hold one of these are placeholders or alphabets.
+ALLOW_PARTS = r"(?i:example|placeholder|changeme|xxxx|dummy|sample)|0123456789|abcdefghij|ABCDEFGHIJ"
+#: Harmless by shape: identifiers, digests with a stated name, and paths of words and numbers.
+ALLOW_SHAPES = (
+    r"(?<![0-9a-fA-F])[0-9a-fA-F]{8}(?:-[0-9a-fA-F]{4}){3}-[0-9a-fA-F]{12}(?![0-9a-fA-F])",
+    r"(?i:sha(?:1|256|384|512)|md5)[-:][A-Za-z0-9+/]++=*+",
+    r"(?<![A-Za-z0-9])(?:[A-Z]?[a-z]++|[A-Z]++|[0-9]++)?+(?:/(?:[A-Z]?[a-z]++|[A-Z]++|[0-9]++)(?:[_-](?:[A-Z]?[a-z]++|[A-Z]++|[0-9]++))*+){3,}+",
 )
-CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{24,}")
+PART = re.compile("[A-Za-z0-9]+")
 
 
-def entropy_windows(text: str, window: int, bits: float) -> list[tuple[int, int]]:
-    """Merged spans of the windows with at least `bits` of entropy.
+def entropy_windows(text: str, c: CharClass, harmless: list[tuple[int, int]] = ()) -> list[tuple[int, int]]:
+    """Merged spans of the windows that are suspicious to class c and don't lie inside a harmless span
+    (these are sorted and apart).
 
-    One pass: with counts c of a window of w characters the entropy is log2(w) - S/w, where
-    S = sum of c*log2(c); sliding by one changes two counts, so S is updated, not summed anew.
+    One pass: with counts n of a window of w characters the entropy is log2(w) - S/w, where
+    S = sum of n*log2(n); sliding by one changes two counts, so S is updated, not summed anew.
     """
-    n = len(text)
-    if n < window:
+    w, size = c.window, len(text)
+    if size < w:
         return []
-    term = [0.0, 0.0] + [c * log2(c) for c in range(2, window + 2)]  # one more while a window slides
-    most = (log2(window) - bits) * window + 1e-9
+    term = [0.0, 0.0] + [n * log2(n) for n in range(2, w + 2)]  # one more while a window slides
+    most = (log2(w) - c.bits) * w + 1e-9
     count: dict[str, int] = {}
-    s, out = 0.0, []
+    kinds = [0, 0, 0, 0]
+    s, out, at = 0.0, [], 0
     for i, ch in enumerate(text):
-        c = count.get(ch, 0)
-        s += term[c + 1] - term[c]
-        count[ch] = c + 1
-        if i >= window:
-            c = count[old := text[i - window]]
-            s += term[c - 1] - term[c]
-            count[old] = c - 1
-        if i >= window - 1 and s <= most:
-            a = i - window + 1
+        n = count.get(ch, 0)
+        s += term[n + 1] - term[n]
+        count[ch] = n + 1
+        kinds[0 if ch.isdigit() else 1 if ch.islower() else 2 if ch.isupper() else 3] += 1
+        if i >= w:
+            n = count[old := text[i - w]]
+            s += term[n - 1] - term[n]
+            count[old] = n - 1
+            kinds[0 if old.isdigit() else 1 if old.islower() else 2 if old.isupper() else 3] -= 1
+        if i >= w - 1 and s <= most and (kinds[0] > 0) + (kinds[1] > 0) + (kinds[2] > 0) >= c.mixed:
+            a = i - w + 1
+            while at < len(harmless) and harmless[at][1] <= i:
+                at += 1
+            if at < len(harmless) and harmless[at][0] <= a:
+                continue
             if out and a <= out[-1][1]:
                 out[-1][1] = i + 1
             else:
@@ -80,12 +93,24 @@ def entropy_windows(text: str, window: int, bits: float) -> list[tuple[int, int]
     return [(a, b) for a, b in out]
 
 
+def merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """The union of spans, as sorted spans that don't touch."""
+    out: list[list[int]] = []
+    for a, b in sorted(spans):
+        if out and a <= out[-1][1]:
+            out[-1][1] = max(out[-1][1], b)
+        else:
+            out.append([a, b])
+    return [(a, b) for a, b in out]
+
+
 class Scanner:
-    """Finds the spans (kind, start, end) of a text, in code points."""
+    """Finds the spans (start, kind, end) of a text, in code points."""
 
-    def __init__(self, classes: tuple[CharClass, ...] = CLASSES, allow: tuple[str, ...] = ALLOW):
-        self.classes = [(c, re.compile(f"[{c.alphabet}]+")) for c in classes]
-        self.allow = [re.compile(a) for a in allow]
+    def __init__(self, classes: tuple[CharClass, ...] = CLASSES, allow_parts: str = ALLOW_PARTS, allow_shapes: tuple[str, ...] = ALLOW_SHAPES):
+        self.classes = [(c, re.compile(f"[{c.alphabet}]{{{c.window},}}")) for c in classes]
+        self.parts = re.compile(allow_parts)
+        self.shapes = [re.compile(a) for a in allow_shapes]
 
     def base(self, text: str) -> list[tuple[int, int, int]]:
         out = [(m.start(), 0, m.end()) for m in ASSIGN.finditer(text) if m.end(2) - m.start(2) >= ASSIGN_LEAST]
@@ -93,28 +118,32 @@ class Scanner:
         out += [(m.start(), 2, m.end()) for m in HEX.finditer(text)]
         return sorted(out)
 
+    def harmless(self, text: str) -> list[tuple[int, int]]:
+        """What the allow-list covers of a text."""
+        out = [m.span() for m in PART.finditer(text) if self.parts.search(m.group())]
+        return merged(out + [m.span() for a in self.shapes for m in a.finditer(text)])
+
     def entropic(self, text: str) -> list[tuple[int, int, int]]:
+        """Spans of suspicious windows; of all classes together, merged where they meet."""
+        runs = [(c, m.start(), m.group()) for c, r in self.classes for m in r.finditer(text)]
+        if not runs:
+            return []
+        # what surrounds a run decides whether it is a path or a digest with a name
+        wide = [(m.start(), self.harmless(m.group())) for m in WIDE.finditer(text)]
+        starts = [a for a, _ in wide]
         out = []
-        for m in CANDIDATE.finditer(text):
-            word = m.group()
-            if any(a.fullmatch(word) for a in self.allow):
-                continue
-            kind = next((c for c, r in self.classes if r.fullmatch(word)), None)
-            if kind is None:
-                continue
-            for a, b in entropy_windows(word, kind.window, kind.bits):
-                part = word[a:b]
-                mixed = any(map(str.isdigit, part)) + any(map(str.islower, part)) + any(map(str.isupper, part))
-                if mixed >= kind.mixed:
-                    out.append((m.start() + a, 3, m.start() + b))
-        return out
+        for c, at, run in runs:
+            a, allowed = wide[bisect_right(starts, at) - 1]
+            own = [(max(0, x + a - at), min(len(run), y + a - at)) for x, y in allowed if x + a < at + len(run) and y + a > at]
+            out += [(at + x, at + y) for x, y in entropy_windows(run, c, own)]
+        return [(a, 3, b) for a, b in merged(out)]
 
     def scan(self, text: str) -> tuple[list[tuple[int, int, int]], list[tuple[int, int, int]]]:
-        """(base spans, all spans), each sorted by start, then kind as listed; the method's spans
-        that lie inside a base span are left out."""
+        """(base spans, all spans), each sorted by start, then kind as listed. The method's spans may
+        lie inside a base span, as the value does in an assignment; those equal to one are left out."""
         base = self.base(text)
-        more = [x for x in self.entropic(text) if not any(b[0] <= x[0] and x[2] <= b[2] for b in base)]
-        return base, sorted(base + more)
+        known = {(a, b) for a, _, b in base}
+        return base, sorted(base + [x for x in self.entropic(text) if (x[0], x[2]) not in known])
 
 
 def joined(spans: list[tuple[int, int, int]]) -> str:
@@ -123,8 +152,9 @@ def joined(spans: list[tuple[int, int, int]]) -> str:
 
 def scan_secrets(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", scanner: Scanner | None = None) -> DataFrame:
     """One row per row of docs: the id, base_spans and spans (`kind:start:end`, comma-joined) and
-    the counts of each kind. One narrow pass without shuffle; null text counts as empty; rows with
-    equal or null ids keep their own results; other columns are ignored; an empty table gives none.
+    the counts of each kind. One narrow pass without shuffle, in time proportional to the texts' lengths;
+    null text counts as empty; rows with equal or null ids keep their own results; other columns are
+    ignored, whatever their names; an empty table gives none.
     """
     scanner = scanner or Scanner()
     kind = docs.schema[id_col].dataType.simpleString()

@@ -192,20 +192,77 @@ def test_base_patterns_with_their_length_in_them():
         assert s.base(t) == brute_secrets(t)
 
 
-def test_entropy_windows():
+def entropy(x):
     from math import log2
 
-    def entropy(x):
-        return -sum(c / len(x) * log2(c / len(x)) for c in Counter(x).values())
+    return -sum(c / len(x) * log2(c / len(x)) for c in Counter(x).values())
+
+
+def brute_entropic(t, scanner):
+    """All windows of all classes, one by one; those inside a harmless span of their surroundings don't count."""
+    hit = set()
+    for m in re.finditer(r"[A-Za-z0-9+/_=:-]+", t):
+        allowed = [(m.start() + a, m.start() + b) for a, b in scanner.harmless(m[0])]
+        for c, _ in scanner.classes:
+            for a in range(m.start(), m.end() - c.window + 1):
+                w = t[a : a + c.window]
+                kinds = len({"d" if x.isdigit() else "l" if x.islower() else "u" for x in w if x.isalnum()})
+                if re.fullmatch(f"[{c.alphabet}]+", w) and kinds >= c.mixed and entropy(w) >= c.bits - 1e-10 and not any(x <= a and a + c.window <= y for x, y in allowed):
+                    hit.add((a, a + c.window))
+    return [(a, 3, b) for a, b in secrets.merged(list(hit))]
 
+
+def test_entropy_windows():
     r = random.Random(3)
-    for _ in range(100):
-        t = "".join(r.choice("abcdefghijklmnop" if r.random() < 0.5 else "ab") for _ in range(60))
-        covered = {j for i in range(41) if entropy(t[i : i + 20]) >= 3.0 - 1e-12 for j in range(i, i + 20)}
-        assert {j for a, b in secrets.entropy_windows(t, 20, 3.0) for j in range(a, b)} == covered
+    letters = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789+/"
+    kinds = [letters, "0123456789abcdef", "0123456789ABCDEF", letters[:26] + letters[52:62], letters[26:62], "ab"]
+    more = ["api_key=", "/", "home/user/docs/", "example", "-", "=", " ", ":", "sha256-", "3f2504e0-4f89-11d3-9a0c-0305e82c3301", "ABCDEFGHIJ", "x" * 30]
+    s = secrets.Scanner()
+    found = 0
+    for _ in range(150):
+        t = "".join("".join(r.choice(k) for _ in range(r.randint(8, 45))) if (k := r.choice(kinds + more)) in kinds else k for _ in range(6))
+        got = s.entropic(t)
+        assert got == brute_entropic(t, s), t
+        found += len(got)
+    assert found > 50
+
+
+def test_what_is_a_secret_by_entropy():
+    s = secrets.Scanner()
+    r = random.Random(5)
+    key = "aB3dE5fG7hJ9kL1mN3pQ5rS7tU9v"
+    random_of = lambda letters, n: "".join(r.choice(letters) for _ in range(n))
+    low, up, digits = "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "0123456789"
+    assert [f"key {key} end"[a:b] for a, _, b in s.entropic(f"key {key} end")] == [key]
+    assert s.entropic(f"SAMPLE_KEY={key}") and not s.entropic(f"example{key}")
+    for harmless in ("3f2504e0-4f89-11d3-9a0c-0305e82c3301", "aplainlowercasewordthatislongenough", "usr/local/share/fonts/truetype/dejavu", "sha256-" + key * 2, up + low + digits + "+/"):
+        assert not s.entropic(harmless), harmless
+    for letters, n in ((low + digits, 40), (up[:26] + digits[2:8], 40), (digits + "abcdef", 32), (low + up + digits + "+/", 64), (low + up + digits + "+/", 400), (low + up + digits + "+/", 800)):
+        found = sum(bool(s.entropic(random_of(letters, n))) for _ in range(100))
+        assert found >= 95, (letters, n, found)
+
+
+def test_method_spans_in_the_table(docs, rows):
     s = secrets.Scanner()
-    assert s.entropic("key aB3dE5fG7hJ9kL1mN3pQ5rS7tU9v end") and not s.entropic("3f2504e0-4f89-11d3-9a0c-0305e82c3301")
-    assert not s.entropic("aplainlowercasewordthatislongenough") and not s.entropic("exampleaB3dE5fG7hJ9kL1mN3pQ5rS7tU9v")
+    got = by_key(secrets.scan_secrets(docs), ["doc_id", "spans", "n_entropy"])
+    want = Counter()
+    for d, t, *_ in rows:
+        base = brute_secrets(t)
+        more = [x for x in brute_entropic(t or "", s) if (x[0], x[2]) not in {(a, b) for a, _, b in base}]
+        want[(d, secrets.joined(sorted(base + more)), len(more))] += 1
+    assert got == want and sum(k[2] for k in want) > 0
+
+
+def test_secrets_in_hard_texts():
+    import time
+
+    s = secrets.Scanner()
+    r = random.Random(8)
+    began = time.time()
+    many = " ".join("token=" + "".join(r.choice("abcdefGHIJ0123456789") for _ in range(16)) for _ in range(20_000))
+    for t in (many, "a" * 500_000, "/ab" * 150_000, "0123456789abcdef" * 30_000, "example" * 50_000, "-" * 500_000, "Aa0/" * 100_000):
+        s.scan(t)
+    assert time.time() - began < 40
 
 
 # ---- 4: language model ----
@@ -322,10 +379,14 @@ def test_decontamination(spark, docs, rows, empty):
     items = [(1, " ".join(rows[0][1].split()[:14])), (12, rows[14][1][:150]), (2, "naïve CAFÉ!"), (3, None), (4, "..."), (5, rows[20][1]), (None, "ab"), (7, "naïve café")]
     small = [x for x in rows if x[0] != 902]
     bench = spark.createDataFrame(items, "item_id long, text string")
-    for block in (decontaminate.BLOCK_BYTES, 200):
+    whole = None
+    for block in (decontaminate.BLOCK_BYTES, 400):
         got = decontaminate.find_contamination(docs.where("doc_id is null or doc_id <> 902"), bench, block_bytes=block)
         have = Counter((r.doc_id, r.n_words, r.n_hit, tuple(r["items"])) for r in got.collect())
         assert have == Counter((d, *brute_hits(t, items)[:2], tuple(brute_hits(t, items)[2])) for d, t, *_ in small)
+        places = Counter((r.doc_id, r.n_words, str(r.runs), str(r["items"]), str(r.offsets)) for r in got.collect())
+        whole = whole or places
+        assert places == whole  # the blocks don't show
         clean = decontaminate.drop_contaminated(docs, bench, block_bytes=block)
         assert clean.columns == docs.columns
         assert clean.where("doc_id is null or doc_id <> 902").count() == sum(brute_hits(t, items)[1] == 0 for _, t, *_ in small)
