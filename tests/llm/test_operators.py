@@ -329,22 +329,104 @@ def test_personal_patterns_on_hard_texts(spark):
         assert [(b.start, b.kind, b.end) for b in x.base] == brute_personal(dict(rows)[x.doc_id]), dict(rows)[x.doc_id]
 
 
-def test_disclosing_terms_and_redaction(spark):
+def brute_terms(texts, threshold=0.8, support=3, context=80):
+    """Of each text the spans of the terms that disclose an entity of it, by the definitions."""
+    from math import log
+
+    import regex
+
+    n = len(texts)
+    base = [brute_personal(t) for t in texts]
+    places = [[(m.start(), m.end(), m[0].lower()) for m in regex.finditer(r"\p{L}[\p{L}\p{N}]{3,}", t or "")] for t in texts]
+    n_t = Counter(w for p in places for w in {x[2] for x in p})
+    held = [{(k, t[a:b].lower()) for a, k, b in e} for t, e in zip(texts, base, strict=True)]
+    n_e = Counter(e for h in held for e in h)
+    different = {t: i for i, t in enumerate(texts)}
+    near, far, seen = Counter(), Counter(), Counter()
+    for i, t in enumerate(texts):
+        beside = set()
+        for a, b, w in places[i]:
+            if not any(x < b and a < y for x, _, y in base[i]):
+                beside |= {((k, t[x:y].lower()), w) for x, k, y in base[i] if a >= x - context and b <= y + context}
+        near.update(beside)
+        both = {(e, w) for e in held[i] for _, _, w in places[i]}
+        far.update(both)
+        if different[t] == i:
+            seen.update(both)
+    discloses = lambda e, w, n_et: n_e[e] < n and log(n * n_et / (n_e[e] * n_t[w])) >= threshold * log(n / n_e[e]) - 1e-9
+    pairs = {p for p, c in near.items() if discloses(*p, c)} | {p for p, c in far.items() if seen[p] >= support and discloses(*p, c)}
+    return [sorted((a, 4, b) for a, b, w in places[i] if any((e, w) in pairs for e in held[i]) and not any(x < b and a < y for x, _, y in base[i])) for i in range(n)]
+
+
+def private_rows():
     r = random.Random(5)
     common = ["".join(r.choice("abcdefgh") for _ in range(5)) for _ in range(40)]
     text = lambda n: " ".join(r.choice(common) for _ in range(n))
     rows = [(i, text(30)) for i in range(200)]
     rows += [(300 + i, f"{text(12)} Zanthippe writes ann@corp.example.com {text(12)}") for i in range(4)]
-    df = spark.createDataFrame(rows, "doc_id long, text string")
+    rows += [(400 + i, f"Ottokar {text(60)} bob@corp.example.com {text(40)} Ottokar") for i in range(3)]  # far apart, three texts
+    rows += [(500, f"Wilhelmina {text(60)} cy@corp.example.com {text(40)}"), (501, f"{text(5)} Adalbert +49 (30) 555-0100 {text(50)} Adalbert")]
+    return rows + [(600 + i, rows[-2][1]) for i in range(5)] + [(700, None), (None, rows[201][1])], common
+
+
+def test_disclosing_terms_and_redaction(spark):
+    rows, common = private_rows()
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
     got = {x.doc_id: x for x in privacy.find_personal(df).collect()}
-    for i in range(300, 304):
-        t = dict(rows)[i]
-        terms = [t[s.start : s.end] for s in got[i].spans if s.kind == 4]
-        assert "Zanthippe" in terms and not set(terms) & set(common)
+    brute = brute_terms([t or "" for _, t in rows])
+    for (d, t), terms in zip(rows, brute, strict=True):
+        assert [(s.start, s.kind, s.end) for s in got[d].spans if s.kind == 4] == terms, d
+        found = {t[a:b] for a, _, b in terms}
+        assert not found & set(common)
+        want = {300: {"Zanthippe", "writes"}, 400: {"Ottokar"}, 500: set(), 501: {"Adalbert"}}  # Wilhelmina: one text, far apart
+        assert d not in want or found == want[d], d
+    assert sum(map(len, brute)) > 15
     assert all(not got[i].spans for i in range(200))
     clean = {x.doc_id: x.text for x in privacy.sanitise(df).collect()}
-    assert clean[5] == dict(rows)[5]
+    assert clean[5] == dict(rows)[5] and clean[700] is None
     assert "<EMAIL>" in clean[301] and "ann@" not in clean[301] and "Zanthippe" not in clean[301] and "<TERM>" in clean[301]
+    assert clean[402].count("<TERM>") == 2 and clean[501].count("Adalbert") == 0
+
+
+def test_terms_of_the_table(docs, rows):
+    small = [x for x in rows if x[0] != 902]
+    brute = brute_terms([t or "" for _, t, *_ in small])
+    got = Counter((x.doc_id, tuple((s.start, s.kind, s.end) for s in x.spans)) for x in privacy.find_personal(docs.where("doc_id is null or doc_id <> 902")).collect())
+    assert got == Counter((d, tuple(sorted(brute_personal(t) + terms))) for (d, t, *_), terms in zip(small, brute, strict=True))
+    assert any(brute)
+
+
+def brute_redacted(t, spans):
+    out, at = [], 0
+    for a, k, b in sorted(spans):
+        if a < at:
+            at = max(at, b)
+            continue
+        out += [t[at:a], f"<{privacy.KINDS[k].upper()}>"]
+        at = b
+    return "".join(out) + t[at:]
+
+
+def test_redaction_is_linear_and_right(spark):
+    import time
+
+    r = random.Random(6)
+    rows = [(i, "".join(r.choice(["é", "😀", "x", " a@b.co ", "1.2.3.4", " +1 (555) 010-1234 ", "\n", "4111 1111 1111 1111", "m" * 700]) for _ in range(r.randint(1, 60)))) for i in range(150)]
+    rows += [(1000, " ".join(f"user{i}@mail.example.com" for i in range(50_000))), (1001, "é" * 1024 + "a@b.co" + "é" * 2048), (1002, "a@b.co")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    found = {x.doc_id: [(s.start, s.kind, s.end) for s in x.spans] for x in privacy.find_personal(df).collect()}
+    began = time.time()
+    clean = {x.doc_id: x.text for x in privacy.sanitise(df).collect()}
+    assert time.time() - began < 40
+    for d, t in rows:
+        assert clean[d] == brute_redacted(t, found[d]), d
+
+
+def test_sanitising_keeps_clashing_columns(spark):
+    names = ["doc_id", "text", "__i", "__row", "__s", "__key", "__doc", "row", "spans", "start"]
+    df = spark.createDataFrame([(1, "mail a@b.co now", *"abcdefgh"), (2, None, *"abcdefgh")], "doc_id long, text string, " + ", ".join(f"`{c}` string" for c in names[2:]))
+    out = privacy.sanitise(df)
+    assert out.columns == df.columns and sorted(map(tuple, out.collect()))[0][2:] == tuple("abcdefgh")
 
 
 def test_redaction_of_overlapping_spans(docs, rows):
