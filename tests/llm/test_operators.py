@@ -283,17 +283,71 @@ def test_language_model_base_counts(docs, rows, empty):
     assert language_model.score_documents(empty).count() == 0
 
 
-def test_language_model_is_a_distribution_and_learns(spark, sf):
-    texts = [b"alpha beta gamma alpha beta gamma", b"gamma beta alpha"] * 50
-    t, counts = language_model.tokens(texts)
-    assert counts.tolist() == [7, 4] * 50
-    f = language_model.contexts(t, counts)
+def test_words_are_told_apart_by_their_bytes(spark):
+    """Two long words of the same letters (Thue-Morse and its complement) that a polynomial hash modulo
+    2**64 takes for one, whatever its base."""
+    word = "".join("ab"[i.bit_count() & 1] for i in range(2048))
+    other = word.translate(str.maketrans("ab", "ba"))
+    df = spark.createDataFrame([(0, f"{word} x"), (1, f"{other} x"), (3, "x")], "doc_id long, text string")
+    got = language_model.word_counts(df)
+    assert {bytes(r.w): r.c for r in got.collect()} == {word.encode(): 1, other.encode(): 1, b"x": 3, b"": 3}
+
+
+def test_language_model_is_a_distribution():
+    """Over all words and an unknown one of each cell, in any context; brute force by plain sums."""
     r = np.random.default_rng(1)
-    w = language_model.Weights(r.normal(size=(16 << 14) + (16 << 15)).astype(np.float32))
-    total = sum(10 ** language_model.log10_buckets(w, f[:5], np.full(5, b)) for b in range(language_model.BUCKETS))
-    assert np.allclose(total, 1, atol=1e-4)
-    found = language_model.score_documents(spark.read.parquet(f"{sf}/documents.parquet")).where("held_out").agg(F.sum("score").alias("s"), F.sum("base_score").alias("b")).first()
-    assert found.s > found.b  # on texts that it has not seen
+    words = [b"", *[f"w{i}".encode() for i in range(400)]]
+    cells = language_model.Cells({w: int(c) for w, c in zip(words[:200], r.integers(0, language_model.CELLS, 200), strict=True)}, r.normal(size=(language_model.LETTERS, 16)).astype(np.float32))
+    t = language_model.tokens([b"w1 w2 W3 w399 never-seen w2", b"w5"])
+    assert t.counts.tolist() == [7, 2] and [t.words[i] for i in t.at[:3]] == [b"w1", b"w2", b"w3"]
+    f = language_model.contexts(t, cells.find(t.words))
+    w = language_model.Weights(10, r.normal(size=(3 << 10, 16)).astype(np.float32))
+    counts = r.integers(1, 50, len(words))
+    of_cell = np.ones(language_model.CELLS)
+    np.add.at(of_cell, cells.find(words), counts + 1)
+    for k in range(len(f)):
+        p = 10 ** language_model.log10_cells(w, np.repeat(f[k : k + 1], language_model.CELLS, 0), np.arange(language_model.CELLS))
+        own = cells.find(words)
+        total = sum(p[c] * (n + 1) / of_cell[c] for c, n in zip(own, counts, strict=True)) + (p / of_cell).sum()
+        assert abs(total - 1) < 1e-4
+        # the same by hand for one cell
+        z = [sum(float(w.classes[int(x) >> 22][c]) for x in f[k]) for c in range(16)]
+        c = int(own[7]) // 16
+        mixed = [((int(x) ^ (c * 0x9E3779B1 & 0xFFFFFFFF)) * 0x85EBCA6B & 0xFFFFFFFF) >> 21 for x in f[k]]
+        y = [sum(float(w.members[m][j]) for m in mixed) for j in range(16)]
+        soft = lambda v, i: float(np.exp(v[i]) / np.exp(v).sum())
+        assert p[own[7]] == pytest.approx(soft(z, c) * soft(y, int(own[7]) % 16), rel=1e-3)
+
+
+def test_rare_words_follow_their_letters():
+    rows, first = language_model._letters([b"abc", b"", b"x", b"naive"])
+    assert first.tolist() == [0, 4, 5, 7] and len(rows) == 13
+    assert (rows[:4] == language_model._letters([b"abc"])[0]).all() and (rows[7:] == language_model._letters([b"naive"])[0]).all()
+
+
+def test_gradient_sums_do_not_depend_on_the_order():
+    import pyarrow as pa
+
+    r = np.random.default_rng(2)
+    sent = []
+    for _ in range(6):
+        touched = r.integers(0, 3, 50)
+        steps = r.integers(-3000, 3000, (50, 16)).astype(np.int16)
+        sent.append((steps, touched, language_model._pack(steps, touched)))
+    want = sum(s.astype(float) * n[:, None] for s, n, _ in sent) / np.maximum(sum(n for _, n, _ in sent), 1)[:, None] / language_model.UNIT
+    results = set()
+    for order in (range(6), reversed(range(6))):
+        batch = [pa.RecordBatch.from_arrays([pa.array([0], pa.int32()), pa.array([sent[i][2]], pa.binary())], ["part", "data"]) for i in order]
+        out = next(language_model._average(iter(batch))).column(1)[0].as_py()
+        results.add(out)
+        assert np.allclose(np.frombuffer(out, np.float32).reshape(50, 16), want, atol=1e-5)
+    assert len(results) == 1
+
+
+def test_language_model_learns(spark):
+    """Held-out texts at sf0.01: words of two kinds of texts keep together, which unigrams can't know."""
+    found = language_model.score_documents(spark.read.parquet("/root/testdata/sf0.01/documents.parquet")).where("held_out").agg(F.sum("score").alias("s"), F.sum("base_score").alias("b"), F.sum("n_tokens").alias("n")).first()
+    assert (found.s - found.b) / found.n > 0.16  # log10 per token
 
 
 # ---- 5: personal data ----
