@@ -241,9 +241,11 @@ def _judge(key, span, doc, row, start, windows) -> Iterator[pa.RecordBatch]:
 
 def _claimed(length: int):
     """(doc_id, row, at, piece): what the claims of a text say stands at `at` in another document.
-    Spans in a row that copy a place in a row are one piece, so that few bytes are sent twice."""
+    Spans in a row that copy a place in a row are one piece, so that few bytes are sent twice. Copies of
+    one text claim the same, which a task sends once."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sent: set[bytes] = set()
         for batch in batches:
             for text, payloads in zip(utf8(batch.column(0)), batch.column(1).to_pylist(), strict=True):
                 r = np.frombuffer(b"".join(payloads), CLAIM)
@@ -257,8 +259,17 @@ def _claimed(length: int):
                 end = e[np.append(at[1:], len(e)) - 1]
                 for i in range(0, len(at), 4096):
                     a, b = at[i : i + 4096], end[i : i + 4096]
-                    data = [text[x:y] for x, y in zip(s[a].tolist(), b.tolist(), strict=True)]
-                    yield pa.RecordBatch.from_arrays([pa.array(r["hd"][a], pa.int64()), pa.array(r["hr"][a], pa.int64()), pa.array(r["hs"][a].astype(np.int32), pa.int32()), pa.array(data, pa.binary())], ["doc_id", "row", "at", "piece"])
+                    rows = []
+                    for hd, hr, hs, x, y in zip(r["hd"][a].tolist(), r["hr"][a].tolist(), r["hs"][a].tolist(), s[a].tolist(), b.tolist(), strict=True):
+                        piece = text[x:y]
+                        key = hashlib.blake2b(piece, digest_size=16, salt=b"%x" % (hs & 0xFFFFFFFF), key=b"%x,%x" % (hd, hr)).digest()
+                        if key not in sent:
+                            sent.add(key)
+                            rows.append((hd, hr, hs, piece))
+                    if len(sent) > 1 << 20:
+                        sent.clear()
+                    if rows:
+                        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int64(), pa.int64(), pa.int32(), pa.binary()), strict=True)], ["doc_id", "row", "at", "piece"])
 
     return run
 
@@ -506,7 +517,7 @@ def _removed(docs: DataFrame, length: int, k: int, text_col: str, id_col: str, w
     """The rows of remove_substrings, written; and rows with misled = true for what hashes got wrong."""
     n = width(docs)
     keys = _part_keys(docs.sparkSession, n)
-    rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("doc_id"), rowkey(text_col=text_col).alias("row"), F.col(text_col).alias("text"))
+    rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("doc_id"), rowkey(text_col=text_col).alias("row"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     sent = rows.mapInArrow(_emit_anchors(keys, length, k, base), "part int, payload binary").repartition(n, "part")
     decided = materialise(sent.mapInArrow(_decide, DECIDED), "spans")
 
@@ -523,9 +534,7 @@ def _removed(docs: DataFrame, length: int, k: int, text_col: str, id_col: str, w
     out = joined.mapInArrow(_cut(length, with_text), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary, removed array<struct<a:long,b:long>>, misled boolean")
     out = out.withColumn("doc_id", F.when(F.col("doc_id") != NO_ID, F.col("doc_id")))
 
-    # copies of one text claim the same, and are one piece after the grouping
     pieces = texts.join(claims, ["doc_id", "row"]).select("text", "claims").mapInArrow(_claimed(length), "doc_id long, row long, at int, piece binary")
-    pieces = pieces.groupBy("doc_id", "row", "at", "piece").agg(F.lit(1).alias("one"))
     there = F.substring(F.col("text").cast("binary"), F.col("at") + 1, F.octet_length("piece"))
     false = pieces.repartition(n, "doc_id", "row").join(texts, ["doc_id", "row"]).where(there != F.col("piece")).select("doc_id")
     return materialise(out.unionByName(false.withColumn("misled", F.lit(True)), allowMissingColumns=True), "removed")
