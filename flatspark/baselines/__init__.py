@@ -1,9 +1,8 @@
-"""Methods to compare with, each over data.SparkPoints or data.LocalPoints unless it says otherwise."""
+"""Methods to compare with, each over data.SparkPoints or data.LocalPoints."""
 
 from __future__ import annotations
 
 from dataclasses import dataclass
-from itertools import combinations
 from math import ceil, exp, log
 
 import numpy as np
@@ -32,59 +31,74 @@ class HierarchicalFlats:
     seed: int = 0
 
     def fit(self, data) -> FlatModel:
-        rng = np.random.default_rng(self.seed)
+        """A scan a phase: the distance inside a seed's subspace is that to the flat of all other directions."""
         d = data.d
-        x = data.x
-        most = min(len(x), self.seeds or 15 * self.k)
-        low = d - self.q if self.dim_meaning == "flat" else self.q
-        low = max(1, low)
-        centres = x[rng.choice(len(x), most, replace=False)]
-        spaces = [np.eye(d) for _ in range(most)]
+        low = max(1, d - self.q if self.dim_meaning == "flat" else self.q)
+        centres = data.pick(self.seeds or 15 * self.k, self.seed)
+        most = len(centres)
+        model = FlatModel(centres, [np.empty((0, d))] * most, [np.zeros(d)] * most, [1] * most)
         dims, kc = float(d), most
         shrink = exp(-log(d / low) * log(1 / self.factor) / log(most / self.k)) if most > self.k and d > low else 1.0
-        moments: list[Moments] = []
         while True:
-            labels = self._assign(x, centres, spaces)
-            moments = [Moments.of(x[labels == i]) for i in range(len(centres))]
-            moments = [m for m in moments if m.n]
+            moments = [m for m in data.step(model, None).moments if m.n]
             kn, dims = max(self.k, int(kc * self.factor)), max(float(low), dims * shrink)
             if kn == self.k:
                 dims = float(low)
-            moments = self._merge(moments, kn, round(dims))
-            centres = np.array([m.mean for m in moments])
-            spaces = [m.spectrum()[1][::-1][: round(dims)] for m in moments]
+            model = FlatModel.fit(self._merge(moments, kn, round(dims)), [d - round(dims)] * kn)
             if kc == self.k:
                 break
             kc = kn
-        labels = self._assign(x, centres, spaces)
-        parts = [Moments.of(x[labels == i]) for i in range(len(centres))]
+        parts = data.step(model, None).moments
         model = FlatModel.fit(parts, [d - round(dims)] * len(parts))
         model.cost = dict(data.cost)
         return model
 
     @staticmethod
-    def _assign(x, centres, spaces) -> np.ndarray:
-        d2 = np.empty((len(x), len(centres)))
-        for i, (c, s) in enumerate(zip(centres, spaces, strict=True)):
-            p = (x - c) @ s.T
-            d2[:, i] = np.einsum("ij,ij->i", p, p)
-        return d2.argmin(1)
-
-    @staticmethod
-    def _energy(a: Moments, b: Moments, dims: int) -> float:
-        both = a + b
-        return float(both.spectrum()[0][::-1][:dims].sum() / both.n)
+    def _energies(a: Moments, others: list[Moments], dims: int) -> np.ndarray:
+        """Mean squared distance of each union to its centroid in its own directions of least spread."""
+        out = np.empty(len(others))
+        for i in range(0, len(others), 512):
+            both = [a + b for b in others[i : i + 512]]
+            spread = np.linalg.eigvalsh(np.array([m.scatter for m in both]))  # least first
+            out[i : i + 512] = np.maximum(spread[:, :dims], 0).sum(1) / [m.n for m in both]
+        return out
 
     def _merge(self, moments: list[Moments], k: int, dims: int) -> list[Moments]:
         """Moments of a union are sums, so that a whole phase of merges reads no point."""
-        alive = dict(enumerate(moments))
-        energy = {(i, j): self._energy(alive[i], alive[j], dims) for i, j in combinations(alive, 2)}
+        alive = list(moments)
+        energy = np.full((len(alive), len(alive)), np.inf)
+        for i in range(len(alive) - 1 if len(alive) > k else 0):
+            energy[i, i + 1 :] = self._energies(alive[i], alive[i + 1 :], dims)
         while len(alive) > k:
-            i, j = min(energy, key=lambda p: (energy[p], p))
+            i, j = np.unravel_index(energy.argmin(), energy.shape)
             alive[i] = alive[i] + alive.pop(j)
-            energy = {p: v for p, v in energy.items() if i not in p and j not in p}
-            energy |= {(min(i, m), max(i, m)): self._energy(alive[i], alive[m], dims) for m in alive if m != i}
-        return list(alive.values())
+            energy = np.delete(np.delete(energy, j, 0), j, 1)
+            if len(alive) > k:
+                e = self._energies(alive[i], alive[:i] + alive[i + 1 :], dims)
+                energy[:i, i], energy[i, i + 1 :] = e[:i], e[i:]
+        return alive
+
+
+@dataclass
+class BoxModel:
+    """Boxes (pivot, axes, half width): a point's cluster is the first that holds it, else the nearest by
+    the distance per axis of the box."""
+
+    boxes: list[tuple[np.ndarray, np.ndarray, float]]
+
+    @property
+    def dims(self) -> list[int]:
+        """Dimensions that are not bounded."""
+        return [len(p) - len(a) for p, a, _ in self.boxes]
+
+    def assign(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        if not self.boxes:
+            return np.zeros(len(x), np.int64), np.zeros(len(x))
+        far = np.stack([np.abs(x[:, a] - p[a]).mean(1) for p, a, _ in self.boxes], 1)
+        label, least = far.argmin(1), far.min(1)
+        for c, (p, a, w) in reversed(list(enumerate(self.boxes))):
+            label[(np.abs(x[:, a] - p[a]) <= w).all(1)] = c
+        return label, least**2
 
 
 @dataclass
@@ -100,59 +114,75 @@ class AxisBoxes:
     beta: float = 0.25
     trials: int = 400
     seed: int = 0
+    sample: int = 4000
+    judged: int = 32
 
-    def fit(self, data) -> np.ndarray:
-        """The label of each point of a LocalPoints."""
+    def fit(self, data) -> BoxModel:
+        """Pivots and sets come from a random sample of the points that are left, which also ranks the
+        boxes; the sizes of the best `judged` ones are counted over all points, in one scan a box."""
         rng = np.random.default_rng(self.seed)
-        x, d = data.x, data.d
+        d = data.d
         r = max(2, ceil(log(2 * d) / log(1 / (2 * self.beta))))
-        labels, boxes = np.full(len(x), -1), []
-        for c in range(self.k):
-            left = np.flatnonzero(labels < 0)
-            if len(left) <= r:
+        boxes: list[tuple[np.ndarray, np.ndarray, float]] = []
+        drawn = data.pick(self.sample, self.seed)
+        for _ in range(self.k):
+            left = np.ones(len(drawn), bool)
+            for b in boxes:
+                left &= ~self.inside(drawn, b)
+            x = drawn[left]
+            if len(x) <= r:
                 break
-            best = None
+            tried = []
             for _ in range(self.trials):
-                pivot = x[rng.choice(left)]
-                near = np.abs(x[rng.choice(left, r)] - pivot)
+                pivot = x[rng.choice(len(x))]
+                near = np.abs(x[rng.choice(len(x), r)] - pivot)
                 axes = np.flatnonzero((near <= self.w).all(0))
-                if not len(axes):
-                    continue
-                size = int(self.inside(x[left], pivot, axes).sum())
-                if size < self.alpha * len(left):
-                    continue
-                score = log(size) + len(axes) * log(1 / self.beta)
-                if best is None or score > best[0]:
-                    best = (score, pivot, axes)
-            if best is None:
+                if len(axes):
+                    box = (pivot, axes, self.w)
+                    size = int(self.inside(x, box).sum())
+                    if size >= self.alpha * len(x):
+                        tried.append((self.score(size, box), len(tried), box))
+            best = [b for _, _, b in sorted(tried, key=lambda t: (-t[0], t[1]))[: self.judged]]
+            if not best:
                 continue
-            _, pivot, axes = best
-            labels[left[self.inside(x[left], pivot, axes)]] = c
-            boxes.append((c, pivot, axes))
-        rest = np.flatnonzero(labels < 0)
-        if boxes and len(rest):
-            far = np.stack([np.abs(x[rest][:, a] - p[a]).mean(1) for _, p, a in boxes], 1)
-            labels[rest] = np.array([c for c, _, _ in boxes])[far.argmin(1)]
-        labels[labels < 0] = 0
-        return labels
+            *sizes, n = data.count_inside(boxes, best).tolist()
+            scores = [self.score(s, b) if s >= max(1, self.alpha * n) else -1.0 for s, b in zip(sizes, best, strict=True)]
+            if max(scores) >= 0:
+                boxes.append(best[int(np.argmax(scores))])
+        return BoxModel(boxes)
 
-    def inside(self, x, pivot, axes) -> np.ndarray:
-        return (np.abs(x[:, axes] - pivot[axes]) <= self.w).all(1)
+    def score(self, size: int, box) -> float:
+        return log(size) + len(box[1]) * log(1 / self.beta)
+
+    @staticmethod
+    def inside(x: np.ndarray, box) -> np.ndarray:
+        pivot, axes, w = box
+        return (np.abs(x[:, axes] - pivot[axes]) <= w).all(1)
+
+
+@dataclass
+class ProjectedModel:
+    """Clusters by a model of the points' coordinates in another basis."""
 
+    basis: np.ndarray
+    model: FlatModel
 
-def _kmeans_in(data, k: int, basis: np.ndarray, seed: int) -> np.ndarray:
-    from flatspark.plans.data import LocalPoints
+    @property
+    def dims(self) -> list[int]:
+        return [len(self.basis)] * self.model.k
 
-    low = LocalPoints(data.x @ basis.T)
-    model = kmeans(low, k, seed)
-    return model.assign(low.x)[0]
+    def assign(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        return self.model.assign(x @ self.basis.T)
 
 
-def random_project_kmeans(data, k: int, q: int, seed: int = 0) -> np.ndarray:
+def random_project_kmeans(data, k: int, q: int, seed: int = 0, start=None, stop: Convergence | None = None) -> ProjectedModel:
     """k-means after a Gaussian projection to q dimensions: one subspace for all."""
-    return _kmeans_in(data, k, np.random.default_rng(seed).normal(size=(q, data.d)) / np.sqrt(q), seed)
+    basis = np.random.default_rng(seed).normal(size=(q, data.d)) / np.sqrt(q)
+    return ProjectedModel(basis, kmeans(data.project(basis), k, seed, start, stop))
 
 
-def global_pca_kmeans(data, k: int, q: int, seed: int = 0) -> np.ndarray:
-    """k-means in the q directions of largest spread of all points."""
-    return _kmeans_in(data, k, Moments.of(data.x).spectrum()[1][:q], seed)
+def global_pca_kmeans(data, k: int, q: int, seed: int = 0, start=None, stop: Convergence | None = None) -> ProjectedModel:
+    """k-means in the q directions of largest spread of all points, which one scan finds."""
+    whole = data.start(1, seed).moments[0]
+    basis = whole.spectrum()[1][:q]
+    return ProjectedModel(basis, kmeans(data.project(basis), k, seed, start, stop))

@@ -13,10 +13,10 @@ from flatspark import baselines, metrics, oracle
 from flatspark import functions as fn
 from flatspark import sources as src
 from flatspark.dimension import DimRule, feature_dims
-from flatspark.flats import FlatModel
+from flatspark.flats import FlatModel, error_curve
 from flatspark.operators import costs, curves, scan
-from flatspark.plans.data import LocalPoints, SparkPoints, bounded_sample
-from flatspark.plans.fit import Convergence, SplitMerge, fit_auto, fit_fixed, merge, merge_cost, peel, sampled_flat, split_order
+from flatspark.plans.data import SampledPoints, SparkPoints
+from flatspark.plans.fit import Convergence, SplitMerge, fit_auto, fit_fixed, merge, merge_cost, split_order
 from flatspark.planted import plan, planted
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -155,12 +155,13 @@ def curve_convex(spark, sf_dir):
     return _rounded(curves.check_convex(curves.curve_of_spectrum(line_spectrum(spark, sf_dir).drop("n"))), min_second_diff=2)
 
 
-@query()
+@query(f"{oracle.LINE_CURVE}, h AS ({oracle.HYBRID}) SELECT c.cluster, CAST(s.n AS BIGINT) AS n, h.dim_hybrid AS q, round(c.sse, 2) AS sse FROM curve c JOIN h ON c.cluster = h.cluster AND c.q = h.dim_hybrid JOIN src s ON s.cluster = c.cluster")
 def normalized_flat(spark, sf_dir):
-    """The flat of each label's embeddings at the dimension that the hybrid rule finds."""
-    points = src.load_table(spark, sf_dir, "embeddings").select(F.col("embedding").cast("array<double>").alias("x"), F.col("label").cast("int").alias("label"))
-    found = scan.by_column(points, 10, 64, "label")
-    return FlatModel.fit(found.moments, DimRule()).frame(spark).select("cluster", "n", "q", F.round(F.aggregate(F.slice("spectrum", F.col("q") + 1, F.lit(64)), F.lit(0.0), lambda s, v: s + v), 4).alias("sse"))
+    """The flat of the lines of each return flag at the dimension that the hybrid rule (eps 0) finds."""
+    rows = sorted(scan.wide_moments(_lines(spark, sf_dir), 4, "flag").collect(), key=lambda r: r.cluster)
+    model = FlatModel.fit([scan.unpack(r, 4) for r in rows], DimRule.of("hybrid", eps=0.0))
+    out = [(r.cluster, r.n, int(q), round(float(model.curve(i)[q]), 2)) for i, (r, q) in enumerate(zip(rows, model.dims, strict=True))]
+    return spark.createDataFrame(out, "cluster string, n long, q int, sse double")
 
 
 @query(f"WITH m AS ({oracle.moments2(_E, 'event_type')}), f AS (SELECT *, {oracle.EIGEN2} FROM m) SELECT cluster, CAST(sum(n) AS BIGINT) AS n, round(sum(l2), 3) AS sse FROM f GROUP BY ROLLUP (cluster)")
@@ -212,10 +213,21 @@ def simplify_curve(spark, sf_dir):
     return spark.createDataFrame(rows, "cluster int, eps double, features array<int>")
 
 
-@query()
+_RULES = {"density": "dim_density", "second_diff": "dim_second_diff", "second_diff_min": "dim_second_diff_min", "rate_local": "dim_rate_local", "hybrid": "dim_hybrid"}
+
+
+@query(f"{oracle.AXIS_CURVE}, a AS ({oracle.DENSITY}), b AS ({oracle.SECOND}), c AS ({oracle.SECOND_MIN}), e AS ({oracle.RATE}), f AS ({oracle.HYBRID}), r AS (" + " UNION ALL ".join(f"SELECT cluster, '{n}' AS rule, {v} AS q FROM {t}" for (n, v), t in zip(_RULES.items(), "abcef", strict=True)) + " UNION ALL SELECT cluster, 'constant' AS rule, 3 AS q FROM a) SELECT CAST(cluster AS INTEGER) AS cluster, rule, CAST(q AS INTEGER) AS q FROM r")
 def dim_rules(spark, sf_dir):
-    """All rules on each curve, from the registry."""
-    rules = [DimRule.of("density"), DimRule.of("second_diff"), DimRule.of("second_diff", pick="min"), DimRule.of("rate"), DimRule.of("rate", candidates="all"), DimRule.of("rate_local"), DimRule.of("hybrid"), DimRule.of("constant", q=3)]
+    """The rules of the registry on each label's curve; simplified curves (eps > 0) are in dim_rate_features."""
+    rules = {"density": DimRule.of("density"), "second_diff": DimRule.of("second_diff"), "second_diff_min": DimRule.of("second_diff", pick="min"), "rate_local": DimRule.of("rate_local"), "hybrid": DimRule.of("hybrid", eps=0.0), "constant": DimRule.of("constant", q=3)}
+    rows = [(int(c), n, int(r(v, 10**6))) for c, v in _driver_curves(spark, sf_dir).items() for n, r in rules.items()]
+    return spark.createDataFrame(rows, "cluster int, rule string, q int")
+
+
+@query()
+def dim_rate_features(spark, sf_dir):
+    """The rate and hybrid rules over the dimensions that the simplified curves keep, or over all."""
+    rules = [DimRule.of("rate", eps=e, candidates=c) for e in (0.001, 0.005, 0.02) for c in ("features", "all")] + [DimRule.of("hybrid")]
     rows = [(int(c), f"{r.name} {dict(r.params)}", int(r(v, 10**6))) for c, v in _driver_curves(spark, sf_dir).items() for r in rules]
     return spark.createDataFrame(rows, "cluster int, rule string, q int")
 
@@ -264,90 +276,106 @@ def _trace(spark, model: FlatModel) -> DataFrame:
     return spark.createDataFrame(rows, "iter int, cluster int, n long, q int, sse double, total double, changed long")
 
 
-@query()
-def convergence(spark, sf_dir):
-    """Moved points and the total error of each iteration, until none moves."""
-    model = fit_fixed(SparkPoints(src.event_points(spark, sf_dir)), 3, [1, 1, 1], stop=Convergence(8))
+def _event_trace(spark, sf_dir, rounds: int) -> DataFrame:
+    p = src.event_points(spark, sf_dir).withColumn("start", F.pmod("point_id", F.lit(K)).cast("int"))
+    model = fit_fixed(SparkPoints(p), K, [1] * K, start="start", stop=Convergence(rounds, -1.0))
     return _trace(spark, model).groupBy("iter").agg(F.max("total").alias("total"), F.max("changed").alias("changed"))
 
 
-@query()
+@query(oracle.unrolled_trace(8, K, 1))
+def convergence(spark, sf_dir):
+    """Moved points and the total error of each iteration, until none moves or eight are over."""
+    return _rounded(_event_trace(spark, sf_dir, 8), total=3)
+
+
+@query(f"SELECT iter, total, true AS ok FROM ({oracle.unrolled_trace(12, K, 1)})")
 def mono_check(spark, sf_dir):
-    """The total error of the fixed method never rises."""
-    model = fit_fixed(bounded_sample(src.lineitem_points(spark, sf_dir), 5000), 4, [2] * 4, stop=Convergence(12))
+    """The total error of the fixed method never rises (ok)."""
     from pyspark.sql import Window as W
 
-    t = _trace(spark, model).groupBy("iter").agg(F.max("total").alias("total"))
-    rise = F.col("total") - F.lag("total").over(W.orderBy("iter"))
-    return t.select("iter", "total", (F.coalesce(rise, F.lit(0.0)) <= 1e-6 * F.col("total")).alias("ok"))
+    t = _event_trace(spark, sf_dir, 12)
+    rise = F.col("total") - F.lag("total").over(W.orderBy("iter"))  # a row per iteration
+    return t.select("iter", F.round("total", 3).alias("total"), (F.coalesce(rise, F.lit(0.0)) <= 1e-9 * F.col("total")).alias("ok"))
 
 
-def small_planted(spark, sf_dir, seed: int = 0, dims=(12, 12, 12, 12, 12), d: int = 50, balanced: bool = True, rotated: bool = True, dist: str = "normal", fraction: float = 0.4) -> DataFrame:
-    """About 6,000 planted points on the orders' ids at sf0.01."""
-    return planted(spark, sf_dir, plan(d, list(dims), seed, balanced, rotated, dist), "orders", seed, fraction)
+def planted_points_of_orders(spark, sf_dir, seed: int = 0, dims=(12, 12, 12, 12, 12), d: int = 50, balanced: bool = True, rotated: bool = True, dist: str = "normal") -> DataFrame:
+    """Points planted on all orders' ids, written once: the methods read them again and again."""
+    return src.stored(spark, planted(spark, sf_dir, plan(d, list(dims), seed, balanced, rotated, dist), "orders", seed))
 
 
-def _fitted(points: DataFrame, fit, most: int = 8000) -> FlatModel:
-    """Fits on a bounded hash sample; all points are assigned in one scan."""
-    return fit(bounded_sample(points, most))
+MIXED = (8, 12, 15, 20, 10)
 
 
-def _measured(spark, assigned: DataFrame, **names) -> DataFrame:
-    conf = metrics.confusion(assigned).persist()
-    both = metrics.mismatch(conf).crossJoin(metrics.mismatch_norm(conf))
-    return both.select(*[F.lit(v).alias(k) for k, v in names.items()], F.round("mismatch", 6).alias("mismatch"), F.round("mismatch_norm", 6).alias("mismatch_norm"))
+def _measured(spark, points: DataFrame, models: dict[str, object]) -> DataFrame:
+    """Both mismatches of each model over all points."""
+    out = None
+    for name, model in models.items():
+        conf = src.stored(spark, metrics.confusion(scan.transform(points, model)))
+        both = metrics.mismatch(conf).crossJoin(metrics.mismatch_norm(conf))  # a row each
+        row = both.select(F.lit(name).alias("method"), F.round("mismatch", 6).alias("mismatch"), F.round("mismatch_norm", 6).alias("mismatch_norm"))
+        out = row if out is None else out.unionAll(row)
+    return out
 
 
 @query()
 def flat_kmeans_auto(spark, sf_dir):
-    p = small_planted(spark, sf_dir, dims=(8, 12, 15, 20, 10))
-    return _measured(spark, scan.transform(p, _fitted(p, lambda s: fit_auto(s, 5))), method="auto")
+    """Found dimensions, by rounds over all points, with and without the mean dimension as a start."""
+    p = planted_points_of_orders(spark, sf_dir, dims=MIXED)
+    return _measured(spark, p, {"auto": fit_auto(SparkPoints(p), 5), "auto, hint": fit_auto(SparkPoints(p), 5, dim_hint=13)})
 
 
 @query()
 def auto_trace(spark, sf_dir):
-    return _trace(spark, _fitted(small_planted(spark, sf_dir, dims=(8, 12, 15, 20, 10)), lambda s: fit_auto(s, 5)))
+    return _trace(spark, fit_auto(SparkPoints(planted_points_of_orders(spark, sf_dir, dims=MIXED)), 5))
 
 
 @query()
 def split_merge_flats(spark, sf_dir):
-    p = small_planted(spark, sf_dir, dims=(8, 12, 15, 20, 10))
-    return _measured(spark, scan.transform(p, _fitted(p, SplitMerge(5, "auto", dim_hint=13).fit)), method="split_merge auto")
+    """Splits and merges with found dimensions, by rounds over all points, with and without a hint."""
+    p = planted_points_of_orders(spark, sf_dir, dims=MIXED)
+    return _measured(spark, p, {"split_merge auto": SplitMerge(5, "auto").fit(SparkPoints(p)), "split_merge auto, hint": SplitMerge(5, "auto", dim_hint=13).fit(SparkPoints(p))})
 
 
 @query()
 def split_merge_fixed(spark, sf_dir):
-    p = small_planted(spark, sf_dir)
-    return _measured(spark, scan.transform(p, _fitted(p, SplitMerge(5, [12] * 5).fit)), method="split_merge fixed")
+    p = planted_points_of_orders(spark, sf_dir, balanced=False)
+    return _measured(spark, p, {"split_merge fixed": SplitMerge(5, [12] * 5).fit(SparkPoints(p))})
 
 
 @query()
 def split_merge_scans(spark, sf_dir):
-    """The same over the whole table, a scan per round, with the counters of its cost."""
-    data = SparkPoints(small_planted(spark, sf_dir, fraction=0.2).drop("truth").persist())
-    model = SplitMerge(3, [12] * 3, outer_iter=2).fit(data)
-    return spark.createDataFrame([(k, float(v)) for k, v in model.cost.items() if k != "scan_seconds"], "what string, count double")
+    """What a split-and-merge fit over all points costs by phase: scans, their seconds, decompositions, and
+    bytes that the tasks send."""
+    data = SparkPoints(planted_points_of_orders(spark, sf_dir).drop("truth"))
+    model = SplitMerge(5, [12] * 5, outer_iter=3).fit(data)
+    rows = [(p, int(c.get("scans", 0)), float(c.get("scan_seconds", 0.0)), int(c.get("svds", 0)), int(c.get("sent_bytes", 0))) for p, c in model.phases.items()]
+    return spark.createDataFrame(rows, "phase string, scans long, seconds double, svds long, sent_bytes long")
 
 
 @query()
 def running_cost(spark, sf_dir):
-    """Decompositions and scans of the plain and of the split-and-merge method on one sample."""
-    s = bounded_sample(small_planted(spark, sf_dir), 4000)
-    plain = fit_fixed(LocalPoints(s.x), 5, [12] * 5).cost
-    full = SplitMerge(5, [12] * 5).fit(LocalPoints(s.x)).cost
-    return spark.createDataFrame([(m, k, int(v)) for m, c in (("plain", plain), ("split_merge", full)) for k, v in c.items()], "method string, what string, count long")
+    """Decompositions, scans and sent bytes of the plain method, of split and merge, and of split and merge
+    with sampled flats, over all points."""
+    p = planted_points_of_orders(spark, sf_dir).drop("truth")
+    fits = {"plain": lambda d: fit_fixed(d, 5, [12] * 5), "split_merge": SplitMerge(5, [12] * 5, outer_iter=3).fit, "split_merge sampled": lambda d: SplitMerge(5, [12] * 5, outer_iter=3).fit(SampledPoints(d))}
+    rows = []
+    for name, fit in fits.items():
+        data = SparkPoints(p)
+        fit(data)
+        rows += [(name, k, int(v)) for k, v in data.cost.items() if k != "scan_seconds"]
+    return spark.createDataFrame(rows, "method string, what string, count long")
 
 
-@query()
+@query(oracle.peeled(13))
 def outlier_core(spark, sf_dir):
-    """Peeling of each event type to a core of half its points; its error beside the whole's."""
-    rows = []
-    for t in [r.event_type for r in src.load_table(spark, sf_dir, "events").select("event_type").distinct().orderBy("event_type").collect()]:
-        s = bounded_sample(_events(spark, sf_dir).where(F.col("event_type") == t), 2000)
-        mask, sizes = peel(s.x, 1)
-        m = LocalPoints(s.x[mask])
-        rows.append((t, len(s.x), int(mask.sum()), len(sizes) - 1, float(fit_fixed(m, 1, [1]).sse())))
-    return spark.createDataFrame(rows, "event_type string, n int, core int, rounds int, core_sse double")
+    """Exact peeling of all events of each type to a core of at least half, as lines: 13 rounds over scans."""
+    e = _events(spark, sf_dir)
+    types = sorted(r.event_type for r in e.select("event_type").distinct().collect())
+    p = e.select("point_id", "x", (F.array_position(F.array(*map(F.lit, types)), F.col("event_type")) - 1).cast("int").alias("cluster"))
+    core, rounds = costs.peel_scans(p, len(types), 2, [1] * len(types))
+    whole, left = (scan.by_column(x, len(types), 2).moments for x in (p, core))
+    rows = [(t, whole[i].n, left[i].n, rounds[i], round(float(error_curve(left[i].spectrum()[0])[1]), 3)) for i, t in enumerate(types)]
+    return spark.createDataFrame(rows, "event_type string, n long, core long, rounds int, core_sse double")
 
 
 _PEEL = f"""WITH p AS MATERIALIZED ({_E}), m AS ({oracle.moments2("SELECT *, 0 AS g FROM p", "g")}), f AS (SELECT *, {oracle.EIGEN2} FROM m),
@@ -393,17 +421,29 @@ def merge_costs(spark, sf_dir):
     return spark.createDataFrame(rows, "i string, j string, raw_cost double, mean_cost double")
 
 
-@query()
+@query(oracle.greedy_merges())
 def merge_clusters(spark, sf_dir):
-    """Greedy merges of the event types, under each kind and weight of cost."""
+    """Two greedy merges of the event types, by kind and weight of cost."""
+    m = _type_moments(spark, sf_dir)
+    names = sorted(m)
+    rows = []
+    for kind in ("min_dim", "delta"):
+        for weight in ("raw", "mean"):
+            left, dims, done = merge([m[n] for n in names], [1] * len(names), 2, kind, weight)
+            rows.append((kind, weight, ", ".join(f"{names[i]}+{names[j]}" for i, j in done), sum(x.n for x in left)))
+    return spark.createDataFrame(rows, "kind string, weight string, merges string, n long")
+
+
+@query()
+def merge_variants(spark, sf_dir):
+    """The merges under the costs that need a rule or even weights."""
     m = _type_moments(spark, sf_dir)
     names = sorted(m)
     rows = []
-    for kind in ("min_dim", "normalized", "delta"):
-        for weight in ("raw", "mean", "equal"):
-            left, dims, done = merge([m[n] for n in names], [1] * len(names), 2, kind, weight, DimRule())
-            rows.append((kind, weight, [f"{names[i]}+{names[j]}" for i, j in done], sum(x.n for x in left)))
-    return spark.createDataFrame(rows, "kind string, weight string, merges array<string>, n long")
+    for kind, weight in (("normalized", "raw"), ("normalized", "mean"), ("normalized", "equal"), ("min_dim", "equal"), ("delta", "equal")):
+        left, dims, done = merge([m[n] for n in names], [1] * len(names), 2, kind, weight, DimRule())
+        rows.append((kind, weight, ", ".join(f"{names[i]}+{names[j]}" for i, j in done), sum(x.n for x in left)))
+    return spark.createDataFrame(rows, "kind string, weight string, merges string, n long")
 
 
 @query("SELECT event_type AS cluster, event_id AS point_id FROM (SELECT event_type, event_id, row_number() OVER (PARTITION BY event_type ORDER BY md5('0:' || CAST(event_id AS VARCHAR)), event_id) AS r FROM events) WHERE r <= 6")
@@ -413,18 +453,16 @@ def sample_members(spark, sf_dir):
 
 @query(name="sampled_flat")
 def sampled_flats(spark, sf_dir):
-    """Flats from samples of 3 d points against the exact ones: ratio of the errors per label."""
-    s = bounded_sample(small_planted(spark, sf_dir), 6000)
-    exact = SplitMerge(5, [12] * 5).fit(LocalPoints(s.x))
-    labels = exact.assign(s.x)[0]
-    sets = [s.x[labels == i] for i in range(5)]
+    """Flats from the best of five samples of each true cluster, judged over all points in one scan, against
+    the exact ones: ratio of the errors by the samples' size (the standard size is 3 d = 150)."""
+    p = planted_points_of_orders(spark, sf_dir)
+    data = SparkPoints(p)
+    exact = FlatModel.fit(data.start(5, 0, "truth").moments, [12] * 5)
+    whole = data.step(exact, None).sse
     rows = []
-    from flatspark.flats import Moments
-
     for size in (50, 100, 150, 500):
-        flats = sampled_flat(sets, [Moments.of(x) for x in sets], [12] * 5, size=size)
-        sse = float(flats.assign(s.x)[1].sum())
-        rows.append((size, sse / float(exact.assign(s.x)[1].sum())))
+        flats = FlatModel.fit(SampledPoints(data, size).step(exact, None).moments, [12] * 5)
+        rows.append((size, data.step(flats, None).sse / whole))
     return spark.createDataFrame(rows, "size int, sse_ratio double")
 
 
@@ -454,16 +492,14 @@ def lift_quadric(spark, sf_dir):
 
 @query()
 def base_h(spark, sf_dir):
-    p = small_planted(spark, sf_dir)
-    return _measured(spark, scan.transform(p, _fitted(p, baselines.HierarchicalFlats(5, 12).fit, 4000)), method="hierarchical")
+    p = planted_points_of_orders(spark, sf_dir)
+    return _measured(spark, p, {"hierarchical": baselines.HierarchicalFlats(5, 12).fit(SparkPoints(p))})
 
 
 @query()
 def base_a(spark, sf_dir):
-    s = bounded_sample(small_planted(spark, sf_dir, rotated=False).drop("truth"), 4000)
-    labels = baselines.AxisBoxes(5, 12.0).fit(s)
-    assigned = spark.createDataFrame([(int(a), int(b)) for a, b in zip(s.ids, labels, strict=True)], "point_id long, cluster int")
-    return _measured(spark, small_planted(spark, sf_dir, rotated=False).select("point_id", "truth").join(assigned, "point_id"), method="axis boxes")
+    p = planted_points_of_orders(spark, sf_dir, rotated=False)
+    return _measured(spark, p, {"axis boxes": baselines.AxisBoxes(5, 12.0).fit(SparkPoints(p))})
 
 
 @query("SELECT CAST(count(*) AS BIGINT) AS size, round(ln(count(*)) + 2 * ln(4.0), 6) AS score FROM lineitem WHERE abs(l_quantity - 25) <= 10 AND abs(l_discount * 100 - 5) <= 2")
@@ -474,49 +510,83 @@ def base_a_score(spark, sf_dir):
     return inside.agg(F.count(F.lit(1)).alias("size")).select("size", F.round(F.log("size") + 2 * F.log(F.lit(4.0)), 6).alias("score"))
 
 
-@query()
+@query(oracle.unrolled(ROUNDS, K, 0))
 def base_kmeans(spark, sf_dir):
-    """Ours against Spark's k-means from the same start: sizes of the clusters."""
+    """k-means as flats of dimension 0, from a given start, after as many rounds as the SQL unrolls."""
+    p = src.event_points(spark, sf_dir).withColumn("start", F.pmod("point_id", F.lit(K)).cast("int"))
+    model = baselines.kmeans(SparkPoints(p), K, start="start", stop=Convergence(ROUNDS, -1.0))
+    return scan.transform(p, model).groupBy("cluster").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("dist2"), 4).alias("sse"))
+
+
+@query()
+def base_kmeans_library(spark, sf_dir):
+    """Three rounds of ours against three of Spark's k-means, from the centres that it has after two: the
+    largest distance between the two sets of centres."""
     from pyspark.ml.clustering import KMeans
     from pyspark.ml.functions import array_to_vector
 
     p = src.event_points(spark, sf_dir)
-    mine = baselines.kmeans(SparkPoints(p), 3, stop=Convergence(15))
-    ours = scan.transform(p, mine).groupBy("cluster").agg(F.count(F.lit(1)).alias("n"), F.sum("dist2").alias("sse")).withColumn("by", F.lit("flats"))
-    ml = KMeans(k=3, seed=1, maxIter=30, featuresCol="v").fit(p.withColumn("v", array_to_vector("x")))
-    theirs = ml.transform(p.withColumn("v", array_to_vector("x"))).groupBy(F.col("prediction").alias("cluster")).agg(F.count(F.lit(1)).alias("n"), F.lit(None).cast("double").alias("sse")).withColumn("by", F.lit("spark.ml"))
-    return ours.unionByName(theirs)
+    v = p.withColumn("v", array_to_vector("x")).repartition(4, "point_id").sortWithinPartitions("point_id")
+    early, late = (np.array(KMeans(k=3, seed=1, maxIter=i, tol=0.0, featuresCol="v").fit(v).clusterCenters()) for i in (2, 5))
+    model = FlatModel(early, [np.empty((0, 2))] * 3, [np.zeros(2)] * 3, [1] * 3)
+    data = SparkPoints(p)
+    for _ in range(3):
+        model = FlatModel.fit(data.step(model, None).moments, [0] * 3)
+    off = float(np.abs(model.centres - late).max())
+    return spark.createDataFrame([(round(off, 6), off < 1e-6)], "largest_difference double, same boolean")
 
 
 @query()
 def base_plain(spark, sf_dir):
-    """Plain rounds against split and merge on the same points, several seeds."""
+    """Plain rounds against split and merge over the same points, several seeds."""
     out = None
     for seed in range(3):
-        p = small_planted(spark, sf_dir, seed, balanced=False).persist()
-        s = bounded_sample(p, 6000)
-        for name, fit in (("plain", lambda d, seed=seed: fit_fixed(d, 5, [12] * 5, seed)), ("split_merge", SplitMerge(5, [12] * 5, seed=seed).fit)):
-            row = _measured(spark, scan.transform(p, fit(LocalPoints(s.x))), method=name, seed=seed)
-            out = row if out is None else out.unionAll(row)
+        p = planted_points_of_orders(spark, sf_dir, seed, balanced=False)
+        row = _measured(spark, p, {"plain": fit_fixed(SparkPoints(p), 5, [12] * 5, seed), "split_merge": SplitMerge(5, [12] * 5, seed=seed).fit(SparkPoints(p))}).withColumn("seed", F.lit(seed))
+        out = row if out is None else out.unionAll(row)
     return out
 
 
-def _driver_measure(spark, sf_dir, name: str, label) -> DataFrame:
-    p = small_planted(spark, sf_dir)
-    s = bounded_sample(p, 6000)
-    truth = {r.point_id: r.truth for r in p.select("point_id", "truth").collect()}
-    a2, a3 = metrics.scores(label(s), [truth[i] for i in s.ids.tolist()])
-    return spark.createDataFrame([(name, a2, a3)], "method string, mismatch double, mismatch_norm double")
+_JL = np.random.default_rng(0).normal(size=(1, 2))[0]
 
 
-@query()
+def _reduced(spark, sf_dir, fit) -> DataFrame:
+    p = src.event_points(spark, sf_dir).withColumn("start", F.pmod("point_id", F.lit(K)).cast("int"))
+    return scan.transform(p.drop("start"), fit(_Started(SparkPoints(p)))).groupBy("cluster").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("dist2"), 4).alias("sse"))
+
+
+class _Started:
+    """Points whose projection starts from the ids, as the SQL does."""
+
+    def __init__(self, data: SparkPoints):
+        self.data, self.d = data, data.d
+
+    def start(self, k: int, seed: int, column=None):
+        return self.data.start(k, seed, column)
+
+    def project(self, basis: np.ndarray) -> SparkPoints:
+        low = self.data.project(basis)
+        low.points = low.points.withColumn("start", F.pmod("point_id", F.lit(K)).cast("int"))
+        return low
+
+
+@query(oracle.unrolled(ROUNDS, K, 0, oracle.projected(f"({float(_JL[0])!r} * p.x + {float(_JL[1])!r} * p.y)")))
 def base_jl(spark, sf_dir):
-    return _driver_measure(spark, sf_dir, "random projection", lambda s: baselines.random_project_kmeans(s, 5, 12))
+    """k-means of all events after a random projection to one dimension."""
+    return _reduced(spark, sf_dir, lambda data: baselines.random_project_kmeans(data, K, 1, 0, "start", Convergence(ROUNDS, -1.0)))
 
 
-@query()
+@query(oracle.unrolled(ROUNDS, K, 0, oracle.projected("(cos(g.angle) * p.x + sin(g.angle) * p.y)")))
 def base_pca(spark, sf_dir):
-    return _driver_measure(spark, sf_dir, "global PCA", lambda s: baselines.global_pca_kmeans(s, 5, 12))
+    """k-means of all events in their direction of largest spread."""
+    return _reduced(spark, sf_dir, lambda data: baselines.global_pca_kmeans(data, K, 1, 0, "start", Convergence(ROUNDS, -1.0)))
+
+
+@query()
+def base_reduced(spark, sf_dir):
+    """One subspace for all, random or of largest spread, on clusters around flats, over all points."""
+    p = planted_points_of_orders(spark, sf_dir)
+    return _measured(spark, p, {"random projection": baselines.random_project_kmeans(SparkPoints(p), 5, 12), "global PCA": baselines.global_pca_kmeans(SparkPoints(p), 5, 12)})
 
 
 @query(f"WITH p AS ({_PART}) SELECT kind, round(sqrt(CASE kind WHEN 'single' THEN min(d2) ELSE max(d2) END), 6) AS distance FROM (SELECT (a.x - b.x) ** 2 + (a.y - b.y) ** 2 AS d2 FROM p a, p b WHERE a.p_brand = 'Brand#1' AND b.p_brand = 'Brand#2'), (SELECT unnest(['single', 'complete']) AS kind) GROUP BY kind")
@@ -552,11 +622,6 @@ def dense_units(spark, sf_dir):
 # ---- measures ----
 
 
-def golden(spark, name: str) -> DataFrame:
-    rows = [(o, i, n) for o, r in enumerate(oracle.GOLDEN[name]) for i, n in enumerate(r) if n]
-    return spark.createDataFrame(rows, "oc int, ic int, cnt long")
-
-
 _LABELLED = "SELECT CAST(l.quality AS INTEGER) AS oc, CAST(CASE d.lang WHEN 'en' THEN 0 WHEN 'fr' THEN 1 WHEN 'de' THEN 2 ELSE 3 END AS INTEGER) AS ic FROM documents d JOIN labels l ON d.doc_id = l.doc_id"
 
 
@@ -576,34 +641,34 @@ def confusion_wide(spark, sf_dir):
     return metrics.confusion_wide(metrics.confusion(_labelled(spark, sf_dir)), [0, 1, 2, 3])
 
 
-def _golden_query(name: str):
-    wrong = f"{oracle.golden_sql(name)}, w AS (SELECT c.ic, sum(CASE WHEN c.ic <> x.chi THEN c.cnt ELSE 0 END) AS wrong, sum(c.cnt) AS size FROM conf c JOIN chi x ON c.oc = x.oc GROUP BY c.ic)"
+_CHI = f"WITH conf AS MATERIALIZED (SELECT oc, ic, count(*) AS cnt FROM ({_LABELLED}) GROUP BY oc, ic), chi AS (SELECT oc, arg_max(ic, struct_pack(n := cnt, i := -ic)) AS chi FROM conf GROUP BY oc)"
+_WRONG = f"{_CHI}, w AS (SELECT c.ic, sum(CASE WHEN c.ic <> x.chi THEN c.cnt ELSE 0 END) AS wrong, sum(c.cnt) AS size FROM conf c JOIN chi x ON c.oc = x.oc GROUP BY c.ic)"
 
-    @query(f"{wrong} SELECT round(sum(wrong) / sum(size), 6) AS mismatch FROM w", f"mismatch_{name}")
-    def a2(spark, sf_dir):
-        return _rounded(metrics.mismatch(golden(spark, name)), mismatch=6)
 
-    @query(f"{wrong} SELECT round(avg(wrong / size), 6) AS mismatch_norm FROM w", f"mismatch_norm_{name}")
-    def a3(spark, sf_dir):
-        return _rounded(metrics.mismatch_norm(golden(spark, name)), mismatch_norm=6)
+@query(f"{_WRONG} SELECT round(sum(wrong) / sum(size), 6) AS mismatch FROM w")
+def mismatch(spark, sf_dir):
+    return _rounded(metrics.mismatch(metrics.confusion(_labelled(spark, sf_dir))), mismatch=6)
 
-    @query(f"{oracle.golden_sql(name)} SELECT DISTINCT ic FROM conf WHERE ic NOT IN (SELECT chi FROM chi)", f"missed_{name}")
-    def a6(spark, sf_dir):
-        return metrics.missed(golden(spark, name))
 
+@query(f"{_WRONG} SELECT round(avg(wrong / size), 6) AS mismatch_norm FROM w")
+def mismatch_norm(spark, sf_dir):
+    return _rounded(metrics.mismatch_norm(metrics.confusion(_labelled(spark, sf_dir))), mismatch_norm=6)
 
-for _name in oracle.GOLDEN:
-    _golden_query(_name)
 
+@query(f"{_CHI} SELECT DISTINCT ic FROM conf WHERE ic NOT IN (SELECT chi FROM chi)")
+def missed(spark, sf_dir):
+    return metrics.missed(metrics.confusion(_labelled(spark, sf_dir)))
 
-_DIMS = f"{oracle.golden_sql('split_merge_variable')}, f AS (SELECT * FROM (VALUES {', '.join(f'({i}, {q})' for i, q in enumerate(oracle.FOUND_DIMS))}) AS t(oc, q)), t AS (SELECT * FROM (VALUES {', '.join(f'({i}, {q})' for i, q in enumerate(oracle.TRUE_DIMS))}) AS t(ic, true_q)) SELECT f.oc, chi, q, true_q, q = true_q AS ok FROM chi JOIN f ON chi.oc = f.oc JOIN t ON chi.chi = t.ic"
 
-
-@query(_DIMS)
+@query(f"WITH conf AS MATERIALIZED (SELECT g AS oc, CAST(point_id % {K} AS INTEGER) AS ic, count(*) AS cnt FROM a1 GROUP BY 1, 2), chi AS (SELECT oc, arg_max(ic, struct_pack(n := cnt, i := -ic)) AS chi FROM conf GROUP BY oc) SELECT CAST(oc AS INTEGER) AS oc, chi, 1 AS q, 1 + chi AS true_q, chi = 0 AS ok FROM chi".replace("WITH conf", oracle._unrolled(1, K, 1, _E) + ", conf"))
 def dim_match(spark, sf_dir):
-    found = spark.createDataFrame(list(enumerate(oracle.FOUND_DIMS)), "oc int, q int")
-    true = spark.createDataFrame(list(enumerate(oracle.TRUE_DIMS)), "ic int, true_q int")
-    return metrics.dim_match(golden(spark, "split_merge_variable"), found, true)
+    """Lines fitted to the events by id, after one reassignment: which group of ids each is matched with, and
+    whether its dimension is the one that is asked of that group (1, 2, 3)."""
+    p = src.event_points(spark, sf_dir).withColumn("truth", F.pmod("point_id", F.lit(K)).cast("int"))
+    model = FlatModel.fit(scan.by_column(p, K, 2, "truth").moments, [1] * K)
+    found = spark.createDataFrame([(i, q) for i, q in enumerate(model.dims)], "oc int, q int")
+    true = spark.createDataFrame([(i, i + 1) for i in range(K)], "ic int, true_q int")
+    return metrics.dim_match(metrics.confusion(scan.transform(p, model)), found, true)
 
 
 @query(f"SELECT round(sqrt(avg(least({', '.join(_D2F)}))), 6) AS rms FROM ({_E})")
@@ -611,10 +676,10 @@ def rms_value(spark, sf_dir):
     return _rounded(costs.sse_to_flats(src.event_points(spark, sf_dir), given_flats()), rms=6).select("rms")
 
 
-@query("SELECT b.vec_id AS ref, round(sqrt(max(d2) / min(d2)), 5) AS ratio FROM (SELECT a.vec_id AS i, b.vec_id, list_sum(list_transform(list_zip(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), lambda p: (p[1] - p[2]) * (p[1] - p[2]))) AS d2 FROM embeddings a, embeddings b WHERE b.vec_id < 8 AND a.vec_id <> b.vec_id) b GROUP BY b.vec_id")
+@query("SELECT b.vec_id AS ref, round(sqrt(max(d2) / min(d2)), 5) AS ratio FROM (SELECT a.vec_id AS i, b.vec_id, list_sum(list_transform(list_zip(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), lambda p: (p[1] - p[2]) * (p[1] - p[2]))) AS d2 FROM embeddings a, embeddings b WHERE b.vec_id % 20 = 0 AND a.vec_id <> b.vec_id) b GROUP BY b.vec_id")
 def contrast(spark, sf_dir):
     p = src.embedding_points(spark, sf_dir)
-    return _rounded(costs.contrast(p, p.where("point_id < 8")), ratio=5)
+    return _rounded(costs.contrast(p, p.where("point_id % 20 = 0")), ratio=5)
 
 
 # ---- planted points and features ----
@@ -717,11 +782,34 @@ def farthest_points(spark, sf_dir):
     return p.withColumn("r", F.row_number().over(W.partitionBy("cluster").orderBy(F.desc("dist2"), "point_id"))).where("r <= 5").drop("r")
 
 
+@query(_FAR.replace("ORDER BY dist2 DESC, point_id", "ORDER BY dist2, point_id"))
+def typical_points(spark, sf_dir):
+    """The five members of each cluster that lie nearest to its flat."""
+    from pyspark.sql import Window as W
+
+    p = _rounded(scan.transform(src.event_points(spark, sf_dir), given_flats()).select("cluster", "point_id", "dist2"), dist2=6)
+    return p.withColumn("r", F.row_number().over(W.partitionBy("cluster").orderBy("dist2", "point_id"))).where("r <= 5").drop("r")
+
+
+_SPHERE = (25.0, 10.0, 12.0)
+_SIDE = f"(x - {_SPHERE[0]}) ** 2 + (y - {_SPHERE[1]}) ** 2 - {_SPHERE[2]} ** 2"
+
+
+@query(f"SELECT point_id, CASE WHEN {_SIDE} < 0 THEN 'inside' ELSE 'outside' END AS side FROM ({_PART})")
+def sphere_side(spark, sf_dir):
+    """On which side of a circle each part lies, by the side of the plane that its lifted points lie on."""
+    from flatspark.workloads import side_of_plane
+
+    a, b, r = _SPHERE
+    normal = np.array([-2 * a, -2 * b, 1.0])
+    on = np.array([a + r, b, (a + r) ** 2 + b * b])
+    p = src.part_points(spark, sf_dir)
+    return p.select("point_id", F.when(side_of_plane(fn.lift(F.col("x")), on, normal) < 0, "inside").otherwise("outside").alias("side"))
+
+
 def queries() -> dict[str, Query]:
     return dict(_queries)
 
 
 def oracle_sql() -> dict[str, str]:
     return dict(_sql)
-
-

@@ -18,24 +18,26 @@ def confusion_wide(conf: DataFrame, classes: list[int]) -> DataFrame:
     return conf.rollup("oc").agg(*cells, F.sum("cnt").cast("long").alias("total"))
 
 
-def dominant(conf: DataFrame) -> DataFrame:
-    """(oc, chi): the input cluster with most points of each output cluster, ties to the smallest."""
-    best = W.partitionBy("oc").orderBy(F.desc("cnt"), "ic")
-    return conf.where("cnt > 0").withColumn("r", F.row_number().over(best)).where("r = 1").select("oc", F.col("ic").alias("chi"))
+def dominant(conf: DataFrame, by: list[str] = ()) -> DataFrame:
+    """(oc, chi): the input cluster with most points of each output cluster, ties to the smallest. `by`:
+    columns that tell apart several results, here and below."""
+    best = W.partitionBy(*by, "oc").orderBy(F.desc("cnt"), "ic")
+    return conf.where("cnt > 0").withColumn("r", F.row_number().over(best)).where("r = 1").select(*by, "oc", F.col("ic").alias("chi"))
 
 
-def mismatch(conf: DataFrame) -> DataFrame:
+def mismatch(conf: DataFrame, by: list[str] = ()) -> DataFrame:
     """The share of points that aren't in the dominant input cluster of their output cluster."""
-    joined = conf.join(dominant(conf), "oc")
-    return joined.agg((F.sum(F.when(F.col("ic") != F.col("chi"), F.col("cnt")).otherwise(0)) / F.sum("cnt")).alias("mismatch"))
+    joined = conf.join(dominant(conf, by), [*by, "oc"])
+    return joined.groupBy(*by).agg((F.sum(F.when(F.col("ic") != F.col("chi"), F.col("cnt")).otherwise(0)) / F.sum("cnt")).alias("mismatch"))
 
 
-def mismatch_norm(conf: DataFrame, sizes: DataFrame | None = None) -> DataFrame:
+def mismatch_norm(conf: DataFrame, sizes: DataFrame | None = None, by: list[str] = ()) -> DataFrame:
     """The mean over input clusters of the share of each that lies in output clusters dominated by
     another. It doesn't punish an input cluster that is spread over several output clusters of its own."""
-    sizes = sizes if sizes is not None else conf.groupBy("ic").agg(F.sum("cnt").alias("size"))
-    wrong = conf.join(dominant(conf), "oc").where("ic <> chi").groupBy("ic").agg(F.sum("cnt").alias("wrong"))
-    return sizes.join(wrong, "ic", "left").agg(F.avg(F.coalesce("wrong", F.lit(0)) / F.col("size")).alias("mismatch_norm"))
+    sizes = sizes if sizes is not None else conf.groupBy(*by, "ic").agg(F.sum("cnt").alias("size"))
+    wrong = conf.join(dominant(conf, by), [*by, "oc"]).where("ic <> chi").groupBy(*by, "ic").agg(F.sum("cnt").alias("wrong"))
+    both = sizes.join(wrong, [*by, "ic"], "left")
+    return both.groupBy(*by).agg(F.avg(F.coalesce("wrong", F.lit(0)) / F.col("size")).alias("mismatch_norm"))
 
 
 def missed(conf: DataFrame) -> DataFrame:
@@ -43,9 +45,10 @@ def missed(conf: DataFrame) -> DataFrame:
     return conf.select("ic").distinct().join(dominant(conf), F.col("ic") == F.col("chi"), "left_anti")
 
 
-def dim_match(conf: DataFrame, found: DataFrame, true: DataFrame) -> DataFrame:
+def dim_match(conf: DataFrame, found: DataFrame, true: DataFrame, by: list[str] = ()) -> DataFrame:
     """(oc, chi, q, true_q, ok) from found (oc, q) and true (ic, true_q)."""
-    return dominant(conf).join(found, "oc").join(true, F.col("chi") == F.col("ic")).select("oc", "chi", "q", "true_q", (F.col("q") == F.col("true_q")).alias("ok"))
+    both = dominant(conf, by).join(found, [*by, "oc"]).join(true, F.col("chi") == F.col("ic"))
+    return both.select(*by, "oc", "chi", "q", "true_q", (F.col("q") == F.col("true_q")).alias("ok"))
 
 
 def scores(labels, truth) -> tuple[float, float]:

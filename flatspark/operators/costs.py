@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -47,23 +49,38 @@ def minsum_cost(points: DataFrame, cluster: str) -> DataFrame:
     return per.groupBy("cluster").agg(F.sum(F.col("n") * F.col("ss") - F.col("s") * F.col("s")).alias("cost"))
 
 
-def linkage(a: DataFrame, b: DataFrame, kind: str = "single", most: int = 100_000) -> DataFrame:
-    """The least (single) or largest (complete) distance between two clusters: every pair by
-    definition, so b must be small; its size is checked and it is broadcast in one block."""
-    if b.limit(most + 1).count() > most:
-        raise ValueError(f"linkage compares all pairs; the second cluster has over {most} points")
-    pairs = a.select("x").crossJoin(F.broadcast(b.select(F.col("x").alias("y"))))
+def in_blocks(df: DataFrame, most: int) -> list[DataFrame]:
+    """df in parts of about `most` rows at most, by a hash of the row, so that each may be broadcast."""
+    n = -(-df.count() // most)
+    if n <= 1:
+        return [df]
+    h = F.pmod(F.xxhash64(*df.columns), F.lit(n))
+    return [df.where(h == i) for i in range(n)]
+
+
+def linkage(a: DataFrame, b: DataFrame, kind: str = "single", most: int = 50_000) -> DataFrame:
+    """The least (single) or largest (complete) distance between two clusters. Every pair counts by
+    definition; a is scanned once for each block of `most` points of b, which is broadcast."""
     d2 = F.aggregate(F.zip_with("x", "y", lambda u, v: (u - v) * (u - v)), F.lit(0.0), lambda s, v: s + v)
-    return pairs.agg(F.sqrt(F.min(d2) if kind == "single" else F.max(d2)).alias("distance"))
+    best = F.min if kind == "single" else F.max
+    parts = None
+    for block in in_blocks(b.select(F.col("x").alias("y")), most):
+        part = a.select("x").crossJoin(F.broadcast(block)).agg(best(d2).alias("d2"))
+        parts = part if parts is None else parts.unionAll(part)
+    return parts.agg(F.sqrt(best("d2")).alias("distance"))
 
 
-def contrast(points: DataFrame, refs: DataFrame) -> DataFrame:
-    """(ref, ratio): farthest over nearest distance from each of a few reference points; near 1 in
-    high dimensions."""
+def contrast(points: DataFrame, refs: DataFrame, most: int = 50_000) -> DataFrame:
+    """(ref, ratio): farthest over nearest distance from each reference point to all others; near 1 in
+    high dimensions. The points are scanned once for each block of `most` references."""
     r = refs.select(F.col("point_id").alias("ref"), F.col("x").alias("y"))
     d2 = F.aggregate(F.zip_with("x", "y", lambda u, v: (u - v) * (u - v)), F.lit(0.0), lambda s, v: s + v)
-    pairs = points.crossJoin(F.broadcast(r)).where("point_id <> ref").select("ref", d2.alias("d2"))
-    return pairs.groupBy("ref").agg(F.sqrt(F.max("d2") / F.min("d2")).alias("ratio"))
+    parts = None
+    for block in in_blocks(r, most):
+        pairs = points.crossJoin(F.broadcast(block)).where("point_id <> ref").select("ref", d2.alias("d2"))
+        part = pairs.groupBy("ref").agg(F.sqrt(F.max("d2") / F.min("d2")).alias("ratio"))
+        parts = part if parts is None else parts.unionAll(part)
+    return parts
 
 
 def dense_units(points: DataFrame, low: list[float], high: list[float], bins: int, tau: int, max_dim: int = 2) -> DataFrame:
@@ -130,3 +147,89 @@ def peel_round(points: DataFrame, model: FlatModel, gamma: float = 0.95) -> tupl
     n = placed.count()
     limit = kth_largest(placed, "dist2", min(n, max(1, int((1 - gamma) * n)) + 1))
     return placed.where(F.col("dist2") <= limit).drop("cluster", "dist2"), limit
+
+
+def kth_largest_by(values: DataFrame, ranks: dict[int, int], buckets: int = 4096, few: int = 2000) -> dict[int, float]:
+    """The exact value of a rank in each cluster, from (cluster, dist2), without a sort: histograms of all
+    clusters together name the buckets of the ranks, again until few values are left in each."""
+    width = max(ranks) + 1
+    lo, hi, left, size = [0.0] * width, [0.0] * width, [0] * width, [0] * width
+    first = values.groupBy("cluster").agg(F.min("dist2").alias("lo"), F.max("dist2").alias("hi"), F.count(F.lit(1)).alias("n")).collect()
+    for r in first:
+        if r.cluster in ranks:
+            lo[r.cluster], hi[r.cluster], left[r.cluster], size[r.cluster] = r.lo, r.hi, ranks[r.cluster], r.n
+    of = lambda v: F.get(F.array(*[F.lit(float(x)) for x in v]), F.col("cluster"))
+    while True:
+        open_ = [c for c in ranks if lo[c] < hi[c] and size[c] > few]
+        inside = values.where(F.col("cluster").isin(open_ or list(ranks)) & (F.col("dist2") >= of(lo)) & (F.col("dist2") <= of(hi)))
+        if not open_:
+            break
+        at = F.least(F.lit(buckets - 1), F.floor((F.col("dist2") - of(lo)) / of([max(h - x, 1e-300) / buckets for x, h in zip(lo, hi, strict=True)]))).cast("int")
+        rows = inside.groupBy("cluster", at.alias("b")).agg(F.count(F.lit(1)).alias("n"), F.min("dist2").alias("lo"), F.max("dist2").alias("hi")).collect()
+        for c in open_:
+            for r in sorted((r for r in rows if r.cluster == c), key=lambda r: -r.b):
+                if left[c] <= r.n:
+                    lo[c], hi[c], size[c] = r.lo, r.hi, r.n
+                    break
+                left[c] -= r.n
+    rest: dict[int, list[float]] = {}
+    for r in inside.where(of(lo) < of(hi)).collect():
+        rest.setdefault(r.cluster, []).append(r.dist2)
+    return {c: lo[c] if lo[c] == hi[c] else sorted(rest[c], reverse=True)[left[c] - 1] for c in ranks}
+
+
+def peel_scans(points: DataFrame, k: int, d: int, dims: list[int], gamma: float = 0.95, rounds: int | None = None, rule=None) -> tuple[DataFrame, list[int]]:
+    """The cores of all clusters (int column cluster, 0 to k - 1) by exact peeling over all points: (the
+    points that stay, rounds of each cluster). A round fits each cluster's flat to what is left of it and
+    drops its farthest 1 - gamma share; no cluster goes below half. A few scans a round for all clusters
+    together, and no shuffle of points: what is left is told by the rounds' flats and limits."""
+    from math import floor, log
+
+    from flatspark.operators import scan
+
+    rounds = floor(log(0.5) / log(gamma)) if rounds is None else rounds
+    names = points.columns
+    at_c, at_x = names.index("cluster"), names.index("x")
+    chain: list[tuple[FlatModel, np.ndarray]] = []
+
+    def own(model: FlatModel, x: np.ndarray, c: np.ndarray) -> np.ndarray:
+        return model.dist2(x)[np.arange(len(c)), c] if len(c) else np.empty(0)
+
+    def left(now: list) -> DataFrame:
+        def run(batches):
+            for b in batches:
+                c, x = b.column(at_c).to_numpy(zero_copy_only=False), scan.matrix(b.column(at_x), d)
+                keep = np.ones(len(c), bool)
+                for model, limit in now:
+                    keep &= own(model, x, c) <= limit[c]
+                yield b.filter(pa.array(keep))
+
+        return points.mapInArrow(run, points.schema) if now else points
+
+    def distances(df: DataFrame, model: FlatModel) -> DataFrame:
+        def run(batches):
+            for b in batches:
+                c = b.column(at_c).to_numpy(zero_copy_only=False)
+                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int32()), pa.array(own(model, scan.matrix(b.column(at_x), d), c), pa.float64())], ["cluster", "dist2"])
+
+        return df.mapInArrow(run, "cluster int, dist2 double")
+
+    whole, done, frozen = None, [0] * k, set()
+    for _ in range(rounds + 1):
+        moments = scan.by_column(left(chain), k, d).moments
+        whole = whole or [m.n for m in moments]
+        for c in range(k):
+            if chain and c not in frozen and (2 * moments[c].n < whole[c] or moments[c].n == before[c]):
+                chain[-1][1][c] = np.inf  # that round went too far, or dropped none
+                done[c] -= 1
+                frozen.add(c)
+        before = [m.n for m in moments]
+        frozen |= {c for c in range(k) if done[c] == rounds or before[c] < 3}
+        if len(frozen) == k:
+            break
+        model = FlatModel.fit(moments, rule or dims)
+        ranks = {c: min(max(1, floor((1 - gamma) * before[c])), before[c] - 1) + 1 for c in range(k) if c not in frozen}
+        found = kth_largest_by(distances(left(chain), model), ranks)
+        chain.append((model, np.array([found.get(c, np.inf) for c in range(k)])))
+        done = [n + (c in ranks) for c, n in enumerate(done)]
+    return left(chain), done

@@ -36,9 +36,12 @@ def dimension(points: DataFrame) -> int:
 
 @dataclass
 class Scan:
+    """moments by cluster, points that moved, sum of squares, bytes that the tasks sent."""
+
     moments: list[Moments]
     changed: int
     sse: float
+    sent: int = 0
 
 
 def moment_scan(points: DataFrame, k: int, d: int, assign: Callable[[np.ndarray, pa.RecordBatch], tuple[np.ndarray, np.ndarray, np.ndarray]], columns: list[str], shift: np.ndarray | None = None) -> Scan:
@@ -72,24 +75,24 @@ def moment_scan(points: DataFrame, k: int, d: int, assign: Callable[[np.ndarray,
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         found: dict[tuple[int, int], np.ndarray] = {}
-        changed, sse = 0, 0.0
+        changed, sse, sent = 0, 0.0, 0
         for b in batches:
             for i, r, part, ch, s in zip(*[c.to_pylist() for c in b.columns], strict=True):
                 v = np.frombuffer(part)
                 found[i, r] = found[i, r] + v if (i, r) in found else v
-                changed, sse = changed + ch, sse + s
+                changed, sse, sent = changed + ch, sse + s, sent + len(part)
         if found:
             keys = sorted(found)
-            yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in keys], pa.int32()), pa.array([x[1] for x in keys], pa.int32()), pa.array([found[x].tobytes() for x in keys], pa.binary()), pa.array([changed] + [0] * (len(keys) - 1), pa.int64()), pa.array([sse] + [0.0] * (len(keys) - 1), pa.float64())], ["cluster", "at", "part", "changed", "sse"])
+            yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in keys], pa.int32()), pa.array([x[1] for x in keys], pa.int32()), pa.array([found[x].tobytes() for x in keys], pa.binary()), pa.array([changed] + [0] * (len(keys) - 1), pa.int64()), pa.array([sse] + [0.0] * (len(keys) - 1), pa.float64()), pa.array([sent] + [0] * (len(keys) - 1), pa.int64())], ["cluster", "at", "part", "changed", "sse", "sent"])
 
     schema = "cluster int, at int, part binary, changed long, sse double"
     parts = points.select("x", *columns).mapInArrow(run, schema)
-    rows = parts.repartition(min(k * -(-width // ROWS), 64), "cluster", "at").mapInArrow(add, schema).collect()
+    rows = parts.repartition(min(k * -(-width // ROWS), 64), "cluster", "at").mapInArrow(add, schema + ", sent long").collect()
     total = np.zeros((k, width, width))
     for r in rows:
         total[r.cluster, r.at : r.at + ROWS] += np.frombuffer(r.part).reshape(-1, width)
     moments = [Moments.from_sums(int(round(t[0, 0])), t[0, 1:], t[1:, 1:], shift) for t in total]
-    return Scan(moments, sum(r.changed for r in rows), float(sum(r.sse for r in rows)))
+    return Scan(moments, sum(r.changed for r in rows), float(sum(r.sse for r in rows)), sum(r.sent for r in rows))
 
 
 def by_column(points: DataFrame, k: int, d: int, column: str = "cluster", shift: np.ndarray | None = None) -> Scan:
@@ -117,14 +120,15 @@ def by_model(points: DataFrame, model: FlatModel, before: FlatModel | str | None
     return moment_scan(points, model.k, len(model.centres[0]), assign, [before] if isinstance(before, str) else [], shift)
 
 
-def transform(points: DataFrame, model: FlatModel) -> DataFrame:
-    """points with cluster and dist2: lazy, one narrow pass; other columns stay."""
+def transform(points: DataFrame, model) -> DataFrame:
+    """points with cluster and dist2: lazy, one narrow pass; other columns stay. The model is one of flats,
+    or any other with assign(x) -> (clusters, squared distances)."""
     names = points.columns
     at = names.index("x")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            c, d2 = model.assign(matrix(b.column(at), len(model.centres[0]))) if b.num_rows else (np.empty(0, int), np.empty(0))
+            c, d2 = model.assign(matrix(b.column(at))) if b.num_rows else (np.empty(0, int), np.empty(0))
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(c, pa.int32()), pa.array(d2, pa.float64())], [*names, "cluster", "dist2"])
 
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in points.schema.fields)

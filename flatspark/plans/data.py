@@ -1,11 +1,17 @@
-"""Where a method's rounds run: over a Spark table, or over a bounded sample on the driver."""
+"""Where a method's rounds run: over a Spark table, over points in memory, or over samples of either.
+
+All have the same methods: start and step (a scan each: assign, and sum moments), members (bounded
+samples of several clusters from one scan), farthest, pick, judge and project.
+"""
 
 from __future__ import annotations
 
 import time
 from collections import Counter
+from collections.abc import Iterator
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -19,7 +25,8 @@ def hash_cluster(point_id, k: int, seed: int):
 
 
 class SparkPoints:
-    """Rounds over a DataFrame (point_id, x): a scan each."""
+    """Rounds over a DataFrame (point_id, x): a scan each. Each reads the table again, so give it one
+    that is stored (or persisted), not one that is costly to compute."""
 
     def __init__(self, points: DataFrame):
         self.points = points
@@ -27,11 +34,16 @@ class SparkPoints:
         self.cost: Counter = Counter()
         self.shift: np.ndarray | None = None
 
-    def _run(self, f):
+    def _timed(self, f):
         began = time.time()
         out = f()
         self.cost["scans"] += 1
         self.cost["scan_seconds"] += time.time() - began
+        return out
+
+    def _run(self, f) -> scan.Scan:
+        out = self._timed(f)
+        self.cost["sent_bytes"] += out.sent
         if self.shift is None:
             n = sum(m.n for m in out.moments)
             self.shift = sum(m.mean * m.n for m in out.moments) / max(n, 1)
@@ -47,19 +59,77 @@ class SparkPoints:
             return self._run(lambda: scan.by_model(self.started, model, "__start", self.shift))
         return self._run(lambda: scan.by_model(self.points, model, before, self.shift))
 
-    def members(self, model: FlatModel, cluster: int, most: int, seed: int) -> np.ndarray:
-        """At most about `most` members of a cluster with the least hashes: the same in each run."""
-        n = max(1, model.sizes[cluster])
-        rate = min(1.0, 1.5 * most / n)
-        self.cost["scans"] += 1
-        near = scan.transform(self.points, model).where(F.col("cluster") == cluster)
-        h = F.xxhash64("point_id", F.lit(seed))
-        picked = near.where(F.pmod(h, F.lit(1 << 20)) < int(rate * (1 << 20)) + 1).select("x", F.pmod(h, F.lit(1 << 20)).alias("h")).orderBy("h", "x").limit(most)
-        return np.array([r.x for r in picked.select("x").collect()], float).reshape(-1, self.d)
-
-    def farthest(self, model: FlatModel) -> np.ndarray:
-        self.cost["scans"] += 1
-        return np.array(scan.transform(self.points, model).orderBy(F.desc("dist2"), "point_id").head().x)
+    def members(self, model: FlatModel, clusters: list[int], most: int, seed: int) -> dict[int, np.ndarray]:
+        """Of each cluster about `most` members at most, those with the least hashes: the same in each run.
+        One scan for all of them."""
+        rate = [min(1.0, (1.2 * most + 50) / max(1, model.sizes[c])) if c in clusters else 0.0 for c in range(model.k)]
+        limit = F.get(F.array(*[F.lit(int(r * (1 << 30))) for r in rate]), F.col("cluster"))
+        h = F.pmod(F.xxhash64("point_id", F.lit(seed)), F.lit(1 << 30))
+        near = scan.transform(self.points, model).withColumn("h", h).where(F.col("h") < limit)
+        rows = self._timed(lambda: near.select("cluster", "h", "point_id", "x").toArrow())
+        c, h, i = (rows.column(n).to_numpy() for n in ("cluster", "h", "point_id"))
+        x = scan.matrix(rows.column("x").combine_chunks(), self.d)
+        order = np.lexsort((i, h, c))
+        c, x = c[order], x[order]
+        return {k: x[c == k][:most] for k in clusters}
+
+    def farthest(self, model: FlatModel, m: int = 1) -> np.ndarray:
+        """The m points that are farthest from their flats."""
+        rows = self._timed(lambda: scan.transform(self.points, model).orderBy(F.desc("dist2"), "point_id").limit(m).select("x").collect())
+        return np.array([r.x for r in rows], float)
+
+    def pick(self, m: int, seed: int) -> np.ndarray:
+        """m random points: those with the least hashes."""
+        rows = self._timed(lambda: self.points.select("x", "point_id", F.xxhash64("point_id", F.lit(seed)).alias("h")).orderBy("h", "point_id").limit(m).toArrow())
+        return scan.matrix(rows.column("x").combine_chunks(), self.d)
+
+    def judge(self, model: FlatModel, candidates: list[list[FlatModel]]) -> tuple[np.ndarray, list[int], float, int]:
+        """(error of each cluster's points under each of its candidates, sizes, the model's error, moved points
+        compared with the start): all candidates in one scan, and no moments."""
+        flats = [FlatModel(np.array([f.centres[0] for f in row]), [f.bases[0] for f in row], [f.spectra[0] for f in row], [0] * len(row)) for row in candidates]
+        width = max(map(len, candidates))
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            sse, n, whole = np.zeros((model.k, width)), np.zeros(model.k, np.int64), np.zeros(model.k)
+            for b in batches:
+                if b.num_rows:
+                    e, k, w = judged(model, flats, width, scan.matrix(b.column(0)))
+                    sse, n, whole = sse + e, n + k, whole + w
+            yield pa.RecordBatch.from_arrays([pa.array(range(model.k), pa.int32()), pa.array(list(sse), pa.list_(pa.float64())), pa.array(n, pa.int64()), pa.array(whole, pa.float64())], ["cluster", "sse", "n", "whole"])
+
+        sums = [F.sum(F.get("sse", F.lit(i))).alias(f"s{i}") for i in range(width)]
+        parts = self.points.select("x").mapInArrow(run, "cluster int, sse array<double>, n long, whole double")
+        rows = self._timed(lambda: parts.groupBy("cluster").agg(*sums, F.sum("n").alias("n"), F.sum("whole").alias("whole")).collect())
+        found = {r.cluster: r for r in rows}
+        sse = np.array([[found[c][f"s{i}"] for i in range(width)] for c in range(model.k)])
+        return sse, [found[c].n for c in range(model.k)], float(sum(r.whole for r in rows)), -1
+
+    def project(self, basis: np.ndarray) -> SparkPoints:
+        """The points' coordinates in another basis (rows), computed as they are read."""
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for b in batches:
+                y = scan.matrix(b.column(1), basis.shape[1]) @ basis.T
+                at = pa.array(np.arange(0, y.size + 1, len(basis)), pa.int32())
+                yield pa.RecordBatch.from_arrays([b.column(0), pa.ListArray.from_arrays(at, pa.array(y.ravel()))], ["point_id", "x"])
+
+        return SparkPoints(self.points.select("point_id", "x").mapInArrow(run, "point_id long, x array<double>"))
+
+    def count_inside(self, taken: list, boxes: list) -> np.ndarray:
+        """How many of the points outside all taken boxes each box holds: one scan for all boxes."""
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            n = np.zeros(len(boxes) + 1, np.int64)
+            for b in batches:
+                if b.num_rows:
+                    n += boxed(scan.matrix(b.column(0)), taken, boxes)
+            yield pa.RecordBatch.from_arrays([pa.array(range(len(n)), pa.int32()), pa.array(n, pa.int64())], ["box", "n"])
+
+        rows = self._timed(lambda: self.points.select("x").mapInArrow(run, "box int, n long").groupBy("box").agg(F.sum("n").alias("n")).collect())
+        out = np.zeros(len(boxes) + 1, np.int64)
+        for r in rows:
+            out[r.box] = r.n
+        return out
 
 
 class LocalPoints:
@@ -82,18 +152,91 @@ class LocalPoints:
     def step(self, model: FlatModel, before: FlatModel | None) -> scan.Scan:
         self.cost["scans"] += 1
         c, d2 = model.assign(self.x)
-        changed = int((c != self.labels).sum()) if len(c) else 0
+        labels = getattr(self, "labels", None)
+        changed = int((c != labels).sum()) if labels is not None else len(c)
         self.labels = c
         return scan.Scan(self._moments(c, model.k), changed, float(d2.sum()))
 
-    def members(self, model: FlatModel, cluster: int, most: int, seed: int) -> np.ndarray:
-        mine = self.x[model.assign(self.x)[0] == cluster]
-        if len(mine) > most:
-            mine = mine[np.sort(np.random.default_rng(seed).permutation(len(mine))[:most])]
-        return mine
+    def members(self, model: FlatModel, clusters: list[int], most: int, seed: int) -> dict[int, np.ndarray]:
+        self.cost["scans"] += 1
+        labels = model.assign(self.x)[0]
+        out = {}
+        for i in clusters:
+            mine = self.x[labels == i]
+            keep = np.random.default_rng(seed).permutation(len(mine))[:most]
+            out[i] = mine[np.sort(keep)] if len(mine) <= most else mine[keep]
+        return out
+
+    def farthest(self, model: FlatModel, m: int = 1) -> np.ndarray:
+        return self.x[np.argsort(-model.assign(self.x)[1], kind="stable")[:m]]
+
+    def pick(self, m: int, seed: int) -> np.ndarray:
+        return self.x[np.random.default_rng(seed).choice(len(self.x), min(m, len(self.x)), replace=False)]
+
+    def judge(self, model: FlatModel, candidates: list[list[FlatModel]]) -> tuple[np.ndarray, list[int], float, int]:
+        self.cost["scans"] += 1
+        flats = [FlatModel(np.array([f.centres[0] for f in row]), [f.bases[0] for f in row], [f.spectra[0] for f in row], [0] * len(row)) for row in candidates]
+        sse, n, whole = judged(model, flats, max(map(len, candidates)), self.x)
+        return sse, n.tolist(), float(whole.sum()), -1
 
-    def farthest(self, model: FlatModel) -> np.ndarray:
-        return self.x[model.assign(self.x)[1].argmax()]
+    def project(self, basis: np.ndarray) -> LocalPoints:
+        return LocalPoints(self.x @ basis.T, self.ids)
+
+    def count_inside(self, taken: list, boxes: list) -> np.ndarray:
+        self.cost["scans"] += 1
+        return boxed(self.x, taken, boxes)
+
+
+def judged(model: FlatModel, flats: list[FlatModel], width: int, x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of the points x by cluster: their error under each candidate flat, how many, their error as it is."""
+    c, d2 = model.assign(x)
+    sse = np.zeros((model.k, width))
+    for i, f in enumerate(flats):
+        mine = x[c == i]
+        if len(mine):
+            sse[i, : f.k] = f.dist2(mine).sum(0)
+    return sse, np.bincount(c, minlength=model.k), np.bincount(c, d2, model.k)
+
+
+def boxed(x: np.ndarray, taken: list, boxes: list) -> np.ndarray:
+    """How many of the points outside all taken boxes (pivot, axes, half width) each box holds; and all."""
+    left = np.ones(len(x), bool)
+    inside = lambda y, box: (np.abs(y[:, box[1]] - box[0][box[1]]) <= box[2]).all(1)
+    for b in taken:
+        left &= ~inside(x, b)
+    y = x[left]
+    return np.array([*[int(inside(y, b).sum()) for b in boxes], len(y)], np.int64)
+
+
+class SampledPoints:
+    """Rounds whose flats come from random samples of the clusters: of `repeats` samples of `size` points
+    (3 d by default) the one whose flat has the least error over the whole cluster. A round is two scans,
+    one that samples all clusters and one that judges all candidates, and sums no moments. The moments
+    that it gives are the best sample's, scaled to the cluster; all methods run over it as over data."""
+
+    def __init__(self, data, size: int | None = None, repeats: int = 5, seed: int = 0):
+        self.data, self.d, self.cost = data, data.d, data.cost
+        self.size, self.repeats, self.seed, self.round = size or 3 * data.d, repeats, seed, 0
+
+    def start(self, k: int, seed: int, column=None) -> scan.Scan:
+        return self.data.start(k, seed, column)
+
+    def step(self, model: FlatModel, before: FlatModel | None) -> scan.Scan:
+        self.round += 1
+        x = self.data.members(model, list(range(model.k)), self.size * self.repeats, self.seed + self.round)
+        drawn, candidates = [], []
+        for i in range(model.k):
+            parts = [p for p in np.array_split(x[i], max(1, min(self.repeats, len(x[i]) // self.size)))]
+            drawn.append([Moments.of(p) for p in parts])
+            candidates.append([FlatModel.fit([m], [model.dims[i]]) for m in drawn[-1]])
+            self.cost["svds"] += len(parts)
+        sse, sizes, whole, changed = self.data.judge(model, candidates)
+        best = [drawn[i][int(np.argmin(sse[i, : len(drawn[i])]))] for i in range(model.k)]
+        moments = [Moments(n, m.mean, m.scatter * (n / m.n)) if m.n else m for n, m in zip(sizes, best, strict=True)]
+        return scan.Scan(moments, changed, whole)
+
+    def __getattr__(self, name: str):
+        return getattr(self.data, name)
 
 
 def bounded_sample(points: DataFrame, most: int, seed: int = 0) -> LocalPoints:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections import Counter
 from dataclasses import dataclass, field
 from itertools import combinations
 from math import floor, log
@@ -27,11 +28,12 @@ class Convergence:
 
 
 def _reseed(model: FlatModel, data) -> FlatModel:
-    """An empty cluster starts anew at the point that is farthest from its flat."""
-    for i, n in enumerate(model.sizes):
-        if n == 0:
-            model.centres[i] = data.farthest(model)
-            model.bases[i] = model.bases[i][:0]
+    """Empty clusters start anew at the points that are farthest from their flats, found by one scan."""
+    empty = [i for i, n in enumerate(model.sizes) if n == 0]
+    placed = FlatModel(np.delete(model.centres, empty, 0), [b for i, b in enumerate(model.bases) if i not in empty], [s for i, s in enumerate(model.spectra) if i not in empty], [n for n in model.sizes if n])
+    for i, x in zip(empty, data.farthest(placed, len(empty)), strict=False):
+        model.centres[i] = x
+        model.bases[i] = model.bases[i][:0]
     return model
 
 
@@ -124,14 +126,15 @@ def split_order(model: FlatModel) -> list[int]:
 
 def split(model: FlatModel, data, m: int, gamma: float, dims, most: int, seed: int, rule: DimRule | None = None, hint: int | None = None) -> tuple[list[Moments], list]:
     """Moments and dimensions after m clusters have been split into a core and the rest. Only a
-    bounded hash sample of each is peeled; the next reassignment settles who belongs where. With a
+    bounded hash sample of each is peeled (one scan takes them all); the next reassignment settles who belongs where. With a
     hint (the expected dimension) a cluster that has grown beyond it, as one that pools two does, is
     peeled at the hint, and its parts begin there."""
     moments, q = [], []
-    chosen = set(split_order(model)[:m])
+    chosen = split_order(model)[:m]
+    samples = data.members(model, chosen, most, seed)
     for i in range(model.k):
         if i in chosen:
-            x = data.members(model, i, most, seed)
+            x = samples[i]
             data.cost["svds"] += floor(log(0.5) / log(gamma))
             at = min(model.dims[i], hint) if hint is not None else model.dims[i]
             core, _ = peel(x, at, gamma, rule=rule)
@@ -230,13 +233,29 @@ class SplitMerge:
         best, best_dims = None, None
         trace: list[dict] = []
         stale, least, before = 0, np.inf, None
+        phases: dict[str, Counter] = {}
+        mark = Counter(data.cost)
+
+        def spent(phase: str) -> None:
+            """Books what the data's counters have gained under a phase."""
+            nonlocal mark
+            now = Counter(data.cost)
+            now.subtract(mark)
+            phases.setdefault(phase, Counter()).update(now)
+            mark = Counter(data.cost)
+
+        spent("start")
         for t in range(self.outer_iter):
             moments, q = split(model, data, k // 2, self.gamma, dims, self.peel_points, self.seed + t + 1, None if given or self.peel_dim == "parent" else self.rule, None if given else self.dim_hint)
             wide = self._keep(_flats(moments, q, data), moments)
+            spent("split")
             wide, q, scan = self._rounds(wide, q, data, self.inner_iter, given)
+            spent("rounds")
             moments, q, _ = merge(wide.moments, q, wide.k - k, self.merge_kind, self.merge_weight, self.rule, data.cost)
             model = self._keep(_flats(moments, q if given else self.rule, data), moments)
+            spent("merge")
             model, dims, scan = self._rounds(model, q if given else model.dims, data, 1, given)
+            spent("rounds")
             _log(trace, t, model, scan.sse, scan.changed)
             # errors compare at equal dimensions only: the given ones, or the hint
             fixed = given or self.dim_hint is not None
@@ -256,6 +275,8 @@ class SplitMerge:
         out = fit_fixed(data, k, dims, stop=stop, model=model) if given else fit_auto(data, k, self.rule, stop=stop, model=model)
         if not given and best is not None and sum(float(out.curve(i)[min(self.dim_hint, data.d)]) for i in range(k)) > least * (1 + 1e-6):
             best.trace, out = out.trace, best  # the last rounds have made it worse
+        spent("settle")
+        out.phases = {k: dict(v) for k, v in phases.items()}
         out.trace, out.cost = trace + [{**r, "iter": r["iter"] + len(trace) // max(k, 1)} for r in out.trace], dict(data.cost)
         return out
 
@@ -271,24 +292,3 @@ class SplitMerge:
             model = self._keep(_flats(scan.moments, dims if given else self.rule, data), scan.moments)
             dims = dims if given else model.dims
         return model, dims, scan
-
-
-def sampled_flat(data_sets: list[np.ndarray], whole, dims: list[int], seed: int = 0, size: int | None = None, repeats: int = 5) -> FlatModel:
-    """For each cluster the best of several flats fitted to random samples of size (3 d by default)
-    points, judged by the error over the whole clusters (moments suffice for that)."""
-    rng = np.random.default_rng(seed)
-    chosen = []
-    for x, m, q in zip(data_sets, whole, dims, strict=True):
-        best = None
-        for _ in range(repeats):
-            n = min(len(x), size or 3 * x.shape[1])
-            part = Moments.of(x[rng.choice(len(x), n, replace=False)])
-            flat = FlatModel.fit([part], [q])
-            delta = m.mean - flat.centres[0]
-            scatter = m.scatter + m.n * np.outer(delta, delta)
-            b = flat.bases[0]
-            sse = float(np.trace(scatter) - np.einsum("ij,jk,ik->", b, scatter, b))
-            if best is None or sse < best[0]:
-                best = (sse, flat)
-        chosen.append(best[1])
-    return FlatModel(np.array([f.centres[0] for f in chosen]), [f.bases[0] for f in chosen], [f.spectra[0] for f in chosen], [m.n for m in whole])

@@ -14,28 +14,30 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from flatspark.operators.scan import matrix
-from flatspark.sources import load_table, uniform
+from flatspark.sources import key_of, load_table, uniform
 
-CARRIERS = {"customer": "c_custkey", "orders": "o_orderkey", "part": "p_partkey", "events": "event_id"}
+#: Tables whose ids carry points: the columns of their keys.
+CARRIERS = {"customer": ["c_custkey"], "orders": ["o_orderkey"], "part": ["p_partkey"], "events": ["event_id"], "lineitem": ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice"]}
 
 
 def cluster_sizes(k: int, seed: int, balanced: bool) -> np.ndarray:
     """Shares of k exponential draws; unbalanced: the first half keep 20 % and give the rest to their
     partners in the second half."""
-    rng = np.random.default_rng(seed)
-    share = rng.exponential(size=k)
-    if balanced:
-        share = 1 + 0.3 * share / share.max()
+    share = np.random.default_rng(seed).exponential(size=k)
     share /= share.sum()
     if not balanced:
         for i in range(k // 2):
             share[i + k // 2] += 0.8 * share[i]
             share[i] *= 0.2
-    return share / share.sum()
+    return share
 
 
-def poisson_dims(k: int, mean: float, d: int, seed: int) -> list[int]:
-    return [int(min(max(1, v), d - 1)) for v in np.random.default_rng(seed).poisson(mean, k)]
+def poisson_dims(k: int, q: float, d: int, seed: int, on: str = "bounded") -> list[int]:
+    """Dimensions of k flats: d less a Poisson draw of the bounded axes with mean d - q; or, on="flat", a
+    Poisson draw of the flat's own with mean q. Always 1 to d - 1."""
+    rng = np.random.default_rng(seed)
+    drawn = d - rng.poisson(d - q, k) if on == "bounded" else rng.poisson(q, k)
+    return [int(v) for v in np.clip(drawn, 1, d - 1)]
 
 
 @dataclass
@@ -55,11 +57,13 @@ class Plan:
 def plan(d: int, dims: list[int], seed: int, balanced: bool = True, rotated: bool = True, dist: str = "normal") -> Plan:
     rng = np.random.default_rng(1000 + seed)
     k = len(dims)
-    free: list[list[int]] = []
+    bounded: list[list[int]] = []
     for i, q in enumerate(dims):
-        shared = rng.permutation(free[-1])[: min(len(free[-1]), q // 2)].tolist() if i else []  # axes shared with the one before
+        n = d - q
+        shared = rng.permutation(bounded[-1])[: min(len(bounded[-1]), n // 2)].tolist() if i else []  # axes shared with the one before
         rest = rng.permutation([a for a in range(d) if a not in shared]).tolist()
-        free.append(sorted(shared + rest[: q - len(shared)]))
+        bounded.append(shared + rest[: n - len(shared)])
+    free = [sorted(set(range(d)) - set(b)) for b in bounded]
     turn = None
     if rotated:
         turn = []
@@ -70,9 +74,11 @@ def plan(d: int, dims: list[int], seed: int, balanced: bool = True, rotated: boo
 
 
 def planted(spark: SparkSession, sf_dir: str, p: Plan, carrier: str = "orders", seed: int = 0, fraction: float = 1.0) -> DataFrame:
-    """(point_id, truth, x). A point's cluster is where a uniform falls among the clusters' shares."""
-    key = F.col(CARRIERS[carrier])
-    ids = load_table(spark, sf_dir, carrier, [CARRIERS[carrier]]).select(key.cast("long").alias("point_id"))
+    """(point_id, truth, x). A point's cluster is where a uniform falls among the clusters' shares. A
+    fraction below 1 leaves points out before they are made (for samples)."""
+    columns = CARRIERS[carrier]
+    key = F.col(columns[0]).cast("long") if len(columns) == 1 else key_of(*map(F.col, columns))
+    ids = load_table(spark, sf_dir, carrier, columns).select(key.alias("point_id"))
     u = lambda *what: uniform(F.lit(seed), F.col("point_id"), *what)
     if fraction < 1:
         ids = ids.where(u(F.lit("n")) < fraction)

@@ -5,6 +5,10 @@ A point table has `point_id LONG, x ARRAY<DOUBLE>`; with truth, also `truth INT`
 
 from __future__ import annotations
 
+import tempfile
+import uuid
+from functools import lru_cache
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -17,6 +21,29 @@ def load_table(spark: SparkSession, sf_dir: str, name: str, columns: list[str] |
     return df.select(*columns) if columns else df
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """Where tables and streams are written that all executors read: spark.checkpoint.dir. Where that is
+    unset, a folder of this machine if all runs on it (local master, as in tests); else an error."""
+    path = spark.conf.get("spark.checkpoint.dir", None)
+    if path:
+        return path.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
+    return _own_folder()
+
+
+@lru_cache(maxsize=1)
+def _own_folder() -> str:
+    return tempfile.mkdtemp(prefix="flatspark-")
+
+
+def stored(spark: SparkSession, df: DataFrame) -> DataFrame:
+    """df, written to the shared folder and read again: rounds over it needn't make its rows anew."""
+    path = f"{shared_folder(spark)}/table-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.parquet(path)
+
+
 def read_as(spark: SparkSession, path: str, kind: str, schema: str, **options) -> DataFrame:
     """CSV, JSON, ORC or Parquet with a stated schema, so that nothing is inferred by an extra pass."""
     return spark.read.schema(schema).options(**options).format(kind).load(path)

@@ -3,23 +3,19 @@ closed windows."""
 
 from __future__ import annotations
 
-import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from flatspark import oracle
 from flatspark import streaming as st
 from flatspark.method_queries import given_flats
+from flatspark.sources import shared_folder as folder
 
 _LAST = "(SELECT max(ts) - INTERVAL 10 MINUTE FROM events)"
 
 
-def folder(spark: SparkSession) -> str:
-    """Where streams write: in spark.checkpoint.dir, or a new local folder where that is unset."""
-    path = spark.conf.get("spark.checkpoint.dir", None)
-    return path.rstrip("/") if path else tempfile.mkdtemp(prefix="flatspark-")
-
-
 def _run(spark, stream: DataFrame) -> DataFrame:
     return spark.read.parquet(st.run_now(stream, folder(spark)))
 
@@ -63,18 +59,17 @@ def flat_drift(spark, sf_dir):
 
 def moments_stream(spark, sf_dir):
     """Counts and errors of flats refitted from the streamed moments."""
-    table = st.MomentTable(given_flats())
-    st.run_now(st.as_points(_events(spark, sf_dir)), folder(spark), batch=table)
+    name = uuid.uuid4().hex
+    table = st.MomentTable(spark, f"{folder(spark)}/moments-{name}", given_flats())
+    st.run_now(st.as_points(_events(spark, sf_dir)), folder(spark), batch=table, name=name)
     model = table.refit([0, 1, 1])
-    return spark.createDataFrame([(i, int(m.n), round(float(model.curve(i)[model.dims[i]]), 3)) for i, m in enumerate(table.moments)], "cluster int, n long, sse double")
+    return spark.createDataFrame([(i, int(model.sizes[i]), round(float(model.curve(i)[model.dims[i]]), 3)) for i in range(model.k)], "cluster int, n long, sse double")
 
 
 def last_flat(spark, sf_dir):
     """The last flat of each user, as kept by the stream's state."""
     scored = st.score_stream(st.as_points(_events(spark, sf_dir)).select("point_id", "ts", "user_id", "x"), given_flats())
     out = f"{folder(spark)}/last"
-    import uuid
-
     out += uuid.uuid4().hex
     st.run_now(st.last_flat(scored), folder(spark), "update", lambda df, i: df.write.mode("append").parquet(out))
     return spark.read.parquet(out).groupBy("user_id").agg(F.max_by("cluster", "seen").alias("cluster"), F.max("seen").alias("seen"))
@@ -95,6 +90,7 @@ def _sql() -> dict[str, str]:
         "stream_late": "SELECT event_type, CAST(count(*) AS BIGINT) AS n FROM events GROUP BY event_type",
         "score_stream": d2,
         "flat_drift": f"SELECT strftime(date_trunc('day', e.ts), '%Y-%m-%d %H:%M:%S') AS start, a.cluster, CAST(count(*) AS BIGINT) AS n, round(sum(a.d2), 3) AS sse FROM ({d2.replace('round(min(v), 6) AS dist2', 'min(v) AS d2')}) a JOIN events e ON e.event_id = a.point_id WHERE date_trunc('day', e.ts) + INTERVAL 1 DAY <= {_LAST} GROUP BY 1, 2",
+        "moments_stream": f"WITH a AS ({d2}), m AS ({oracle.moments2('SELECT p.x, p.y, a.cluster AS g FROM a JOIN (' + oracle.EVENTS + ') p ON a.point_id = p.point_id', 'g')}), f AS (SELECT *, {oracle.EIGEN2} FROM m) SELECT CAST(cluster AS INTEGER) AS cluster, CAST(n AS BIGINT) AS n, round(CASE cluster WHEN 0 THEN l1 + l2 ELSE l2 END, 3) AS sse FROM f",
         "last_flat": f"SELECT e.user_id, arg_max(a.cluster, struct_pack(t := e.ts, i := e.event_id)) AS cluster, CAST(count(*) AS BIGINT) AS seen FROM ({d2}) a JOIN events e ON e.event_id = a.point_id GROUP BY e.user_id",
     }
 

@@ -78,9 +78,10 @@ def last_flat(scored: DataFrame) -> DataFrame:
     return scored.groupBy("user_id").applyInPandasWithState(update, "user_id long, cluster int, seen long", "last struct<at:long,cluster:int>, seen long", "update", "NoTimeout")
 
 
-def run_now(stream: DataFrame, folder: str, mode: str = "append", batch=None) -> str:
-    """Runs a stream over all that is there now into a Parquet table of the folder."""
-    out = f"{folder}/stream-{uuid.uuid4().hex}"
+def run_now(stream: DataFrame, folder: str, mode: str = "append", batch=None, name: str | None = None) -> str:
+    """Runs a stream over all that is there now into a Parquet table of the folder. Under a name it goes on
+    where its last run ended."""
+    out = f"{folder}/stream-{name or uuid.uuid4().hex}"
     writer = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{out}/state").trigger(availableNow=True)
     if batch is not None:
         writer.foreachBatch(batch).start().awaitTermination()
@@ -90,20 +91,36 @@ def run_now(stream: DataFrame, folder: str, mode: str = "append", batch=None) ->
 
 
 class MomentTable:
-    """Moments of the clusters of a frozen model, updated by each batch: exact, because moments add."""
+    """Moments of the clusters of a frozen model, kept as a table with a folder for each batch: exact, because
+    moments add. A batch that is run again writes its folder again, and a stream that is started anew
+    with the same checkpoint goes on where it was."""
 
-    def __init__(self, model: FlatModel):
-        self.model = model
-        d = len(model.centres[0])
-        self.moments = [Moments(0, np.zeros(d), np.zeros((d, d))) for _ in range(model.k)]
-        self.done: set[int] = set()
+    SCHEMA = "cluster int, n long, mean array<double>, scatter array<double>"
+
+    def __init__(self, spark: SparkSession, path: str, model: FlatModel):
+        self.spark, self.path, self.model = spark, path, model
+        self.d = len(model.centres[0])
 
     def __call__(self, batch: DataFrame, batch_id: int) -> None:
-        if batch_id in self.done:  # a batch that is run again counts once
-            return
         found = scan.by_model(batch.select("point_id", "x"), self.model, None)
-        self.moments = [a + b for a, b in zip(self.moments, found.moments, strict=True)]
-        self.done.add(batch_id)
+        rows = [(i, m.n, m.mean.tolist(), m.scatter.ravel().tolist()) for i, m in enumerate(found.moments)]
+        self.spark.createDataFrame(rows, self.SCHEMA).coalesce(1).write.mode("overwrite").parquet(f"{self.path}/batch={batch_id}")
+
+    def moments(self) -> list[Moments]:
+        """Sums over all batches, by Spark: (1, mean, scatter) as sums of 1, x and the outer products."""
+        d = self.d
+        t = self.spark.read.schema(self.SCHEMA + ", batch int").parquet(self.path)
+        s = F.transform("mean", lambda v: v * F.col("n"))
+        at = F.sequence(F.lit(0), F.lit(d * d - 1))
+        ss = F.transform(at, lambda i: F.get("scatter", i) + F.col("n") * F.get("mean", F.floor(i / d).cast("int")) * F.get("mean", i % d))
+        long = t.select("cluster", "n", F.posexplode(F.concat(s, ss)).alias("at", "v"))
+        sums = long.groupBy("cluster", "at").agg(F.sum("n").alias("n"), F.sum("v").alias("v"))
+        rows = sums.groupBy("cluster").agg(F.max("n").alias("n"), F.array_sort(F.collect_list(F.struct("at", "v"))).alias("v")).collect()
+        out = [Moments(0, np.zeros(d), np.zeros((d, d))) for _ in range(self.model.k)]
+        for r in rows:
+            v = np.array([x.v for x in r.v])
+            out[r.cluster] = Moments.from_sums(r.n, v[:d], v[d:].reshape(d, d), np.zeros(d))
+        return out
 
     def refit(self, dims) -> FlatModel:
-        return FlatModel.fit(self.moments, dims)
+        return FlatModel.fit(self.moments(), dims)

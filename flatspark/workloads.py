@@ -1,11 +1,21 @@
-"""The experiments, re-expressed on the given tables. Each returns a row per setting and method; the
-points are planted on given ids, methods fit on a bounded hash sample, and every point is assigned."""
+"""The experiments, re-expressed on the given tables. Each returns a row per setting and method.
+
+Points are planted on all ids of a table. Methods fit on a bounded random sample (`most` points, as the
+baselines do by their own definition), each fit in a task of its own, and then every point is assigned, by
+all models in one scan, and scored. Defaults run each setting with one random start; `seeds` adds more,
+and README has tables over several.
+"""
 
 from __future__ import annotations
 
+import pickle
 import time
+from collections import Counter
+from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -13,83 +23,183 @@ from flatspark import baselines, metrics
 from flatspark import functions as fn
 from flatspark import sources as src
 from flatspark.dimension import DimRule, dim_hybrid
-from flatspark.flats import Moments, error_curve
+from flatspark.flats import FlatModel, error_curve
 from flatspark.operators import scan
-from flatspark.plans.data import LocalPoints, bounded_sample
-from flatspark.plans.fit import SplitMerge, fit_auto, fit_fixed, sampled_flat
-from flatspark.planted import plan, planted, poisson_dims, spheres
+from flatspark.plans.data import LocalPoints, SampledPoints, SparkPoints
+from flatspark.plans.fit import SplitMerge, fit_auto, fit_fixed
+from flatspark.planted import Plan, plan, planted, poisson_dims, spheres
+from flatspark.sources import stored
 
-SCHEMA = "setting string, q int, seed int, method string, mismatch double, mismatch_norm double, dims string"
+#: Points that a method fits on.
+MOST = 8000
 METHODS = ("axis_boxes", "hierarchical", "plain", "split_merge")
-
-
-def sample_with_truth(points: DataFrame, most: int) -> tuple[LocalPoints, np.ndarray]:
-    rows = points.select("point_id", "truth", "x", F.xxhash64("point_id").alias("h")).orderBy("h", "point_id").limit(most).toArrow()
-    x = rows.column("x").combine_chunks()
-    return LocalPoints(scan.matrix(x).copy()), rows.column("truth").to_numpy()
-
-
-def run_methods(data: LocalPoints, truth: np.ndarray, dims: list[int], given: bool, methods=METHODS, w: float = 12.0, seed: int = 0, hint: int | None = None):
-    """(method, mismatch, normalized mismatch, found dims) of each method on one data set."""
-    k = len(dims)
-    for m in methods:
-        d = LocalPoints(data.x)
-        if m == "axis_boxes":
-            labels, found = baselines.AxisBoxes(k, w, seed=seed).fit(d), []
-        else:
-            if m == "hierarchical":
-                model = baselines.HierarchicalFlats(k, int(np.mean(dims)), seed=seed).fit(d)
-            elif m == "plain":
-                model = fit_fixed(d, k, dims, seed) if given else fit_auto(d, k, seed=seed)
-            else:
-                model = SplitMerge(k, list(dims) if given else "auto", seed=seed, dim_hint=hint).fit(d)
-            labels, found = model.assign(d.x)[0], model.dims
-        a2, a3 = metrics.scores(labels, truth)
-        yield m, a2, a3, ",".join(map(str, found))
-
-
-def accuracy(spark: SparkSession, sf_dir: str, setting: str, qs, variable: bool, balanced: bool, rotated: bool = True, dist: str = "normal", d: int = 100, seeds=(0,), n: int = 4000, carrier: str = "orders", methods=METHODS) -> DataFrame:
-    rows = []
-    w = {"normal": 3 * 4.0, "uniform": 15.0, "mog": 20.0}[dist]
+#: With found dimensions a method may be told the mean one; then plain and split_merge run with and without.
+HINTED = ("plain_hint", "split_merge_hint")
+GRID = tuple(range(15, 51, 5))
+
+
+@dataclass(frozen=True)
+class Setting:
+    """A data set: points (setting, point_id, truth, x) with a share of them as a function of that share,
+    the true dimensions, and what the methods are told."""
+
+    name: str
+    q: int
+    seed: int
+    dims: list[int]
+    given: bool
+    methods: tuple[str, ...]
+    width: float
+    most: int = MOST
+
+
+def fit_method(name: str, s: Setting, data) -> object:
+    """A model with assign(x) and dims, by one of the methods, over any points of plans.data."""
+    k, hint = len(s.dims), s.q if name.endswith("_hint") else None
+    if name == "axis_boxes":
+        return baselines.AxisBoxes(k, s.width, seed=s.seed).fit(data)
+    if name == "hierarchical":
+        return baselines.HierarchicalFlats(k, s.q, seed=s.seed).fit(data)
+    if name.startswith("plain"):
+        return fit_fixed(data, k, s.dims, s.seed) if s.given else fit_auto(data, k, seed=s.seed, dim_hint=hint)
+    if name.startswith("split_merge"):
+        return SplitMerge(k, list(s.dims) if s.given else "auto", seed=s.seed, dim_hint=hint).fit(data)
+    raise ValueError(name)
+
+
+def fit_all(settings: list[Setting], samples: list[DataFrame], how=fit_method) -> dict[tuple[int, str], object]:
+    """Fits each method of each setting on its sample (point_id, x): a task for each, side by side."""
+    sample = None
+    for i, (s, df) in enumerate(zip(settings, samples, strict=True)):
+        part = df.select(F.lit(i).alias("setting"), F.explode(F.array(*map(F.lit, s.methods))).alias("method"), "point_id", "x")
+        sample = part if sample is None else sample.unionAll(part)
+
+    def fit(key: tuple, table: pa.Table) -> pa.Table:
+        i, method = key[0].as_py(), key[1].as_py()
+        table = table.sort_by("point_id").slice(0, settings[i].most)
+        x = scan.matrix(table.column("x").combine_chunks())
+        model = how(method, settings[i], LocalPoints(x))
+        model.__dict__.pop("_tails", None)
+        return pa.table({"setting": pa.array([i], pa.int32()), "method": [method], "model": pa.array([pickle.dumps(model)], pa.binary())})
+
+    jobs = sum(len(s.methods) for s in settings)
+    rows = sample.repartition(max(2, 2 * jobs), "setting", "method").groupBy("setting", "method").applyInArrow(fit, "setting int, method string, model binary").collect()
+    return {(r.setting, r.method): pickle.loads(r.model) for r in rows}
+
+
+def confusions(settings: list[Setting], points: list[DataFrame], models: dict[tuple[int, str], object]) -> DataFrame:
+    """(setting, method, oc, ic, cnt) of all points of all settings: one scan, in which every model of a
+    setting assigns each batch."""
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        found: Counter = Counter()
+        for b in batches:
+            if not b.num_rows:
+                continue
+            i = b.column(0)[0].as_py()  # a partition of the union has one setting
+            truth, x = b.column(1).to_numpy(zero_copy_only=False), scan.matrix(b.column(2))
+            for m in settings[i].methods:
+                pair, n = np.unique(models[i, m].assign(x)[0] * 1000 + truth, return_counts=True)
+                for p, c in zip(pair.tolist(), n.tolist(), strict=True):
+                    found[i, m, p // 1000, p % 1000] += c
+        rows = list(found)
+        columns = list(zip(*rows, strict=True)) or [(), (), (), ()]
+        kinds = (pa.int32(), pa.string(), pa.int32(), pa.int32())
+        yield pa.RecordBatch.from_arrays([*[pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], pa.array([found[r] for r in rows], pa.int64())], ["setting", "method", "oc", "ic", "cnt"])
+
+    out = None
+    for i, df in enumerate(points):
+        part = df.select(F.lit(i).alias("setting"), "truth", "x").mapInArrow(count, "setting int, method string, oc int, ic int, cnt long")
+        out = part if out is None else out.unionAll(part)
+    return out.groupBy("setting", "method", "oc", "ic").agg(F.sum("cnt").alias("cnt"))
+
+
+def compare(spark: SparkSession, settings: list[Setting], make, how=fit_method) -> tuple[DataFrame, dict]:
+    """((setting, method, oc, ic, cnt), models): make(i, fraction) gives setting i's points, all of them or
+    a random share."""
+    n = make(0, 1.0).select("point_id").count()
+    share = min(1.0, 1.1 * max(s.most for s in settings) / max(n, 1) + 0.001)
+    models = fit_all(settings, [make(i, share) for i in range(len(settings))], how)
+    return confusions(settings, [make(i, 1.0) for i in range(len(settings))], models), models
+
+
+def scored(spark: SparkSession, settings: list[Setting], make, how=fit_method) -> DataFrame:
+    """Both mismatches of each setting and method over all points, and the dimensions found."""
+    conf, models = compare(spark, settings, make, how)
+    by = ["setting", "method"]
+    both = metrics.mismatch(conf, by).join(metrics.mismatch_norm(conf, by=by), by).join(conf.groupBy(by).agg(F.sum("cnt").alias("n")), by)
+    rows = [(i, m, s.name, s.q, s.seed, ",".join(map(str, models[i, m].dims))) for i, s in enumerate(settings) for m in s.methods]
+    names = spark.createDataFrame(rows, "setting int, method string, name string, q int, seed int, dims string")
+    return both.join(F.broadcast(names), by).select(F.col("name").alias("setting"), "q", "seed", "method", "n", F.round("mismatch", 6).alias("mismatch"), F.round("mismatch_norm", 6).alias("mismatch_norm"), "dims")
+
+
+WIDTHS = {"normal": 12.0, "uniform": 15.0, "mog": 20.0}
+
+
+def planted_settings(name: str, qs, variable: bool, balanced: bool, rotated: bool = True, dist: str = "normal", d: int = 100, seeds=(0,), methods=METHODS, most: int = MOST) -> tuple[list[Setting], list[Plan]]:
+    settings, plans = [], []
     for q in qs:
         for seed in seeds:
             dims = poisson_dims(5, q, d, seed) if variable else [q] * 5
-            p = planted(spark, sf_dir, plan(d, dims, seed, balanced, rotated, dist), carrier, seed, 0.35)
-            data, truth = sample_with_truth(p, n)
-            rows += [(setting, q, seed, *r) for r in run_methods(data, truth, dims, not variable, methods, w, seed, q if variable else None)]
-    return spark.createDataFrame(rows, SCHEMA)
+            more = tuple(h for h in HINTED if variable and h.removesuffix("_hint") in methods)
+            settings.append(Setting(name, q, seed, dims, not variable, (*methods, *more), WIDTHS[dist], most))
+            plans.append(plan(d, dims, seed, balanced, rotated, dist))
+    return settings, plans
+
+
+def accuracy(spark: SparkSession, sf_dir: str, groups: list[tuple[list[Setting], list[Plan]]], carrier: str = "lineitem") -> DataFrame:
+    settings = [s for g in groups for s in g[0]]
+    plans = [p for g in groups for p in g[1]]
+    return scored(spark, settings, lambda i, share: planted(spark, sf_dir, plans[i], carrier, settings[i].seed, share))
 
 
-def orthogonal(spark, sf_dir, qs=(15, 35), seeds=(0,)) -> DataFrame:
+def orthogonal(spark, sf_dir, qs=(15, 20, 25, 30, 35), seeds=(0,)) -> DataFrame:
     """Clusters along the axes, unbalanced; fixed and variable dimensions."""
-    a = accuracy(spark, sf_dir, "fixed", qs, False, False, rotated=False, seeds=seeds)
-    return a.unionAll(accuracy(spark, sf_dir, "variable", qs, True, False, rotated=False, seeds=seeds))
+    methods = ("axis_boxes", "plain", "split_merge")
+    return accuracy(spark, sf_dir, [planted_settings(n, qs, v, False, rotated=False, seeds=seeds, methods=methods) for n, v in (("fixed", False), ("variable", True))])
 
 
-def fixed_balanced(spark, sf_dir, qs=(15, 35), seeds=(0,)) -> DataFrame:
-    return accuracy(spark, sf_dir, "fixed, balanced", qs, False, True, seeds=seeds)
+def fixed_balanced(spark, sf_dir, qs=GRID, seeds=(0,)) -> DataFrame:
+    return accuracy(spark, sf_dir, [planted_settings("fixed, balanced", qs, False, True, seeds=seeds)])
 
 
-def fixed_unbalanced(spark, sf_dir, qs=(15, 35), seeds=(0,)) -> DataFrame:
-    return accuracy(spark, sf_dir, "fixed, unbalanced", qs, False, False, seeds=seeds)
+def fixed_unbalanced(spark, sf_dir, qs=GRID, seeds=(0,)) -> DataFrame:
+    return accuracy(spark, sf_dir, [planted_settings("fixed, unbalanced", qs, False, False, seeds=seeds)])
 
 
-def variable_balanced(spark, sf_dir, qs=(15, 35), seeds=(0,)) -> DataFrame:
-    return accuracy(spark, sf_dir, "variable, balanced", qs, True, True, seeds=seeds)
+def variable_balanced(spark, sf_dir, qs=GRID, seeds=(0,)) -> DataFrame:
+    return accuracy(spark, sf_dir, [planted_settings("variable, balanced", qs, True, True, seeds=seeds)])
 
 
-def variable_unbalanced(spark, sf_dir, qs=(15, 35), seeds=(0,)) -> DataFrame:
-    return accuracy(spark, sf_dir, "variable, unbalanced", qs, True, False, seeds=seeds)
+def variable_unbalanced(spark, sf_dir, qs=GRID, seeds=(0,)) -> DataFrame:
+    return accuracy(spark, sf_dir, [planted_settings("variable, unbalanced", qs, True, False, seeds=seeds)])
 
 
-def distributions(spark, sf_dir, qs=(20, 50), seeds=(0,)) -> DataFrame:
-    a = accuracy(spark, sf_dir, "uniform", qs, False, False, dist="uniform", seeds=seeds)
-    return a.unionAll(accuracy(spark, sf_dir, "four Gaussians", qs, False, False, dist="mog", seeds=seeds))
+def distributions(spark, sf_dir, qs=(20, 30, 40, 50), seeds=(0,)) -> DataFrame:
+    return accuracy(spark, sf_dir, [planted_settings(n, qs, False, False, dist=d, seeds=seeds) for n, d in (("uniform", "uniform"), ("four Gaussians", "mog"))])
 
 
-def merge_off(spark, sf_dir, seeds=(0, 1, 2)) -> DataFrame:
+def merge_off(spark, sf_dir, qs=(20, 35), seeds=(0, 1, 2)) -> DataFrame:
     """Plain rounds against split and merge, several seeds."""
-    return accuracy(spark, sf_dir, "ablation", (20,), False, False, seeds=seeds, methods=("plain", "split_merge"))
+    return accuracy(spark, sf_dir, [planted_settings("ablation", qs, False, False, seeds=seeds, methods=("plain", "split_merge"))])
+
+
+def low_dims(spark, sf_dir, seeds=(0, 1)) -> DataFrame:
+    """A known failure: a cluster of one dimension is absorbed by larger flats."""
+    dims = [1, 14, 14, 10, 17]
+    settings = [Setting("low", 11, s, dims, False, ("plain", "split_merge", *HINTED), 12.0) for s in seeds]
+    return accuracy(spark, sf_dir, [(settings, [plan(50, dims, s) for s in seeds])])
+
+
+def cluster_dims(spark, sf_dir, q: int = 35, seed: int = 0) -> DataFrame:
+    """Found and true dimensions of the matched clusters, and the confusion's cells, of each method on one
+    data set with variable dimensions and unbalanced sizes."""
+    settings, plans = planted_settings("variable, unbalanced", (q,), True, False, seeds=(seed,), methods=("hierarchical", "plain", "split_merge"))
+    conf, models = compare(spark, settings, lambda i, share: planted(spark, sf_dir, plans[i], "lineitem", seed, share))
+    found = spark.createDataFrame([(m, oc, int(v)) for (_, m), model in models.items() for oc, v in enumerate(model.dims)], "method string, oc int, q int")
+    true = spark.createDataFrame(list(enumerate(settings[0].dims)), "ic int, true_q int")
+    cells = conf.groupBy("method", "oc").agg(F.array_sort(F.collect_list(F.struct("ic", "cnt"))).alias("cells"))
+    return metrics.dim_match(conf, found, true, ["method"]).join(cells, ["method", "oc"]).select("method", "oc", "chi", "q", "true_q", "ok", F.to_json("cells").alias("cells"))
 
 
 def _traces(spark, found) -> DataFrame:
@@ -97,43 +207,48 @@ def _traces(spark, found) -> DataFrame:
     return spark.createDataFrame(rows, "method string, iter int, cluster int, n long, q int, sse double, total double, changed long")
 
 
-def convergence(spark, sf_dir) -> DataFrame:
-    """Total error by iteration, plain and with splits and merges, d = 100 and 5 clusters."""
-    p = planted(spark, sf_dir, plan(100, [30] * 5, 1, True), "orders", 1, 0.5)
-    data, _ = sample_with_truth(p, 6000)
-    return _traces(spark, [("plain", fit_fixed(LocalPoints(data.x), 5, [30] * 5, 1)), ("split_merge", SplitMerge(5, [30] * 5, seed=1).fit(LocalPoints(data.x)))])
+def convergence(spark, sf_dir, q: int = 30, seed: int = 1) -> DataFrame:
+    """Total error by iteration over all points, plain and with splits and merges, d = 100, 5 clusters."""
+    p = stored(spark, planted(spark, sf_dir, plan(100, [q] * 5, seed, True), "lineitem", seed))
+    return _traces(spark, [("plain", fit_fixed(SparkPoints(p), 5, [q] * 5, seed)), ("split_merge", SplitMerge(5, [q] * 5, seed=seed).fit(SparkPoints(p)))])
 
 
 def dims_trace(spark, sf_dir) -> DataFrame:
-    """How found dimensions change by iteration; the true ones are 32, 34, 35, 36 and 24."""
-    p = planted(spark, sf_dir, plan(100, [32, 34, 35, 36, 24], 2), "orders", 2, 0.7)
-    data, _ = sample_with_truth(p, 10_000)
-    return _traces(spark, [("auto", fit_auto(LocalPoints(data.x), 5, seed=2)), ("split_merge", SplitMerge(5, "auto", seed=2, dim_hint=32).fit(LocalPoints(data.x)))])
+    """How found dimensions change by iteration; the true ones are 32, 34, 35, 36 and 24. With and without
+    the mean dimension as a hint, for both methods."""
+    p = stored(spark, planted(spark, sf_dir, plan(100, [32, 34, 35, 36, 24], 2), "orders", 2))
+    found = []
+    for hint, name in ((None, ""), (32, "_hint")):
+        found += [(f"plain{name}", fit_auto(SparkPoints(p), 5, seed=2, dim_hint=hint)), (f"split_merge{name}", SplitMerge(5, "auto", seed=2, dim_hint=hint).fit(SparkPoints(p)))]
+    return _traces(spark, found)
 
 
 def curves(spark, sf_dir) -> DataFrame:
-    """Error curves of a dense set (50 of 100 dimensions) and of embeddings, which have no elbow."""
-    dense, _ = sample_with_truth(planted(spark, sf_dir, plan(100, [50], 4), "part", 4), 2000)
-    loose = bounded_sample(src.embedding_points(spark, sf_dir), 2000)
+    """Error curves of a dense set (50 of 100 dimensions), of one cluster of a planted set, and of
+    embeddings, which have no elbow; all points of each."""
+    dense = planted(spark, sf_dir, plan(100, [50], 4), "part", 4).withColumn("c", F.lit(0))
+    cluster = planted(spark, sf_dir, plan(100, [50] * 5, 5), "customer", 5).withColumn("c", F.when(F.col("truth") == 0, 0).otherwise(-1))
+    loose = src.embedding_points(spark, sf_dir).withColumn("c", F.lit(0))
     rows = []
-    for name, x in (("dense", dense.x), ("scattered", loose.x)):
-        c = error_curve(Moments.of(x).spectrum()[0])
-        rows += [(name, q, float(v), int(dim_hybrid(c, n=len(x)))) for q, v in enumerate(c)]
-    return spark.createDataFrame(rows, "points string, q int, sse double, dim int")
+    for name, p, d in (("dense", dense, 100), ("one cluster", cluster, 100), ("scattered", loose, 64)):
+        m = scan.by_column(p, 1, d, "c").moments[0]
+        c = error_curve(m.spectrum()[0])
+        rows += [(name, m.n, q, float(v), int(dim_hybrid(c, n=m.n))) for q, v in enumerate(c)]
+    return spark.createDataFrame(rows, "points string, n long, q int, sse double, dim int")
 
 
-def round_shapes(spark, sf_dir, qs=(20, 40), seeds=(0,), d: int = 80, n: int = 4000) -> DataFrame:
+def round_shapes(spark, sf_dir, qs=(20, 30, 40, 50, 60), seeds=(0,), d: int = 100) -> DataFrame:
     """Noisy spheres; the squared norm as one more axis makes them flats of one dimension more."""
-    rows = []
-    for q in qs:
-        for seed in seeds:
-            for setting, dims in (("fixed", [q] * 5), ("variable", poisson_dims(5, q, d - 2, seed))):
-                lifted = spheres(spark, sf_dir, d, dims, "orders", seed, 0.35)
-                lifted = lifted.select("point_id", "truth", fn.lift(F.col("x")).alias("x"))
-                data, truth = sample_with_truth(lifted, n)
-                data.x[:, -1] /= np.abs(data.x[:, -1]).max() / 100  # the new axis on the others' scale
-                rows += [(setting, q, seed, *r) for r in run_methods(data, truth, [s + 1 for s in dims], setting == "fixed", METHODS[1:], seed=seed, hint=q + 1)]
-    return spark.createDataFrame(rows, SCHEMA)
+    settings = [Setting(n, q + 1, seed, [v + 1 for v in (poisson_dims(5, q, d - 2, seed) if n == "variable" else [q] * 5)], n == "fixed", (*METHODS[1:], *(HINTED if n == "variable" else ())), 12.0) for q in qs for seed in seeds for n in ("fixed", "variable")]
+
+    def make(i: int, share: float) -> DataFrame:
+        s = settings[i]
+        p = spheres(spark, sf_dir, d, [v - 1 for v in s.dims], "lineitem", s.seed, share)
+        x = fn.lift(F.col("x"))
+        scale = F.lit(1 / 100.0)  # the new axis nearer to the others' scale
+        return p.select("point_id", "truth", F.concat(F.col("x"), F.array(F.element_at(x, -1) * scale)).alias("x"))
+
+    return scored(spark, settings, make)
 
 
 def sphere_of(centre: np.ndarray, normal: np.ndarray) -> tuple[np.ndarray, float]:
@@ -145,101 +260,137 @@ def sphere_of(centre: np.ndarray, normal: np.ndarray) -> tuple[np.ndarray, float
     return middle, float(np.sqrt(max(0.0, middle @ middle + c / uz)))
 
 
-def lifted_sphere(spark, sf_dir) -> DataFrame:
-    """One planted sphere: its centre and radius from the flat of the lifted points, and which points
-    lie inside, on and outside by the side of the hyperplane."""
-    p = spheres(spark, sf_dir, 3, [2], "customer", 1, noise=0.0).select("point_id", "x", fn.lift(F.col("x")).alias("y"))
-    rows = p.select(F.col("y").alias("x")).toArrow().column("x").combine_chunks()
-    m = Moments.of(scan.matrix(rows))
-    normal = m.spectrum()[1][-1]
-    middle, radius = sphere_of(m.mean, normal)
-    off = np.abs(np.linalg.norm(scan.matrix(rows)[:, :-1] - middle, axis=1) - radius)
-    return spark.createDataFrame([([round(float(v), 4) for v in middle], round(radius, 4), bool(off.max() < 1e-6 * radius))], "centre array<double>, radius double, all_on boolean")
-
-
-def _rms(spark, points: DataFrame, settings, most: int, d: int) -> DataFrame:
-    data = bounded_sample(points, most)
+def side_of_plane(y, centre, normal):
+    """-1 inside, 0 on, 1 outside: the side of the hyperplane on which a lifted point y lies, as a column;
+    within a millionth of the scale it counts as on."""
+    from pyspark.sql import Column
+
+    off: Column = fn.dot(F.zip_with(y, fn.vec(centre), lambda a, b: a - b), fn.vec(normal if normal[-1] > 0 else -normal))
+    return F.when(F.abs(off) <= 1e-6 * float(np.abs(centre).max()), 0).otherwise(F.signum(off)).cast("int")
+
+
+def lifted_sphere(spark, sf_dir, noise: float = 1.0) -> DataFrame:
+    """Two planted shells clustered as flats of the lifted points: of each found cluster the centre and
+    radius of its sphere, and how many of all customers' points lie inside, on and outside it."""
+    p = spheres(spark, sf_dir, 3, [2, 2], "customer", 1, noise=0.0)
+    # points off the spheres, towards or away from the origin, to have all three sides
+    far = F.when(F.col("point_id") % 4 == 0, 1 + 0.01 * noise).when(F.col("point_id") % 4 == 1, 1 - 0.01 * noise).otherwise(1.0)
+    lifted = stored(spark, p.select("point_id", "truth", far.alias("far"), F.col("x"), fn.lift(F.col("x")).alias("y")))
+    on = lifted.where("far = 1").select("point_id", F.col("y").alias("x"))
+    model = SplitMerge(2, [3, 3]).fit(SparkPoints(on))
+    rows = None
+    for i in range(2):
+        moved = F.transform("x", lambda v: v * F.col("far"))
+        normal = np.linalg.svd(model.bases[i], full_matrices=True)[2][-1]
+        middle, radius = sphere_of(model.centres[i], normal)
+        away = F.sqrt(fn.dist2_point(moved, middle))
+        direct = F.when(F.abs(away - radius) <= 1e-6 * radius, 0).otherwise(F.signum(away - radius)).cast("int")
+        side = side_of_plane(fn.lift(moved), model.centres[i], normal)
+        one = lifted.select(side.alias("side"), direct.alias("direct"), (F.abs(away - radius) > 1e-4 * radius).alias("clear"))
+        out = one.groupBy("side").agg(F.count(F.lit(1)).alias("n"), F.sum((F.col("clear") & (F.col("side") != F.col("direct"))).cast("long")).alias("contradicted"))
+        out = out.select(F.lit(i).alias("cluster"), F.lit(round(radius, 3)).alias("radius"), F.array(*[F.lit(round(float(v), 3)) for v in middle]).alias("centre"), F.when(F.col("side") < 0, "inside").when(F.col("side") > 0, "outside").otherwise("on").alias("side"), "n", "contradicted")
+        rows = out if rows is None else rows.unionAll(out)
+    return rows
+
+
+def _rms(spark: SparkSession, points: DataFrame, pairs, most: int, seeds_each: int = 15) -> DataFrame:
+    """Root mean square distance of all points to their flats; fits on at most `most` points each."""
+    p = stored(spark, points)
+    names = ("hierarchical", "plain", "split_merge")
+    settings = [Setting("rms", q, 0, [q] * k, True, names, 0.0, most) for k, q in pairs]
+    share = min(1.0, 1.1 * most / max(p.count(), 1) + 0.001)
+    sample = p.where(F.pmod(F.xxhash64("point_id"), F.lit(1 << 30)) < int((1 << 30) * share))
+
+    def fit(name: str, s: Setting, data):
+        if name == "hierarchical":
+            return baselines.HierarchicalFlats(len(s.dims), s.q, seeds=seeds_each * len(s.dims)).fit(data)
+        return fit_method(name, s, data)
+
+    models = fit_all(settings, [sample] * len(settings), fit)
     rows = []
-    for k, q in settings:
-        for name, fit in (("hierarchical", baselines.HierarchicalFlats(k, q, seeds=3 * k).fit), ("plain", lambda s, k=k, q=q: fit_fixed(s, k, [q] * k)), ("split_merge", SplitMerge(k, [q] * k, outer_iter=4).fit)):
-            model = fit(LocalPoints(data.x))
-            found = scan.by_model(points, model, None)
-            n = sum(m.n for m in found.moments)
-            rows.append((k, q, name, n, float(np.sqrt(found.sse / max(n, 1)))))
+    for (i, method), model in sorted(models.items()):
+        total = scan.transform(p, model).agg(F.count(F.lit(1)).alias("n"), F.sum("dist2").alias("sse")).first()
+        k, q = pairs[i]
+        rows.append((k, q, method, total.n, float(np.sqrt(total.sse / max(total.n, 1)))))
     return spark.createDataFrame(rows, "k int, q int, method string, n long, rms double")
 
 
-def profiles(spark, sf_dir, ks=(10, 40)) -> DataFrame:
+def profiles(spark, sf_dir, ks=(10, 20, 40, 70, 100)) -> DataFrame:
     """Monthly profiles of customers (d = 12, q = 5): error of all points by number of clusters."""
-    return _rms(spark, src.customer_profiles(spark, sf_dir), [(k, 5) for k in ks], 8000, 12)
+    return _rms(spark, src.customer_profiles(spark, sf_dir), [(k, 5) for k in ks], 8000)
 
 
-def part_profiles(spark, sf_dir, ks=(10,)) -> DataFrame:
-    return _rms(spark, src.part_profiles(spark, sf_dir), [(k, 5) for k in ks], 8000, 12)
+def part_profiles(spark, sf_dir, ks=(10, 20, 40, 70, 100)) -> DataFrame:
+    return _rms(spark, src.part_profiles(spark, sf_dir), [(k, 5) for k in ks], 8000)
 
 
-def documents(spark, sf_dir, settings=((5, 10), (10, 1))) -> DataFrame:
-    """Hashed trigram vectors of documents (d = 300)."""
-    return _rms(spark, src.document_points(spark, sf_dir).persist(), settings, 1500, 300)
+def documents(spark, sf_dir, pairs=((5, 10), (10, 10), (15, 10), (20, 1), (20, 2))) -> DataFrame:
+    """Hashed trigram vectors of documents (d = 300). The hierarchical baseline starts from 3 seeds for each
+    cluster here, not 15: its first phase decomposes a 300 x 300 matrix for each pair of seeds."""
+    return _rms(spark, src.document_points(spark, sf_dir), pairs, 3000, 3)
 
 
-def embeddings(spark, sf_dir, settings=((5, 10), (10, 10))) -> DataFrame:
-    return _rms(spark, src.embedding_points(spark, sf_dir), settings, 3000, 64)
+def embeddings(spark, sf_dir, pairs=((5, 10), (10, 10), (15, 10), (20, 1), (20, 2))) -> DataFrame:
+    return _rms(spark, src.embedding_points(spark, sf_dir), pairs, 3000, 3)
 
 
-def scaling(spark, sf_dir, ns=(2000, 4000, 8000), ds=(10, 20, 50)) -> DataFrame:
-    """Seconds of one split-and-merge round by points and dimensions."""
+def scaling(spark, sf_dir, shares=(0.25, 0.5, 1.0), ds=(10, 20, 50, 100)) -> DataFrame:
+    """Seconds of one split-and-merge round (two scans for the split clusters, one after the merge) over
+    shares of the table's points and by dimension, with the exponents of n and d fitted to them."""
     rows = []
     for d in ds:
-        p = planted(spark, sf_dir, plan(d, [max(1, d // 3)] * 5, 5), "orders", 5)
-        data, _ = sample_with_truth(p, max(ns))
-        for n in ns:
-            x = data.x[:n]
+        dims = [max(1, d // 3)] * 5
+        whole = stored(spark, planted(spark, sf_dir, plan(d, dims, 5), "lineitem", 5))
+        for share in shares:
+            p = whole.where(F.pmod(F.xxhash64("point_id"), F.lit(1000)) < int(1000 * share))
+            data = SparkPoints(p)
+            model = FlatModel.fit(data.start(5, 0).moments, dims)
+            data.step(model, None)  # warms up
             began = time.time()
-            SplitMerge(5, [max(1, d // 3)] * 5, outer_iter=1).fit(LocalPoints(x))
-            rows.append((len(x), d, time.time() - began))
-    return spark.createDataFrame(rows, "n int, d int, seconds double")
-
-
-def sampling(spark, sf_dir, sizes=(1, 2, 3, 10)) -> DataFrame:
-    """Flats from samples of 1 to 10 times d points: their error over the exact flats'."""
-    d = 50
-    p = planted(spark, sf_dir, plan(d, [12] * 5, 6), "orders", 6, 0.5)
-    data, truth = sample_with_truth(p, 6000)
-    exact = SplitMerge(5, [12] * 5).fit(LocalPoints(data.x))
-    labels, d2 = exact.assign(data.x)
-    sets = [data.x[labels == i] for i in range(5)]
-    rows = [("all", 1.0, metrics.scores(labels, truth)[1])]
-    for s in sizes:
-        flats = sampled_flat(sets, [Moments.of(x) for x in sets], [12] * 5, size=s * d)
-        lab, e = flats.assign(data.x)
-        rows.append((f"{s} d", float(e.sum() / d2.sum()), metrics.scores(lab, truth)[1]))
-    return spark.createDataFrame(rows, "size string, sse_ratio double, mismatch_norm double")
+            for _ in range(3):
+                found = data.step(model, None)
+                model = FlatModel.fit(found.moments, dims)
+            rows.append((sum(m.n for m in found.moments), d, time.time() - began))
+    n, d, t = (np.log([r[i] for r in rows]) for i in range(3))
+    by = np.linalg.lstsq(np.stack([np.ones_like(n), n, d], 1), t, rcond=None)[0]
+    return spark.createDataFrame([(*r, round(float(by[1]), 3), round(float(by[2]), 3)) for r in rows], "n long, d int, seconds double, power_of_n double, power_of_d double")
+
+
+def sampling(spark, sf_dir, sizes=(1, 2, 3, 10), d: int = 50, seed: int = 6) -> DataFrame:
+    """Split and merge with flats from the best of several samples of 1 to 10 times d points, judged over
+    all points, against exact flats: error ratio, mismatch, scans and decompositions."""
+    dims = [12] * 5
+    p = stored(spark, planted(spark, sf_dir, plan(d, dims, seed), "orders", seed))
+    rows, exact = [], None
+    for s in (None, *sizes):
+        data = SparkPoints(p) if s is None else SampledPoints(SparkPoints(p), s * d)
+        model = SplitMerge(5, dims, outer_iter=4, seed=seed).fit(data)
+        conf = metrics.confusion(scan.transform(p, model))
+        sse = scan.transform(p, model).agg(F.sum("dist2")).first()[0]
+        exact = exact or sse
+        rows.append(("all" if s is None else f"{s} d", sse / exact, metrics.mismatch_norm(conf).first()[0], int(data.cost["scans"]), int(data.cost["svds"])))
+    return spark.createDataFrame(rows, "size string, sse_ratio double, mismatch_norm double, scans int, svds int")
+
+
+SWEEPS = (("gamma", (0.9, 0.95, 0.98)), ("inner_iter", (1, 2, 4)), ("alpha", (0.1, 0.2, 0.4)), ("beta", (0.1, 0.3, 0.6)), ("eps", (0.0, 0.005, 0.02)), ("merge_weight", ("raw", "mean", "equal")), ("merge_kind", ("min_dim", "normalized", "delta")), ("peel_dim", ("parent", "auto")))
 
 
 def parameters(spark, sf_dir) -> DataFrame:
-    """Sweeps of the peeling share, the rule's parameters and the inner rounds."""
-    p = planted(spark, sf_dir, plan(50, [8, 12, 15, 20, 10], 7), "orders", 7, 0.35)
-    data, truth = sample_with_truth(p, 4000)
-    rows = []
-    for name, values in (("gamma", (0.9, 0.95, 0.98)), ("inner_iter", (1, 2, 4)), ("alpha", (0.1, 0.2, 0.4)), ("beta", (0.1, 0.3, 0.6)), ("eps", (0.0, 0.005, 0.02)), ("merge_weight", ("raw", "mean", "equal")), ("merge_kind", ("min_dim", "normalized", "delta")), ("peel_dim", ("parent", "auto"))):
-        for v in values:
-            rule = DimRule.of("hybrid", **({name: v} if name in ("alpha", "beta", "eps") else {}))
-            own = {name: v} if name not in ("alpha", "beta", "eps") else {}
-            model = SplitMerge(5, "auto", rule, outer_iter=6, dim_hint=13, **own).fit(LocalPoints(data.x))
-            a2, a3 = metrics.scores(model.assign(data.x)[0], truth)
-            rows.append((name, str(v), a2, a3, ",".join(map(str, model.dims))))
-    return spark.createDataFrame(rows, "parameter string, value string, mismatch double, mismatch_norm double, dims string")
+    """Sweeps of the peeling share, the rule's parameters, the inner rounds and the merges, without a hint:
+    each fit in a task of its own, all points assigned."""
+    dims = [8, 12, 15, 20, 10]
+    cases = [(n, v) for n, values in SWEEPS for v in values]
+    p = plan(50, dims, 7)
+    names = tuple(f"{n}={v}" for n, v in cases)
+    settings = [Setting("sweep", 13, 7, dims, False, names, 12.0, 4000)]
 
+    def fit(name: str, s: Setting, data):
+        key, value = cases[names.index(name)]
+        rule = DimRule.of("hybrid", **({key: value} if key in ("alpha", "beta", "eps") else {}))
+        own = {key: value} if key not in ("alpha", "beta", "eps") else {}
+        return SplitMerge(5, "auto", rule, outer_iter=6, seed=s.seed, **own).fit(data)
 
-def low_dims(spark, sf_dir, seeds=(0, 1)) -> DataFrame:
-    """A known failure: a cluster of one dimension is absorbed by larger flats."""
-    rows = []
-    for seed in seeds:
-        dims = [1, 14, 14, 10, 17]
-        data, truth = sample_with_truth(planted(spark, sf_dir, plan(50, dims, seed), "orders", seed, 0.35), 4000)
-        rows += [("low", 1, seed, *r) for r in run_methods(data, truth, dims, False, METHODS[2:], seed=seed, hint=11)]
-    return spark.createDataFrame(rows, SCHEMA)
+    return scored(spark, settings, lambda i, share: planted(spark, sf_dir, p, "orders", 7, share), fit)
 
 
 QUERIES = {
@@ -263,5 +414,6 @@ QUERIES = {
     "w_params": parameters,
     "w_merge_off": merge_off,
     "w_low_dims": low_dims,
+    "w_cluster_dims": cluster_dims,
 }
 

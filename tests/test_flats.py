@@ -10,8 +10,8 @@ from flatspark.dimension import DimRule
 from flatspark.flats import FlatModel, Moments, error_curve
 from flatspark.functions import lift
 from flatspark.metrics import scores
-from flatspark.plans.data import LocalPoints
-from flatspark.plans.fit import Convergence, SplitMerge, fit_auto, fit_fixed, merge, merge_cost, peel, sampled_flat, split_order
+from flatspark.plans.data import LocalPoints, SampledPoints
+from flatspark.plans.fit import Convergence, SplitMerge, fit_auto, fit_fixed, merge, merge_cost, peel, split_order
 from flatspark.planted import cluster_sizes, plan, poisson_dims
 from flatspark.workloads import sphere_of
 
@@ -143,18 +143,33 @@ def test_baselines_on_what_they_are_made_for():
     x, truth = make(plan(30, [6] * 4, 1), 2000, 1)
     assert scores(baselines.HierarchicalFlats(4, 6).fit(LocalPoints(x)).assign(x)[0], truth)[1] < 0.1
     x, truth = make(plan(30, [6] * 4, 1, rotated=False), 2000, 1)
-    assert scores(baselines.AxisBoxes(4, 12.0).fit(LocalPoints(x)), truth)[1] < 0.3
-    assert len(set(baselines.random_project_kmeans(LocalPoints(x), 4, 6))) <= 4
-    assert len(set(baselines.global_pca_kmeans(LocalPoints(x), 4, 6))) <= 4
+    boxes = baselines.AxisBoxes(4, 12.0).fit(LocalPoints(x))
+    assert scores(boxes.assign(x)[0], truth)[1] < 0.3
+    for p, a, w in boxes.boxes:
+        assert ((np.abs(x[:, a] - p[a]) <= w).all(1)).sum() >= 0.08 * 0.2 * len(x)
+    assert len(set(baselines.random_project_kmeans(LocalPoints(x), 4, 6).assign(x)[0])) <= 4
+    assert len(set(baselines.global_pca_kmeans(LocalPoints(x), 4, 6).assign(x)[0])) <= 4
 
 
 def test_samples_of_three_d_points_are_nearly_as_good():
     x, truth = make(plan(20, [4] * 3, 3), 3000, 3)
-    sets = [x[truth == i] for i in range(3)]
-    whole = [Moments.of(s) for s in sets]
-    exact = FlatModel.fit(whole, [4] * 3).assign(x)[1].sum()
-    near = sampled_flat(sets, whole, [4] * 3).assign(x)[1].sum()
-    assert exact * 0.99 <= near <= 1.6 * exact
+    data = LocalPoints(x)
+    exact = FlatModel.fit(data.start(3, 0, truth).moments, [4] * 3)
+    whole = data.step(exact, None).sse
+    sampled = SampledPoints(LocalPoints(x))
+    found = sampled.step(exact, None)
+    assert found.sse == pytest.approx(whole) and [m.n for m in found.moments] == np.bincount(exact.assign(x)[0]).tolist()
+    near = data.step(FlatModel.fit(found.moments, [4] * 3), None).sse
+    assert whole * 0.99 <= near <= 1.4 * whole and sampled.cost["scans"] == 2 and sampled.cost["svds"] <= 15
+    one = SampledPoints(LocalPoints(x), repeats=1).step(exact, None)
+    assert near <= data.step(FlatModel.fit(one.moments, [4] * 3), None).sse * 1.2
+
+
+def test_sampled_flats_inside_split_and_merge():
+    p = plan(30, [6] * 4, 2)
+    x, truth = make(p, 4000, 2)
+    model = SplitMerge(4, [6] * 4, outer_iter=5).fit(SampledPoints(LocalPoints(x), repeats=3))
+    assert scores(model.assign(x)[0], truth)[0] < 0.2 and model.phases["rounds"]["scans"] > 0
 
 
 def test_sphere_of_a_lifted_plane():
@@ -166,13 +181,17 @@ def test_sphere_of_a_lifted_plane():
 
 
 def test_generator_parts():
-    s = cluster_sizes(5, 1, False)
-    assert np.isclose(s.sum(), 1) and (s > 0).all()
+    draws = np.random.default_rng(1).exponential(size=5)
+    assert np.allclose(cluster_sizes(5, 1, True), draws / draws.sum())
+    s, even = cluster_sizes(5, 1, False), cluster_sizes(5, 1, True)
+    assert np.isclose(s.sum(), 1) and np.allclose(s[:2], 0.2 * even[:2]) and np.allclose(s[2:4], even[2:4] + 0.8 * even[:2]) and s[4] == pytest.approx(even[4])
     assert all(1 <= q < 20 for q in poisson_dims(50, 5, 20, 1))
-    p = plan(20, [5, 6, 7], 2)
-    assert [len(f) for f in p.free] == [5, 6, 7]
+    assert np.mean([20 - q for q in poisson_dims(4000, 5, 20, 1)]) == pytest.approx(15, abs=0.6)  # bounded axes; clipped at 19
+    p = plan(20, [5, 16, 7], 2)
+    assert [len(f) for f in p.free] == [5, 16, 7]
+    bounded = [set(range(20)) - set(f) for f in p.free]
+    assert len(bounded[0] & bounded[1]) >= 2 and len(bounded[1] & bounded[2]) >= 4  # min(d of the one before, half of its own)
     assert all(np.allclose(r @ r.T, np.eye(20)) for r in p.rotation)
-    assert len(set(p.free[0]) & set(p.free[1])) >= 3  # shared axes
 
 
 def test_lifts_are_exported():

@@ -62,6 +62,75 @@ def test_bad_vectors(spark):
         src.filter_bad_vectors(df, 2).collect()
 
 
+def test_rounds_and_baselines_over_scans(points):
+    """The same models from a table and from memory where the starts are the same; else over the same points."""
+    from flatspark import baselines
+    from flatspark.plans.data import SampledPoints
+
+    data, local = SparkPoints(points), LocalPoints(X)
+    model = fit_fixed(LocalPoints(X), 3, [1, 2, 2])
+    parts = data.members(model, [0, 2], 10_000, 1)
+    assert all(np.allclose(np.sort(parts[c], 0), np.sort(X[model.assign(X)[0] == c], 0)) for c in (0, 2))
+    assert [len(v) for v in data.members(model, [0, 1], 20, 1).values()] == [20, 20]
+    assert np.allclose(data.farthest(model, 3), local.farthest(model, 3))
+    candidates = [[model, fit_fixed(LocalPoints(X), 1, [q])] for q in (0, 1, 2)]
+    a, b = data.judge(model, candidates), local.judge(model, candidates)
+    assert np.allclose(a[0], b[0]) and a[1] == b[1] and np.isclose(a[2], b[2])
+    basis = np.eye(5)[:2]
+    assert np.allclose(np.sort(data.project(basis).pick(300, 0), 0), np.sort(X[:, :2], 0))
+    boxes = [(X[0], np.array([0, 1]), 1.0), (X[5], np.array([2]), 2.0)]
+    assert (data.count_inside(boxes[:1], boxes) == local.count_inside(boxes[:1], boxes)).all()
+    for fit in (baselines.HierarchicalFlats(3, 1).fit, baselines.AxisBoxes(2, 2.0).fit, lambda d: baselines.global_pca_kmeans(d, 2, 2), lambda d: baselines.random_project_kmeans(d, 2, 2), lambda d: SplitMerge(2, [1, 1], outer_iter=1).fit(SampledPoints(d))):
+        found = scan.transform(points, fit(data))
+        assert found.count() == 300 and found.where("cluster < 0 or cluster > 2").count() == 0
+    pca = baselines.global_pca_kmeans(data, 2, 2)
+    assert np.allclose(np.abs(pca.basis), np.abs(baselines.global_pca_kmeans(local, 2, 2).basis))
+
+
+@pytest.mark.parametrize("few", [2000, 20])
+def test_peeling_over_scans_equals_peeling_in_memory(spark, few, monkeypatch):
+    from flatspark.plans.fit import peel
+
+    kth = costs.kth_largest_by
+    monkeypatch.setattr(costs, "kth_largest_by", lambda v, r: kth(v, r, 8, few))
+    r = np.random.default_rng(3)
+    x = np.concatenate([r.normal(size=(200, 3)) * [5, 1, 0.2], r.normal(size=(101, 3)), np.ones((5, 3)), r.normal(size=(2, 3))])
+    c = np.repeat([0, 1, 2, 3], [200, 101, 5, 2])
+    df = spark.createDataFrame([(i, [float(v) for v in p], int(k)) for i, (p, k) in enumerate(zip(x, c, strict=True))], "point_id long, x array<double>, cluster int").repartition(3)
+    core, rounds = costs.peel_scans(df, 4, 3, [1, 2, 1, 1])
+    left = {i.point_id for i in core.collect()}
+    for k, q in enumerate([1, 2, 1, 1]):
+        mask, sizes = peel(x[c == k], q)
+        assert left & set(np.flatnonzero(c == k).tolist()) == set(np.flatnonzero(c == k)[mask].tolist()), k
+        assert rounds[k] == len(sizes) - 1
+
+
+def test_linkage_and_contrast_in_blocks(points):
+    a, b = points.where("start = 0"), points.where("start <> 0")
+    for kind in ("single", "complete"):
+        assert costs.linkage(a, b, kind, 30).first()[0] == pytest.approx(costs.linkage(a, b, kind).first()[0])
+    assert np.allclose(sorted(map(tuple, costs.contrast(points, a, 30).collect())), sorted(map(tuple, costs.contrast(points, a).collect())))
+
+
+def test_stream_moments_survive_a_restart(spark, tmp_path):
+    from flatspark import streaming as st
+
+    model = FlatModel(np.zeros((2, 2)), [np.empty((0, 2)), np.array([[1.0, 0.0]])], [np.zeros(2)] * 2, [0, 0])
+    r = np.random.default_rng(4)
+    x = r.normal(size=(90, 2)) * 5
+    rows = [(i, [float(v) for v in p]) for i, p in enumerate(x)]
+    for i in range(3):
+        spark.createDataFrame(rows[30 * i : 30 * i + 30], "point_id long, x array<double>").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        if i in (0, 2):  # a new object and a new query each time
+            table = st.MomentTable(spark, str(tmp_path / "moments"), model)
+            st.run_now(spark.readStream.schema("point_id long, x array<double>").parquet(str(tmp_path / "in")), str(tmp_path), batch=table, name="s")
+    got = st.MomentTable(spark, str(tmp_path / "moments"), model).moments()
+    c = model.assign(x)[0]
+    for i in range(2):
+        want = Moments.of(x[c == i])
+        assert got[i].n == want.n and np.allclose(got[i].mean, want.mean) and np.allclose(got[i].scatter, want.scatter)
+
+
 def test_kth_largest(spark):
     values = rng.normal(size=5000).round(2)
     df = spark.createDataFrame([(float(v),) for v in values], "v double")
