@@ -13,7 +13,8 @@ from flatspark import baselines, metrics, oracle
 from flatspark import functions as fn
 from flatspark import sources as src
 from flatspark.dimension import DimRule, feature_dims
-from flatspark.flats import FlatModel, error_curve
+from flatspark.flats import FlatModel
+from flatspark.flats import error_curve as curve_of
 from flatspark.operators import costs, curves, scan
 from flatspark.plans.data import SampledPoints, SparkPoints
 from flatspark.plans.fit import Convergence, SplitMerge, fit_auto, fit_fixed, merge, merge_cost, split_order
@@ -216,7 +217,7 @@ def simplify_curve(spark, sf_dir):
 _RULES = {"density": "dim_density", "second_diff": "dim_second_diff", "second_diff_min": "dim_second_diff_min", "rate_local": "dim_rate_local", "hybrid": "dim_hybrid"}
 
 
-@query(f"{oracle.AXIS_CURVE}, a AS ({oracle.DENSITY}), b AS ({oracle.SECOND}), c AS ({oracle.SECOND_MIN}), e AS ({oracle.RATE}), f AS ({oracle.HYBRID}), r AS (" + " UNION ALL ".join(f"SELECT cluster, '{n}' AS rule, {v} AS q FROM {t}" for (n, v), t in zip(_RULES.items(), "abcef", strict=True)) + " UNION ALL SELECT cluster, 'constant' AS rule, 3 AS q FROM a) SELECT CAST(cluster AS INTEGER) AS cluster, rule, CAST(q AS INTEGER) AS q FROM r")
+@query(f"{oracle.AXIS_CURVE}, q1 AS ({oracle.DENSITY}), q2 AS ({oracle.SECOND}), q3 AS ({oracle.SECOND_MIN}), q4 AS ({oracle.RATE}), q5 AS ({oracle.HYBRID}), r AS (" + " UNION ALL ".join(f"SELECT cluster, '{n}' AS rule, {v} AS q FROM q{i}" for i, (n, v) in enumerate(_RULES.items(), 1)) + " UNION ALL SELECT cluster, 'constant' AS rule, 3 AS q FROM q1) SELECT CAST(cluster AS INTEGER) AS cluster, rule, CAST(q AS INTEGER) AS q FROM r")
 def dim_rules(spark, sf_dir):
     """The rules of the registry on each label's curve; simplified curves (eps > 0) are in dim_rate_features."""
     rules = {"density": DimRule.of("density"), "second_diff": DimRule.of("second_diff"), "second_diff_min": DimRule.of("second_diff", pick="min"), "rate_local": DimRule.of("rate_local"), "hybrid": DimRule.of("hybrid", eps=0.0), "constant": DimRule.of("constant", q=3)}
@@ -374,7 +375,7 @@ def outlier_core(spark, sf_dir):
     p = e.select("point_id", "x", (F.array_position(F.array(*map(F.lit, types)), F.col("event_type")) - 1).cast("int").alias("cluster"))
     core, rounds = costs.peel_scans(p, len(types), 2, [1] * len(types))
     whole, left = (scan.by_column(x, len(types), 2).moments for x in (p, core))
-    rows = [(t, whole[i].n, left[i].n, rounds[i], round(float(error_curve(left[i].spectrum()[0])[1]), 3)) for i, t in enumerate(types)]
+    rows = [(t, whole[i].n, left[i].n, rounds[i], round(float(curve_of(left[i].spectrum()[0])[1]), 3)) for i, t in enumerate(types)]
     return spark.createDataFrame(rows, "event_type string, n long, core long, rounds int, core_sse double")
 
 
