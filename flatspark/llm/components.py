@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from flatspark.llm.common import materialise
+from flatspark.llm.common import discard, materialise
 
 
 def _state(edges: DataFrame) -> tuple:
@@ -20,7 +20,7 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", most_rounds: int =
     smaller ones; after about log(n) rounds every component is a star around its smallest node.
     Neighbourhoods are never gathered: a minimum per node is joined back to the edges, and a node
     with very many edges is one that Spark's skewed joins can split. Each round is written to the
-    shared folder. Loops and repeated edges are allowed; null ends are ignored.
+    shared folder, and the one before deleted. Loops and repeated edges are allowed; null ends are ignored.
     """
     x, y = F.col(a), F.col(b)
     now = edges.where(x != y).select(F.greatest(x, y).alias("u"), F.least(x, y).alias("v")).distinct()
@@ -37,6 +37,7 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", most_rounds: int =
         small = large.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         after = materialise(small.unionAll(least.select("u", F.col("m").alias("v"))).distinct(), "edges")
         before, state = state, _state(after)
+        discard(now, large)
         now = after
         if state == before:
             break

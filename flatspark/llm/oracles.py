@@ -61,6 +61,35 @@ FROM docs d LEFT JOIN hits h ON d.doc_id = h.doc_id LEFT JOIN owners o ON d.doc_
 """
 
 
+SUBSTRINGS = """
+WITH t AS MATERIALIZED (
+  SELECT doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents
+), b AS MATERIALIZED (
+  SELECT doc_id, 500 * j AS first_byte, substr(h, 1000 * j + 1, 1098) AS h FROM t, unnest(range(0, length(h) // 1000 + 1)) AS u(j)
+), w AS MATERIALIZED (
+  SELECT doc_id, b.first_byte + i AS i, substr(h, 2 * i + 1, 100) AS s FROM b, unnest(range(0, greatest(0, length(h) // 2 - 49))) AS u(i)
+), f AS MATERIALIZED (
+  SELECT s, min(doc_id) AS least FROM w GROUP BY s HAVING count(*) > 1
+), g AS (
+  SELECT w.doc_id, w.i, lag(w.i) OVER o AS before FROM w JOIN f ON w.s = f.s AND w.doc_id > f.least WINDOW o AS (PARTITION BY w.doc_id ORDER BY w.i)
+), n AS (
+  SELECT doc_id, i, sum(CASE WHEN before IS NULL OR i > before + 50 THEN 1 ELSE 0 END) OVER (PARTITION BY doc_id ORDER BY i) AS run FROM g
+), r AS MATERIALIZED (
+  SELECT doc_id, run, min(i) AS a, max(i) + 50 AS b FROM n GROUP BY doc_id, run
+), k AS (
+  SELECT doc_id, run, b AS kept_from, coalesce(lead(a) OVER (PARTITION BY doc_id ORDER BY run), -1) AS kept_to FROM r
+  UNION ALL SELECT doc_id, 0, 0, min(a) FROM r GROUP BY doc_id
+), p AS (
+  SELECT k.doc_id, string_agg(CASE WHEN kept_to < 0 THEN substr(h, 2 * kept_from + 1) ELSE substr(h, 2 * kept_from + 1, 2 * (kept_to - kept_from)) END, '' ORDER BY run) AS rest FROM k JOIN t ON t.doc_id = k.doc_id GROUP BY k.doc_id
+), c AS (
+  SELECT doc_id, sum(b - a) AS gone, count(*) AS runs FROM r GROUP BY doc_id
+)
+SELECT t.doc_id, CAST(length(h) // 2 AS BIGINT) AS n_bytes, CAST(coalesce(gone, 0) AS BIGINT) AS n_removed, CAST(coalesce(runs, 0) AS BIGINT) AS n_spans,
+  sha256(unhex(coalesce(rest, h))) AS kept_sha256
+FROM t LEFT JOIN c ON c.doc_id = t.doc_id LEFT JOIN p ON p.doc_id = t.doc_id
+"""
+
+
 def _quality(risk: float = 0.05, delta: float = 0.05) -> str:
     p = risk / len(RULES)
     cells = ", ".join(f"{{'rule': '{r.name}', 'cutoff': {c}, 'over': CASE WHEN {r.measure} > {c} THEN 1 ELSE 0 END}}" for r in RULES for c in r.cutoffs)

@@ -72,15 +72,17 @@ def log_factorial(n: Column) -> Column:
     return F.when(n < 20, F.get(small, n.cast("int"))).otherwise(series)
 
 
-def binomial_tail(n: Column, k: Column, p: float, steps: int = 4096) -> Column:
+def binomial_tail(n: Column, k: Column, p: float) -> Column:
     """P(Bin(n, p) <= k) for k < n*p (else 1): the terms are summed from k downwards, where each is
-    smaller than the one before; beyond `steps` terms the rest is bounded from above by a geometric
-    series, so that the bound still holds."""
+    smaller than the one before. Twelve standard deviations below the mean nothing is left that a
+    double could hold, so that about sqrt(n) steps are exact for any n; the rest is added as a geometric
+    series that bounds it from above."""
+    spread = F.ceil(12 * F.sqrt(n * (p * (1 - p)))) + 50
     first = F.exp(log_factorial(n) - log_factorial(k) - log_factorial(n - k) + k * log(p) + (n - k) * log(1 - p))
     zero = F.struct(first.alias("term"), first.alias("sum"), k.cast("double").alias("i"))
     ratio = lambda a: a["i"] * ((1 - p) / p) / (n - a["i"] + 1)
     done = F.aggregate(
-        F.sequence(F.lit(1), F.greatest(F.lit(1), F.least(k, F.lit(steps).cast("long"))).cast("int")),
+        F.sequence(F.lit(1), F.greatest(F.lit(1), F.least(k, spread)).cast("int")),
         zero,
         lambda a, _: F.struct((a["term"] * ratio(a)).alias("term"), (a["sum"] + a["term"] * ratio(a)).alias("sum"), F.greatest(F.lit(0.0), a["i"] - 1).alias("i")),
         lambda a: a["sum"] + F.when(a["i"] > 0, a["term"] * ratio(a) / (1 - ratio(a))).otherwise(0.0),

@@ -86,4 +86,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_quality_rules": oracles.QUALITY, "op6_decontaminate": oracles.LEAKS, "op7_source_mix": oracles.MIX}
+    return {"op1_suffix_dedup": oracles.SUBSTRINGS, "op2_quality_rules": oracles.QUALITY, "op6_decontaminate": oracles.LEAKS, "op7_source_mix": oracles.MIX}

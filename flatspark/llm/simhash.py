@@ -1,4 +1,6 @@
-"""SimHash near-duplicates by anchor points: a covering code meets every close pair at an anchor."""
+"""SimHash near-duplicates by anchor points: a covering code meets every close pair at an anchor. By default
+fingerprints go to the anchors within the covering radius plus half the threshold, which is complete by
+the halfway argument in links(); reach=2 is the plain form, radius plus threshold."""
 
 from __future__ import annotations
 
@@ -169,7 +171,9 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, distance: int = 2, reach:
     Copies share a fingerprint, and only distinct fingerprints are replicated and compared; links
     and components stay distributed. Texts without words (null ones too) have fingerprint 0 and are
     linked like any other; rows that repeat an id keep a row each, and a null id counts as larger
-    than all (component_id is null where nothing else is reachable).
+    than all (component_id is null where nothing else is reachable). Long texts are hashed in parts and
+    take time in proportion to their length; other columns are not looked at, whatever their names; an
+    empty table gives none.
     """
     fps = materialise(fingerprints(docs, shingle, text_col, id_col), "fingerprints")
     nodes = materialise(fps.groupBy("fp").agg(F.min(F.coalesce("doc_id", F.lit(NO_ID))).alias("least")), "fingerprints")
@@ -292,7 +296,8 @@ def near_copies(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str =
     a group at few comparisons, but it isn't complete. So then all texts that share one of their
     first runs and aren't joined yet are compared too, unless the places of the run rule it out:
     every pair that is similar enough is compared or joined before. Candidates are found for distinct
-    texts only. Null texts count as empty; texts without words are alike; ids don't matter here.
+    texts only. Null texts count as empty; texts without words are alike; ids don't matter here; other
+    columns are not looked at, whatever their names; an empty table gives none.
     """
     rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("doc_id"), rowkey(text_col=text_col).alias("row"), F.col(text_col).alias("text"))
     common = _common_runs(rows, docs.count(), k)
@@ -372,8 +377,9 @@ def keep_representatives(docs: DataFrame, k: int = 5, least: float = 0.8, text_c
     the smallest id, and of rows that share it the one with the smallest text hash."""
     found = near_copies(docs, k, least, text_col, id_col)
     order = F.struct(F.coalesce("doc_id", F.lit(NO_ID)).alias("i"), F.col("row").alias("r"))
-    best = found.groupBy("group").agg(F.min(order).alias("b")).select(F.col("b.i").alias("__i"), F.col("b.r").alias("__r"))
-    named = docs.withColumns({"__i": F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)), "__r": rowkey(text_col=text_col)})
-    one = F.row_number().over(W.partitionBy("__i", "__r").orderBy(F.lit(0)))  # equal rows stay once
-    kept = named.join(best, ["__i", "__r"], "left_semi").withColumn("__n", one).where("__n = 1")
-    return kept.select(*[F.col(f"`{c}`") for c in docs.columns])
+    best = found.groupBy("group").agg(F.min(order).alias("b")).select(F.col("b.i").alias("i"), F.col("b.r").alias("r"))
+    whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc")
+    named = docs.select(whole, F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("i"), rowkey(text_col=text_col).alias("r"))
+    one = F.row_number().over(W.partitionBy("i", "r").orderBy(F.lit(0)))  # equal rows stay once
+    kept = named.join(best, ["i", "r"], "left_semi").withColumn("n", one).where("n = 1")
+    return kept.select(*[F.col("doc").getField(c).alias(c) for c in docs.columns])

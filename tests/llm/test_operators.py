@@ -146,9 +146,10 @@ def test_binomial_tail_is_exact(spark):
     for r in df.collect():
         want = sum(comb(r.n, i) * 0.03**i * 0.97 ** (r.n - i) for i in range(r.k + 1)) if r.k < 0.03 * r.n else 1.0
         assert r.p == pytest.approx(want, rel=1e-6)
-    # cut short, the tail is bounded from above
-    short = spark.createDataFrame([(5000, 100)], "n long, k long").select(quality.binomial_tail(F.col("n"), F.col("k"), 0.03).alias("a"), quality.binomial_tail(F.col("n"), F.col("k"), 0.03, 10).alias("b")).first()
-    assert short.a <= short.b <= 1.2 * short.a
+    # beyond what can be summed term by term: 2 and 40 standard deviations below the mean
+    for n, k, want in ((10**9, 30_000_000 - 10_788, 0.0227512), (10**6, 23_000, 0.0), (20_000, 540, 0.006258)):
+        got = spark.createDataFrame([(n, k)], "n long, k long").select(quality.binomial_tail(F.col("n"), F.col("k"), 0.03)).first()[0]
+        assert got == pytest.approx(want, rel=2e-2, abs=1e-12)
 
 
 def test_cutoffs_limit_false_rejections(spark):
