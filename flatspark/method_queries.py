@@ -301,7 +301,7 @@ def mono_check(spark, sf_dir):
 
 def planted_points_of_orders(spark, sf_dir, seed: int = 0, dims=(12, 12, 12, 12, 12), d: int = 50, balanced: bool = True, rotated: bool = True, dist: str = "normal") -> DataFrame:
     """Points planted on all orders' ids, written once: the methods read them again and again."""
-    return src.stored(spark, planted(spark, sf_dir, plan(d, list(dims), seed, balanced, rotated, dist), "orders", seed))
+    return src.stored(spark, planted(spark, sf_dir, plan(d, list(dims), seed, balanced, rotated, dist), "orders", seed, draw=src.fast_uniform))
 
 
 MIXED = (8, 12, 15, 20, 10)

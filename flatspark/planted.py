@@ -1,7 +1,7 @@
 """Points planted around flats, keyed by the ids of a given table.
 
-Every random number is a uniform from the MD5 of (seed, id, axis), so that any engine and any
-partitioning makes the same points.
+Every random number is a uniform from a hash of (seed, id, axis), so that any partitioning makes the same
+points; with MD5 any engine does, with xxHash64 (draw=fast_uniform) Spark does it many times faster.
 """
 
 from __future__ import annotations
@@ -73,13 +73,18 @@ def plan(d: int, dims: list[int], seed: int, balanced: bool = True, rotated: boo
     return Plan(d, list(dims), cluster_sizes(k, seed, balanced), free, rng.uniform(0, 100, (k, d)), rng.uniform(1, 2, (k, d)) * 2, turn, dist)
 
 
-def planted(spark: SparkSession, sf_dir: str, p: Plan, carrier: str = "orders", seed: int = 0, fraction: float = 1.0) -> DataFrame:
-    """(point_id, truth, x). A point's cluster is where a uniform falls among the clusters' shares. A
-    fraction below 1 leaves points out before they are made (for samples)."""
+def carrier_ids(spark: SparkSession, sf_dir: str, carrier: str) -> DataFrame:
+    """(point_id) of a table's rows: its key, or a long from the MD5 of a key of several columns."""
     columns = CARRIERS[carrier]
     key = F.col(columns[0]).cast("long") if len(columns) == 1 else key_of(*map(F.col, columns))
-    ids = load_table(spark, sf_dir, carrier, columns).select(key.alias("point_id"))
-    u = lambda *what: uniform(F.lit(seed), F.col("point_id"), *what)
+    return load_table(spark, sf_dir, carrier, columns).select(key.alias("point_id"))
+
+
+def planted(spark: SparkSession, sf_dir: str, p: Plan, carrier: str = "orders", seed: int = 0, fraction: float = 1.0, draw=uniform) -> DataFrame:
+    """(point_id, truth, x). A point's cluster is where a uniform falls among the clusters' shares. A
+    fraction below 1 leaves points out before they are made (for samples)."""
+    ids = carrier_ids(spark, sf_dir, carrier)
+    u = lambda *what: draw(F.lit(seed), F.col("point_id"), *what)
     if fraction < 1:
         ids = ids.where(u(F.lit("n")) < fraction)
     cuts = np.round(np.cumsum(p.share)[:-1], 9)
@@ -120,11 +125,11 @@ def rotate(points: DataFrame, turn: list[np.ndarray]) -> DataFrame:
     return points.mapInArrow(run, "point_id long, truth int, x array<double>")
 
 
-def spheres(spark: SparkSession, sf_dir: str, d: int, dims: list[int], carrier: str = "orders", seed: int = 0, fraction: float = 1.0, noise: float = 0.02) -> DataFrame:
+def spheres(spark: SparkSession, sf_dir: str, d: int, dims: list[int], carrier: str = "orders", seed: int = 0, fraction: float = 1.0, noise: float = 0.02, draw=uniform) -> DataFrame:
     """(point_id, truth, x): noisy spheres of dims[i] dimensions, scaled and rotated."""
     k = len(dims)
     p = plan(d, [1] * k, seed, True, True)
-    df = planted(spark, sf_dir, Plan(d, [0] * k, p.share, [[] for _ in dims], np.zeros((k, d)), np.ones((k, d)), None, "normal"), carrier, seed, fraction)
+    df = planted(spark, sf_dir, Plan(d, [0] * k, p.share, [[] for _ in dims], np.zeros((k, d)), np.ones((k, d)), None, "normal"), carrier, seed, fraction, draw)
     rng = np.random.default_rng(seed + 7)
     radius, centre = rng.uniform(20, 40, k), rng.uniform(0, 100, (k, d))
 
