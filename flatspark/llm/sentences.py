@@ -24,49 +24,72 @@ NEAR = 4
 LOCAL = 1 << 21
 
 
-def cuts(words: list[bytes], most_words: int) -> list[int]:
-    """Where a long sentence is cut: before each word whose hash is the least within NEAR words on
-    either side, and after every most_words words without such a one. The places depend on the words
-    around them only, so that a passage is cut alike wherever it stands in a sentence."""
-    h = np.array([xxh3_64_intdigest(w) for w in words], np.uint64)
-    padded = np.full(len(h) + 2 * NEAR, np.iinfo(np.uint64).max, np.uint64)
-    padded[NEAR:-NEAR] = h
-    around = np.lib.stride_tricks.sliding_window_view(padded, 2 * NEAR + 1)
-    least = np.flatnonzero((h == around.min(1)) & (h < around[:, :NEAR].min(1)))
+def least_places(sentences: list[list[bytes]]) -> list[list[int]]:
+    """Of each list of words the places, but the first, of the words whose hash is the least within NEAR
+    words on either side: they depend on the words around them only. All lists in one go."""
+    if not sentences:
+        return []
+    gap = [_MOST] * NEAR
+    hashes = [*gap]
+    begin = []
+    for words in sentences:
+        begin.append(len(hashes))
+        hashes += map(xxh3_64_intdigest, words)
+        hashes += gap
+    h = np.array(hashes, np.uint64)
+    n = len(h) - 2 * NEAR
+    mid = h[NEAR : NEAR + n]
+    least = np.ones(n, bool)
+    for k in range(1, NEAR + 1):
+        least &= (mid < h[NEAR - k : NEAR - k + n]) & (mid <= h[NEAR + k : NEAR + k + n])
+    at = np.flatnonzero(least) + NEAR
+    out = []
+    for words, a, i, j in zip(sentences, begin, np.searchsorted(at, begin).tolist(), np.searchsorted(at, [a + len(w) for w, a in zip(sentences, begin, strict=True)]).tolist(), strict=True):
+        out.append([c for c in (at[i:j] - a).tolist() if c])
+    return out
+
+
+_MOST = (1 << 64) - 1
+
+
+def cuts(n: int, places: list[int], most_words: int) -> list[int]:
+    """Where a sentence of n words is cut: at the places, and after every most_words words without one."""
     out: list[int] = []
     last = 0
-    for c in [*least.tolist(), len(words)]:
+    for c in [*places, n]:
         out += range(last + most_words, c, most_words)
-        if 0 < c < len(words):
-            out.append(c)
+        out.append(c)
         last = c
     return out
 
 
 def units(data: bytes, most_words: int = 16) -> list[tuple[int, int, bytes, int]]:
     """(start, end, words, number of words) of each sentence, words in lower case (A-Z) and joined by
-    single spaces; a sentence of more than most_words words is several units (see cuts). Units without
-    words join the one before."""
-    out: list[tuple[int, int, bytes, int]] = []
+    single spaces. A sentence of more than most_words words is several units, cut where its words say
+    (least_places), so that a passage is cut alike wherever it stands in a sentence. Units without words
+    join the one before."""
+    found: list[list] = []
     at, low = 0, data.lower()
     last = 0  # of the end before; blanks before the first word join what follows
     for e in [*[m.end() for m in END.finditer(data)], len(data)]:
         words = low[last:e].split()
         last = e
-        if not words:
-            if out:
-                a, _, w, n = out[-1]
-                out[-1] = (a, e, w, n)
-                at = e
-            continue
+        if words:
+            found.append([at, e, words])
+            at = e
+        elif found:
+            found[-1][1] = at = e
+    long = iter(least_places([w for _, _, w in found if len(w) > most_words]))
+    out: list[tuple[int, int, bytes, int]] = []
+    for a, e, words in found:
         if len(words) <= most_words:
-            out.append((at, e, b" ".join(words), len(words)))
-        else:
-            places = [m.start() for m in WORD.finditer(data, at, e)]
-            edges = [0, *cuts(words, most_words), len(words)]
-            for i, j in zip(edges[:-1], edges[1:], strict=True):
-                out.append((at if i == 0 else places[i], e if j == len(words) else places[j], b" ".join(words[i:j]), j - i))
-        at = e
+            out.append((a, e, b" ".join(words), len(words)))
+            continue
+        places = [m.start() for m in WORD.finditer(data, a, e)]
+        i = 0
+        for j in cuts(len(words), next(long), most_words):
+            out.append((a if i == 0 else places[i], e if j == len(words) else places[j], b" ".join(words[i:j]), j - i))
+            i = j
     return out
 
 
@@ -116,10 +139,10 @@ def _emit(k: int, least_words: int, most_words: int):
             for d, row, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
                 found = units((text.as_py() or "").encode(), most_words)
                 low = (row & 0x7FFFFFFF) << 32
-                for i, j in spans(found, k, least_words):
-                    h.append(digest(found, i, j))
-                    doc.append(d)
-                    at.append(low | i)
+                runs = spans(found, k, least_words)
+                h += [digest(found, i, j) for i, j in runs]
+                doc += [d] * len(runs)
+                at += [low | i for i, _ in runs]
                 if len(h) >= LOCAL:
                     yield flush(h, doc, at)
                     h, doc, at = [], [], []
