@@ -18,7 +18,7 @@ from flatspark.flats import error_curve as curve_of
 from flatspark.operators import costs, curves, scan
 from flatspark.plans.data import SampledPoints, SparkPoints
 from flatspark.plans.fit import Convergence, SplitMerge, fit_auto, fit_fixed, merge, merge_cost, split_order
-from flatspark.planted import plan, planted
+from flatspark.planted import plan, planted, scattered
 
 Query = Callable[[SparkSession, str], DataFrame]
 CENTRES = [(1.0, 4.0), (2.0, 12.0), (3.0, 20.0)]
@@ -301,7 +301,7 @@ def mono_check(spark, sf_dir):
 
 def planted_points_of_orders(spark, sf_dir, seed: int = 0, dims=(12, 12, 12, 12, 12), d: int = 50, balanced: bool = True, rotated: bool = True, dist: str = "normal") -> DataFrame:
     """Points planted on all orders' ids, written once: the methods read them again and again."""
-    return src.stored(spark, planted(spark, sf_dir, plan(d, list(dims), seed, balanced, rotated, dist), "orders", seed, draw=src.fast_uniform))
+    return src.stored(spark, scattered(spark, sf_dir, plan(d, list(dims), seed, balanced, rotated, dist), "orders", seed))
 
 
 MIXED = (8, 12, 15, 20, 10)

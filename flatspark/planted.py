@@ -1,7 +1,8 @@
 """Points planted around flats, keyed by the ids of a given table.
 
 Every random number is a uniform from a hash of (seed, id, axis), so that any partitioning makes the same
-points; with MD5 any engine does, with xxHash64 (draw=fast_uniform) Spark does it many times faster.
+points. planted() takes it from MD5 in SQL expressions, so that any engine makes the same ones; scattered()
+makes them in numpy batches, many times faster, for the experiments.
 """
 
 from __future__ import annotations
@@ -80,11 +81,11 @@ def carrier_ids(spark: SparkSession, sf_dir: str, carrier: str) -> DataFrame:
     return load_table(spark, sf_dir, carrier, columns).select(key.alias("point_id"))
 
 
-def planted(spark: SparkSession, sf_dir: str, p: Plan, carrier: str = "orders", seed: int = 0, fraction: float = 1.0, draw=uniform) -> DataFrame:
+def planted(spark: SparkSession, sf_dir: str, p: Plan, carrier: str = "orders", seed: int = 0, fraction: float = 1.0) -> DataFrame:
     """(point_id, truth, x). A point's cluster is where a uniform falls among the clusters' shares. A
     fraction below 1 leaves points out before they are made (for samples)."""
     ids = carrier_ids(spark, sf_dir, carrier)
-    u = lambda *what: draw(F.lit(seed), F.col("point_id"), *what)
+    u = lambda *what: uniform(F.lit(seed), F.col("point_id"), *what)
     if fraction < 1:
         ids = ids.where(u(F.lit("n")) < fraction)
     cuts = np.round(np.cumsum(p.share)[:-1], 9)
@@ -125,25 +126,84 @@ def rotate(points: DataFrame, turn: list[np.ndarray]) -> DataFrame:
     return points.mapInArrow(run, "point_id long, truth int, x array<double>")
 
 
-def spheres(spark: SparkSession, sf_dir: str, d: int, dims: list[int], carrier: str = "orders", seed: int = 0, fraction: float = 1.0, noise: float = 0.02, draw=uniform) -> DataFrame:
+class Draws:
+    """Uniforms in [0, 1) of some ids, by axis and purpose: a hash of all of these."""
+
+    def __init__(self, ids: np.ndarray, seed: int):
+        self.key = _mix(ids.view(np.uint64) + np.uint64(seed + 1) * np.uint64(0x9E3779B97F4A7C15))
+
+    def __call__(self, purpose: int, axes: int = 1) -> np.ndarray:
+        odd = (np.arange(axes, dtype=np.uint64) * np.uint64(16) + np.uint64(purpose)) * np.uint64(0xD1B54A32D192ED03)
+        return (_mix(self.key[:, None] + odd[None, :]) >> np.uint64(11)).astype(float) / float(1 << 53)
+
+    def normal(self, purpose: int, axes: int) -> np.ndarray:
+        return np.sqrt(-2 * np.log(1 - self(purpose, axes))) * np.cos(2 * np.pi * self(purpose + 1, axes))
+
+
+def _mix(x: np.ndarray) -> np.ndarray:
+    """Spreads the bits of 64-bit numbers (a published finaliser)."""
+    with np.errstate(over="ignore"):
+        x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+        x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+        return x ^ (x >> np.uint64(31))
+
+
+def _of_ids(ids: DataFrame, seed: int, share: np.ndarray, fraction: float, make) -> DataFrame:
+    """(point_id, truth, x) with x = make(draws, truth); a fraction below 1 leaves points out before they are made."""
+    cuts = np.cumsum(share)[:-1]
+
+    def run(batches):
+        for b in batches:
+            point = b.column(0).to_numpy()
+            draws = Draws(point, seed)
+            if fraction < 1:
+                point = point[draws(0)[:, 0] < fraction]
+                draws = Draws(point, seed)
+            if not len(point):
+                continue
+            truth = np.searchsorted(cuts, draws(1)[:, 0], "right")
+            x = make(draws, truth)
+            offsets = pa.array(np.arange(0, x.size + 1, x.shape[1]), pa.int32())
+            yield pa.RecordBatch.from_arrays([pa.array(point), pa.array(truth, pa.int32()), pa.ListArray.from_arrays(offsets, pa.array(x.ravel()))], ["point_id", "truth", "x"])
+
+    return ids.mapInArrow(run, "point_id long, truth int, x array<double>")
+
+
+def scattered(spark: SparkSession, sf_dir: str, p: Plan, carrier: str = "orders", seed: int = 0, fraction: float = 1.0) -> DataFrame:
+    """(point_id, truth, x): as planted(), from other random numbers."""
+
+    def make(draws: Draws, truth: np.ndarray) -> np.ndarray:
+        noise = (draws(2, p.d) - 0.5) * 15.0 if p.dist == "uniform" else draws.normal(2, p.d)
+        if p.dist == "mog":  # one of four Gaussians along the axis
+            noise += 4.0 * (np.floor(draws(4, p.d) * 4.0) - 1.5)
+        if p.dist != "uniform":
+            noise *= p.width[truth]
+        x = p.centre[truth] + noise
+        spread = draws(5, p.d) * 100.0
+        for i, free in enumerate(p.free):
+            mine = np.flatnonzero(truth == i)
+            x[np.ix_(mine, free)] = spread[np.ix_(mine, free)]
+            if p.rotation is not None:
+                x[mine] = x[mine] @ p.rotation[i].T
+        return x
+
+    return _of_ids(carrier_ids(spark, sf_dir, carrier), seed, p.share, fraction, make)
+
+
+def spheres(spark: SparkSession, sf_dir: str, d: int, dims: list[int], carrier: str = "orders", seed: int = 0, fraction: float = 1.0, noise: float = 0.02) -> DataFrame:
     """(point_id, truth, x): noisy spheres of dims[i] dimensions, scaled and rotated."""
     k = len(dims)
     p = plan(d, [1] * k, seed, True, True)
-    df = planted(spark, sf_dir, Plan(d, [0] * k, p.share, [[] for _ in dims], np.zeros((k, d)), np.ones((k, d)), None, "normal"), carrier, seed, fraction, draw)
     rng = np.random.default_rng(seed + 7)
     radius, centre = rng.uniform(20, 40, k), rng.uniform(0, 100, (k, d))
 
-    def run(batches):
-        for b in batches:
-            if not b.num_rows:
-                continue
-            truth, g = b.column(1).to_numpy(zero_copy_only=False), matrix(b.column(2)).copy()
-            for i, s in enumerate(dims):
-                y = g[truth == i]
-                ball = np.zeros_like(y)
-                ball[:, : s + 1] = y[:, : s + 1] / np.maximum(np.linalg.norm(y[:, : s + 1], axis=1, keepdims=True), 1e-12)
-                g[truth == i] = (radius[i] * (ball + noise * np.where(np.arange(d) > s, y, 0))) @ p.rotation[i].T + centre[i]
-            offsets = pa.array(np.arange(0, g.size + 1, d), pa.int32())
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.ListArray.from_arrays(offsets, pa.array(g.ravel()))], ["point_id", "truth", "x"])
-
-    return df.mapInArrow(run, "point_id long, truth int, x array<double>")
+    def make(draws: Draws, truth: np.ndarray) -> np.ndarray:
+        g = draws.normal(2, d)
+        for i, s in enumerate(dims):
+            y = g[truth == i]
+            ball = np.zeros_like(y)
+            ball[:, : s + 1] = y[:, : s + 1] / np.maximum(np.linalg.norm(y[:, : s + 1], axis=1, keepdims=True), 1e-12)
+            g[truth == i] = (radius[i] * (ball + noise * np.where(np.arange(d) > s, y, 0))) @ p.rotation[i].T + centre[i]
+        return g
+
+    return _of_ids(carrier_ids(spark, sf_dir, carrier), seed, p.share, fraction, make)

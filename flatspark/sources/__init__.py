@@ -70,12 +70,6 @@ def uniform(*parts: Column) -> Column:
     return h.cast("double") / 4294967296.0
 
 
-def fast_uniform(*parts: Column) -> Column:
-    """A number in [0, 1) from Spark's xxHash64 of the parts: the same points whatever the partitioning, and
-    many times faster than uniform(), but not from other engines."""
-    return F.shiftrightunsigned(F.xxhash64(*parts), 11).cast("double") / float(1 << 53)
-
-
 def points_from_text(df: DataFrame, point_id: Column, text: Column, buckets: int = 300, n: int = 3) -> DataFrame:
     """Unit vectors of hashed character n-gram counts (lower case)."""
     t = F.lower(F.coalesce(text, F.lit("")))

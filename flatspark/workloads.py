@@ -27,8 +27,8 @@ from flatspark.flats import FlatModel, error_curve
 from flatspark.operators import scan
 from flatspark.plans.data import LocalPoints, SampledPoints, SparkPoints
 from flatspark.plans.fit import SplitMerge, fit_auto, fit_fixed
-from flatspark.planted import Plan, carrier_ids, plan, planted, poisson_dims, spheres
-from flatspark.sources import fast_uniform, stored
+from flatspark.planted import Plan, carrier_ids, plan, poisson_dims, scattered, spheres
+from flatspark.sources import stored
 
 #: Points that a method fits on.
 MOST = 8000
@@ -150,7 +150,7 @@ def accuracy(spark: SparkSession, sf_dir: str, groups: list[tuple[list[Setting],
     settings = [s for g in groups for s in g[0]]
     plans = [p for g in groups for p in g[1]]
     n = carrier_ids(spark, sf_dir, carrier).count()
-    return scored(spark, settings, lambda i, share: planted(spark, sf_dir, plans[i], carrier, settings[i].seed, share, fast_uniform), n)
+    return scored(spark, settings, lambda i, share: scattered(spark, sf_dir, plans[i], carrier, settings[i].seed, share), n)
 
 
 def orthogonal(spark, sf_dir, qs=(15, 20, 25, 30, 35), seeds=(0,)) -> DataFrame:
@@ -195,7 +195,7 @@ def cluster_dims(spark, sf_dir, q: int = 35, seed: int = 0) -> DataFrame:
     """Found and true dimensions of the matched clusters, and the confusion's cells, of each method on one
     data set with variable dimensions and unbalanced sizes."""
     settings, plans = planted_settings("variable, unbalanced", (q,), True, False, seeds=(seed,), methods=("hierarchical", "plain", "split_merge"))
-    conf, models = compare(spark, settings, lambda i, share: planted(spark, sf_dir, plans[i], "lineitem", seed, share, fast_uniform), carrier_ids(spark, sf_dir, "lineitem").count())
+    conf, models = compare(spark, settings, lambda i, share: scattered(spark, sf_dir, plans[i], "lineitem", seed, share), carrier_ids(spark, sf_dir, "lineitem").count())
     found = spark.createDataFrame([(m, oc, int(v)) for (_, m), model in models.items() for oc, v in enumerate(model.dims)], "method string, oc int, q int")
     true = spark.createDataFrame(list(enumerate(settings[0].dims)), "ic int, true_q int")
     cells = conf.groupBy("method", "oc").agg(F.array_sort(F.collect_list(F.struct("ic", "cnt"))).alias("cells"))
@@ -209,14 +209,14 @@ def _traces(spark, found) -> DataFrame:
 
 def convergence(spark, sf_dir, q: int = 30, seed: int = 1) -> DataFrame:
     """Total error by iteration over all points, plain and with splits and merges, d = 100, 5 clusters."""
-    p = stored(spark, planted(spark, sf_dir, plan(100, [q] * 5, seed, True), "lineitem", seed, draw=fast_uniform))
+    p = stored(spark, scattered(spark, sf_dir, plan(100, [q] * 5, seed, True), "lineitem", seed))
     return _traces(spark, [("plain", fit_fixed(SparkPoints(p), 5, [q] * 5, seed)), ("split_merge", SplitMerge(5, [q] * 5, seed=seed).fit(SparkPoints(p)))])
 
 
 def dims_trace(spark, sf_dir) -> DataFrame:
     """How found dimensions change by iteration; the true ones are 32, 34, 35, 36 and 24. With and without
     the mean dimension as a hint, for both methods."""
-    p = stored(spark, planted(spark, sf_dir, plan(100, [32, 34, 35, 36, 24], 2), "orders", 2, draw=fast_uniform))
+    p = stored(spark, scattered(spark, sf_dir, plan(100, [32, 34, 35, 36, 24], 2), "orders", 2))
     found = []
     for hint, name in ((None, ""), (32, "_hint")):
         found += [(f"plain{name}", fit_auto(SparkPoints(p), 5, seed=2, dim_hint=hint)), (f"split_merge{name}", SplitMerge(5, "auto", seed=2, dim_hint=hint).fit(SparkPoints(p)))]
@@ -226,8 +226,8 @@ def dims_trace(spark, sf_dir) -> DataFrame:
 def curves(spark, sf_dir) -> DataFrame:
     """Error curves of a dense set (50 of 100 dimensions), of one cluster of a planted set, and of
     embeddings, which have no elbow; all points of each."""
-    dense = planted(spark, sf_dir, plan(100, [50], 4), "part", 4, draw=fast_uniform).withColumn("c", F.lit(0))
-    cluster = planted(spark, sf_dir, plan(100, [50] * 5, 5), "customer", 5, draw=fast_uniform).withColumn("c", F.when(F.col("truth") == 0, 0).otherwise(-1))
+    dense = scattered(spark, sf_dir, plan(100, [50], 4), "part", 4).withColumn("c", F.lit(0))
+    cluster = scattered(spark, sf_dir, plan(100, [50] * 5, 5), "customer", 5).withColumn("c", F.when(F.col("truth") == 0, 0).otherwise(-1))
     loose = src.embedding_points(spark, sf_dir).withColumn("c", F.lit(0))
     rows = []
     for name, p, d in (("dense", dense, 100), ("one cluster", cluster, 100), ("scattered", loose, 64)):
@@ -243,7 +243,7 @@ def round_shapes(spark, sf_dir, qs=(20, 30, 40, 50, 60), seeds=(0,), d: int = 10
 
     def make(i: int, share: float) -> DataFrame:
         s = settings[i]
-        p = spheres(spark, sf_dir, d, [v - 1 for v in s.dims], "lineitem", s.seed, share, draw=fast_uniform)
+        p = spheres(spark, sf_dir, d, [v - 1 for v in s.dims], "lineitem", s.seed, share)
         x = fn.lift(F.col("x"))
         scale = F.lit(1 / 100.0)  # the new axis nearer to the others' scale
         return p.select("point_id", "truth", F.concat(F.col("x"), F.array(F.element_at(x, -1) * scale)).alias("x"))
@@ -340,7 +340,7 @@ def scaling(spark, sf_dir, shares=(0.25, 0.5, 1.0), ds=(10, 20, 50, 100)) -> Dat
     rows = []
     for d in ds:
         dims = [max(1, d // 3)] * 5
-        whole = stored(spark, planted(spark, sf_dir, plan(d, dims, 5), "lineitem", 5, draw=fast_uniform))
+        whole = stored(spark, scattered(spark, sf_dir, plan(d, dims, 5), "lineitem", 5))
         for share in shares:
             p = whole.where(F.pmod(F.xxhash64("point_id"), F.lit(1000)) < int(1000 * share))
             data = SparkPoints(p)
@@ -360,7 +360,7 @@ def sampling(spark, sf_dir, sizes=(1, 2, 3, 10), d: int = 50, seed: int = 6) ->
     """Split and merge with flats from the best of several samples of 1 to 10 times d points, judged over
     all points, against exact flats: error ratio, mismatch, scans and decompositions."""
     dims = [12] * 5
-    p = stored(spark, planted(spark, sf_dir, plan(d, dims, seed), "orders", seed, draw=fast_uniform))
+    p = stored(spark, scattered(spark, sf_dir, plan(d, dims, seed), "orders", seed))
     rows, exact = [], None
     for s in (None, *sizes):
         data = SparkPoints(p) if s is None else SampledPoints(SparkPoints(p), s * d)
@@ -390,7 +390,7 @@ def parameters(spark, sf_dir) -> DataFrame:
         own = {key: value} if key not in ("alpha", "beta", "eps") else {}
         return SplitMerge(5, "auto", rule, outer_iter=6, seed=s.seed, **own).fit(data)
 
-    return scored(spark, settings, lambda i, share: planted(spark, sf_dir, p, "orders", 7, share, fast_uniform), carrier_ids(spark, sf_dir, "orders").count(), fit)
+    return scored(spark, settings, lambda i, share: scattered(spark, sf_dir, p, "orders", 7, share), carrier_ids(spark, sf_dir, "orders").count(), fit)
 
 
 QUERIES = {

@@ -153,3 +153,22 @@ def test_readers(spark, tmp_path):
     for kind in ("csv", "json", "orc", "parquet"):
         df.write.format(kind).save(str(tmp_path / kind))
         assert src.read_as(spark, str(tmp_path / kind), kind, "a long, b string").count() == 3
+
+
+def test_scattered_points_do_not_depend_on_partitions(spark, sf):
+    from flatspark.planted import _of_ids, carrier_ids, plan, scattered, spheres
+
+    p = plan(6, [2, 3], 1, balanced=False)
+    ids = carrier_ids(spark, sf, "lineitem")
+    assert ids.count() == ids.distinct().count() == spark.read.parquet(f"{sf}/lineitem.parquet").count()
+    a = {r.point_id: (r.truth, tuple(r.x)) for r in scattered(spark, sf, p, "customer", 1).collect()}
+    part = {r.point_id: (r.truth, tuple(r.x)) for r in scattered(spark, sf, p, "customer", 1, 0.4).collect()}
+    assert 0.2 * len(a) < len(part) < 0.6 * len(a) and all(a[i] == v for i, v in part.items())
+    shuffled = _of_ids(spark.createDataFrame([(i,) for i in a], "point_id long").repartition(7), 1, p.share, 1.0, lambda draws, truth: draws(3, 6))
+    again = _of_ids(spark.createDataFrame([(i,) for i in a], "point_id long"), 1, p.share, 1.0, lambda draws, truth: draws(3, 6))
+    assert sorted(map(str, shuffled.collect())) == sorted(map(str, again.collect()))
+    draws = np.array([v for r in again.collect() for v in r.x])
+    assert abs(draws.mean() - 0.5) < 0.05 and abs(draws.std() - 12**-0.5) < 0.03
+    ball = spheres(spark, sf, 4, [2], "customer", 1, noise=0.0).collect()
+    m = Moments.of(np.array([r.x for r in ball]))
+    assert m.spectrum()[0][3] < 1e-6 * m.spectrum()[0][0]  # a sphere of two dimensions lies in a flat of three
