@@ -261,12 +261,12 @@ def sphere_of(centre: np.ndarray, normal: np.ndarray) -> tuple[np.ndarray, float
 
 
 def side_of_plane(y, centre, normal):
-    """-1 inside, 0 on, 1 outside: the side of the hyperplane on which a lifted point y lies, as a column;
-    within a millionth of the scale it counts as on."""
-    from pyspark.sql import Column
-
-    off: Column = fn.dot(F.zip_with(y, fn.vec(centre), lambda a, b: a - b), fn.vec(normal if normal[-1] > 0 else -normal))
-    return F.when(F.abs(off) <= 1e-6 * float(np.abs(centre).max()), 0).otherwise(F.signum(off)).cast("int")
+    """-1 inside, 0 on, 1 outside: the side of the hyperplane on which a lifted point y lies, as a column.
+    Divided by the normal's last part, the distance from the plane is that from the sphere's centre, squared,
+    less the radius squared; up to two millionths of the latter count as on."""
+    radius = sphere_of(np.asarray(centre, float), np.asarray(normal, float))[1]
+    off = fn.dot(F.zip_with(y, fn.vec(centre), lambda a, b: a - b), fn.vec(np.asarray(normal) / normal[-1]))
+    return F.when(F.abs(off) <= 2e-6 * radius**2, 0).otherwise(F.signum(off)).cast("int")
 
 
 def lifted_sphere(spark, sf_dir, noise: float = 1.0) -> DataFrame:
