@@ -15,7 +15,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from flatspark.llm.common import NO_ID, materialise, mix64, rowkey, utf8
+from flatspark.llm.common import NO_ID, discard, materialise, mix64, rowkey, utf8
 from flatspark.llm.components import components
 
 WORDS = re.compile(rb"[^\x20\x09-\x0D]+")
@@ -340,13 +340,13 @@ def near_copies(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str =
         """Those of the pairs (a, b) that are similar enough, both ways round counted once. The first
         runs, a fifth of all, rule out most of the others, so that few texts are read again."""
         pairs = pairs.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-        pairs = materialise(pairs, "pairs")
+        asked = materialise(pairs, "pairs")
         x, y = (nodes.select(F.col("row").alias(r), F.col("first").alias(f), F.col("n").alias(n)) for r, f, n in (("a", "x", "n"), ("b", "y", "m")))
-        pairs = pairs.join(x, "a").join(y, "b").select("a", "b", "x", "y", "n", "m").mapInArrow(_prefixes_allow(least), "a long, b long")
+        pairs = asked.join(x, "a").join(y, "b").select("a", "b", "x", "y", "n", "m").mapInArrow(_prefixes_allow(least), "a long, b long")
         pairs = materialise(pairs, "pairs")
         wanted = pairs.select(F.col("a").alias("row")).unionAll(pairs.select(F.col("b").alias("row"))).distinct()
-        wanted = materialise(wanted.join(nodes.select("row", "doc_id"), "row"), "wanted")
-        wanted = F.broadcast(wanted) if wanted.count() <= MOST_WANTED else wanted
+        named = materialise(wanted.join(nodes.select("row", "doc_id"), "row"), "wanted")
+        wanted = F.broadcast(named) if named.count() <= MOST_WANTED else named
 
         def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for b in batches:
@@ -356,7 +356,9 @@ def near_copies(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str =
         runs = rows.join(wanted, ["doc_id", "row"]).select("row", "text").dropDuplicates(["row"]).mapInArrow(cut, "row long, runs array<long>")
         runs = materialise(runs, "runs")
         both = pairs.join(runs.toDF("a", "x"), "a").join(runs.toDF("b", "y"), "b").select("a", "b", "x", "y")
-        return materialise(both.mapInArrow(_similar(least), "a long, b long"), "similar")
+        similar = materialise(both.mapInArrow(_similar(least), "a long, b long"), "similar")
+        discard(asked, pairs, named, runs)
+        return similar
 
     edges = compared(across.unionAll(within).unionAll(starred))
     # what is joined needs no more comparing: of a run's texts, those outside its largest group meet all others
@@ -368,8 +370,9 @@ def near_copies(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str =
     strays = split.join(largest, "run").where("x.root <> top").select("run", F.col("x").alias("y"))
     apart = strays.join(split, "run").where((F.col("x.root") != F.col("y.root")) & may_match("x", "y"))
     edges = edges.unionAll(compared(apart.select(F.col("x.row").alias("a"), F.col("y.row").alias("b"))))
-    roots = components(edges)
-    return seen.select("doc_id", "row").join(roots, F.col("row") == F.col("node"), "left").select(F.when(F.col("doc_id") != NO_ID, F.col("doc_id")).alias("doc_id"), "row", F.coalesce("root", "row").alias("group"))
+    last = components(edges)
+    discard(nodes, heads, met, roots, split)
+    return seen.select("doc_id", "row").join(last, F.col("row") == F.col("node"), "left").select(F.when(F.col("doc_id") != NO_ID, F.col("doc_id")).alias("doc_id"), "row", F.coalesce("root", "row").alias("group"))
 
 
 def keep_representatives(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:

@@ -152,6 +152,29 @@ def test_binomial_tail_is_exact(spark):
         assert got == pytest.approx(want, rel=2e-2, abs=1e-12)
 
 
+def test_sql_agrees_where_cutoffs_are_certified(spark):
+    """At sf0.1, where there are labels enough: SQL and Spark reject the same documents beyond the base rules."""
+    import duckdb
+
+    from flatspark.llm import oracles, queries
+
+    sf = "/root/testdata/sf0.1"
+    con = duckdb.connect()
+    for t in ("documents", "labels"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    want = dict(con.execute(f"SELECT doc_id, kept FROM ({oracles.QUALITY})").fetchall())
+    got = queries.op2_quality_rules(spark, sf).select("doc_id", "base_failed", "kept").collect()
+    assert {r.doc_id: r.kept for r in got} == want
+    assert sum(not r.kept and not r.base_failed for r in got) > 100
+
+
+def test_op1_sql(spark, duck, sf):
+    from flatspark.llm import oracles, queries
+
+    cols = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"]
+    assert by_key(queries.op1_suffix_dedup(spark, sf), cols) == Counter(map(tuple, duck.execute(f"SELECT {', '.join(cols)} FROM ({oracles.SUBSTRINGS})").fetchall()))
+
+
 def test_cutoffs_limit_false_rejections(spark):
     r = random.Random(1)
     rows = [(i, "en" if i % 3 else "de", int(i % 10 > 0), (r.random() * (0.02 if i % 10 else 0.9))) for i in range(20_000)]
