@@ -18,6 +18,8 @@ PATTERNS = {
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
 }
 TERM = r"\p{L}[\p{L}\p{N}]{3,}"
+#: Every match of a valid kind contains one of these; texts without them need no second look.
+MAYBE = r"@[A-Za-z0-9-]|[0-9]\.[0-9]+\.[0-9]+\.[0-9]|\+[0-9]|[0-9](?:[\x20-]?[0-9]){13}"
 #: What a text must contain for a pattern to be tried.
 NEEDS = {"email": "@", "ip": ".", "phone": "+"}
 #: Lengths are prefix-summed in blocks, so that a text with very many matches isn't quadratic.
@@ -247,8 +249,11 @@ def sanitise(docs: DataFrame, threshold: float = 0.8, support: int = 3, text_col
     terms = _term_spans(docs, found, threshold, support, text_col).select("row", "start", F.lit(4).alias("kind"), "end")
     base = found.where(F.size("base") > 0).dropDuplicates(["row"]).select("row", F.explode("base").alias("b")).select("row", "b.start", "b.kind", "b.end")
     spans = materialise(_apart(base.unionAll(terms)), "spans").select(F.col("row").alias("__row"), F.col("spans").alias("__spans"))
-    whole = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__doc"), text_key(F.col(text_col)).alias("__key"))
-    out = whole.join(spans, F.col("__key") == F.col("__row"), "left")
+    whole = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__doc"), F.col(text_col).alias("__t"))
+    maybe = F.coalesce(F.col("__t").rlike(MAYBE), F.lit(False))
+    # only texts that may hold an entity are shuffled to their spans
+    held = whole.where(maybe).select("__doc", text_key(F.col("__t")).alias("__key")).join(spans, F.col("__key") == F.col("__row"), "left").select("__doc", "__spans")
+    out = held.unionAll(whole.where(~maybe).select("__doc", F.lit(None).cast(spans.schema["__spans"].dataType).alias("__spans")))
     was = F.col("__doc").getField(text_col)
-    text = F.when(F.col("__spans").isNull() | was.isNull(), was).otherwise(redacted(was, F.col("__spans")))
+    text = F.when(F.col("__spans").isNull(), was).otherwise(redacted(was, F.col("__spans")))
     return out.select(*[(text if c == text_col else F.col("__doc").getField(c)).alias(c) for c in docs.columns])

@@ -291,11 +291,11 @@ def near_copies(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str =
 
     A fingerprint of word runs changes in many bits at such a similarity; one of distinct words does
     so in few. Each text has several of these, any of which within two bits of another's makes the
-    two candidates, by the same anchors as links(); so do a text's first runs (see prefix) with the
-    least text that has the same. Each candidate pair's runs are compared in full. That joins most of
-    a group at few comparisons, but it isn't complete. So then all texts that share one of their
-    first runs and aren't joined yet are compared too, unless the places of the run rule it out:
-    every pair that is similar enough is compared or joined before. Candidates are found for distinct
+    two candidates, by the same anchors as links(). Each candidate pair's runs are compared in full.
+    Then texts that aren't joined by that meet by their first runs (see prefix), each with the least text
+    that has the same. That joins most of a group at few comparisons, but it isn't complete. So last
+    all texts that share one of their first runs and aren't joined yet are compared too, unless the
+    places of the run rule it out: every pair that is similar enough is compared or joined before. Candidates are found for distinct
     texts only. Null texts count as empty; texts without words are alike; ids don't matter here; other
     columns are not looked at, whatever their names; an empty table gives none.
     """
@@ -332,10 +332,6 @@ def near_copies(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str =
         left = F.least(F.col(f"{x}.n") - F.col(f"{x}.at"), F.col(f"{y}.n") - F.col(f"{y}.at"))
         return left * (1 + least) >= least * (F.col(f"{x}.n") + F.col(f"{y}.n")) - 1e-6
 
-    member = F.struct("row", "at", "n")
-    starred = met.groupBy("run").agg(F.min(member).alias("x")).join(met.select("run", member.alias("y")), "run")
-    starred = starred.where(may_match("x", "y")).select(F.col("x.row").alias("a"), F.col("y.row").alias("b"))
-
     def compared(pairs: DataFrame) -> DataFrame:
         """Those of the pairs (a, b) that are similar enough, both ways round counted once. The first
         runs, a fifth of all, rule out most of the others, so that few texts are read again."""
@@ -360,11 +356,20 @@ def near_copies(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str =
         discard(asked, pairs, named, runs)
         return similar
 
-    edges = compared(across.unionAll(within).unionAll(starred))
-    # what is joined needs no more comparing: of a run's texts, those outside its largest group meet all others
-    roots = materialise(components(edges), "roots")
-    split = met.join(roots, F.col("row") == F.col("node"), "left").select("run", F.struct("row", "at", "n", F.coalesce("root", "row").alias("root")).alias("x"))
-    split = materialise(split, "runs")
+    def joined(edges: DataFrame) -> tuple[DataFrame, DataFrame]:
+        """(roots, members of each run with their root), written."""
+        roots = materialise(components(edges), "roots")
+        members = met.join(roots, F.col("row") == F.col("node"), "left").select("run", F.struct("row", "at", "n", F.coalesce("root", "row").alias("root")).alias("x"))
+        return roots, materialise(members, "runs")
+
+    # what is joined needs no more comparing: first by fingerprints, then by the least text of each first run
+    edges = compared(across.unionAll(within))
+    roots, split = joined(edges)
+    stars = split.groupBy("run").agg(F.min("x").alias("y")).join(split, "run").where((F.col("x.root") != F.col("y.root")) & may_match("x", "y"))
+    edges = edges.unionAll(compared(stars.select(F.col("y.row").alias("a"), F.col("x.row").alias("b"))))
+    discard(roots, split)
+    # last, of a run's texts those outside its largest group meet all others
+    roots, split = joined(edges)
     sizes = split.groupBy("run", "x.root").agg(F.count(F.lit(1)).alias("n"))
     largest = sizes.groupBy("run").agg(F.max(F.struct("n", "root")).alias("top"), F.count(F.lit(1)).alias("groups")).where("groups > 1").select("run", F.col("top.root").alias("top"))
     strays = split.join(largest, "run").where("x.root <> top").select("run", F.col("x").alias("y"))
