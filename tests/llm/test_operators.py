@@ -335,9 +335,9 @@ def test_language_model_is_a_distribution():
         total = sum(p[c] * (n + 1) / of_cell[c] for c, n in zip(own, counts, strict=True)) + (p / of_cell).sum()
         assert abs(total - 1) < 1e-4
         # the same by hand for one cell
-        z = [sum(float(w.classes[int(x) >> 22][c]) for x in f[k]) for c in range(16)]
+        z = [sum(float(w.classes[int(x) >> 22][c]) for x in f[k][[0, 1, 3]]) for c in range(16)]
         c = int(own[7]) // 16
-        mixed = [((int(x) ^ (c * 0x9E3779B1 & 0xFFFFFFFF)) * 0x85EBCA6B & 0xFFFFFFFF) >> 21 for x in f[k]]
+        mixed = [((int(x) ^ (c * 0x9E3779B1 & 0xFFFFFFFF)) * 0x85EBCA6B & 0xFFFFFFFF) >> 21 for x in f[k][[0, 1, 2]]]
         y = [sum(float(w.members[m][j]) for m in mixed) for j in range(16)]
         soft = lambda v, i: float(np.exp(v[i]) / np.exp(v).sum())
         assert p[own[7]] == pytest.approx(soft(z, c) * soft(y, int(own[7]) % 16), rel=1e-3)
