@@ -117,10 +117,19 @@ def sample_members(points: DataFrame, cluster: str, m: int, seed: int = 0) -> Da
 
 def kth_largest(values: DataFrame, column: str, k: int, buckets: int = 4096, few: int = 10_000) -> float:
     """The exact k-th largest value, without a sort: a histogram of 4096 buckets names the bucket of
-    the rank, again until few enough values are left to be looked at."""
+    the rank, again until few enough values are left to be looked at. NaN is above infinity."""
     v = F.col(column).cast("double")
     df = values.select(v.alias("v")).where("v IS NOT NULL")
-    lo, hi = df.agg(F.min("v"), F.max("v")).first()
+    special = [float("nan"), float("inf"), float("-inf")]
+    finite = ~F.isnan("v") & (F.abs("v") < float("inf"))
+    *n_special, n, lo, hi = df.agg(*[F.count(F.when(F.col("v") == s, 1)) for s in special], F.count(F.when(finite, 1)), F.min(F.when(finite, F.col("v"))), F.max(F.when(finite, F.col("v")))).first()
+    for value, found in ((special[0], n_special[0]), (special[1], n_special[1]), (None, n), (special[2], n_special[2])):
+        if k <= found:
+            break
+        k -= found
+    if value is not None:
+        return value
+    df = df.where(finite)
     while True:
         if lo == hi:
             return lo
@@ -182,7 +191,8 @@ def peel_scans(points: DataFrame, k: int, d: int, dims: list[int], gamma: float
     """The cores of all clusters (int column cluster, 0 to k - 1) by exact peeling over all points: (the
     points that stay, rounds of each cluster). A round fits each cluster's flat to what is left of it and
     drops its farthest 1 - gamma share; no cluster goes below half. A few scans a round for all clusters
-    together, and no shuffle of points: what is left is told by the rounds' flats and limits."""
+    together, and no shuffle of points: what is left is told by the rounds' flats and limits. A cluster with a
+    point at infinity has no flat, and no point that is farther than another: its rounds drop none."""
     from math import floor, log
 
     from flatspark.operators import scan
@@ -201,7 +211,7 @@ def peel_scans(points: DataFrame, k: int, d: int, dims: list[int], gamma: float
                 c, x = b.column(at_c).to_numpy(zero_copy_only=False), scan.matrix(b.column(at_x), d)
                 keep = np.ones(len(c), bool)
                 for model, limit in now:
-                    keep &= own(model, x, c) <= limit[c]
+                    keep &= ~(own(model, x, c) > limit[c])  # NaN, of a cluster without a flat, stays
                 yield b.filter(pa.array(keep))
 
         return points.mapInArrow(run, points.schema) if now else points
@@ -224,6 +234,9 @@ def peel_scans(points: DataFrame, k: int, d: int, dims: list[int], gamma: float
                 done[c] -= 1
                 frozen.add(c)
         before = [m.n for m in moments]
+        for c in range(k):
+            if c not in frozen and not np.isfinite(moments[c].scatter).all():
+                done[c] = rounds
         frozen |= {c for c in range(k) if done[c] == rounds or before[c] < 3}
         if len(frozen) == k:
             break

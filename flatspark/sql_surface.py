@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -17,10 +18,10 @@ def register(spark: SparkSession, model: FlatModel) -> None:
     """flat_dist2(x, i), nearest_flat(x), curve_features(curve, eps), dim_of_curve(curve, n, rule) and
     the table function error_curve_of(n, s, ss)."""
 
-    @F.pandas_udf("double")
-    def flat_dist2(x: pd.Series, i: pd.Series) -> pd.Series:
-        d2 = model.dist2(np.stack(x.to_numpy()))
-        return pd.Series(d2[np.arange(len(d2)), i.to_numpy()])
+    @F.arrow_udf("double")  # pandas would make null of NaN
+    def flat_dist2(x: pa.Array, i: pa.Array) -> pa.Array:
+        d2 = model.dist2(scan.matrix(x))
+        return pa.array(d2[np.arange(len(d2)), i.to_numpy(zero_copy_only=False)])
 
     @F.pandas_udf("cluster int, dist2 double")
     def nearest_flat(x: pd.Series) -> pd.DataFrame:
