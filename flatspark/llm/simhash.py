@@ -191,6 +191,9 @@ VIEW_CODES = (*CODES[:2], (7, 0b1011, 1))
 VIEW_BITS, VIEWS = 53, 12
 #: Texts with candidates up to which their table (24 bytes each) is broadcast to pick them out.
 MOST_WANTED = 200_000
+#: Parts (of 16, by a hash of the pair) in which candidates are compared, one after the other: what the first
+#: part joins needs no comparing in the second. All parts together are all pairs.
+PARTS = ((0, 2), (2, 16))
 #: The sample of texts whose repeated runs count as common (its share, and its size at most), and how
 #: many of these runs go to the tasks. They decide only how many texts meet, never what is found.
 SAMPLED_SHARE, SAMPLED_TEXTS, MOST_COMMON = 1 / 16, 50_000, 200_000
@@ -362,21 +365,41 @@ def near_copies(docs: DataFrame, k: int = 5, least: float = 0.8, text_col: str =
         members = met.join(roots, F.col("row") == F.col("node"), "left").select("run", F.struct("row", "at", "n", F.coalesce("root", "row").alias("root")).alias("x"))
         return roots, materialise(members, "runs")
 
+    def strays_of(split: DataFrame) -> DataFrame:
+        """(run, y): the texts outside the largest group of their run, where a run has several."""
+        sizes = split.groupBy("run", "x.root").agg(F.count(F.lit(1)).alias("n"))
+        largest = sizes.groupBy("run").agg(F.max(F.struct("n", "root")).alias("top"), F.count(F.lit(1)).alias("groups")).where("groups > 1").select("run", F.col("top.root").alias("top"))
+        return split.join(largest, "run").where("x.root <> top").select("run", F.col("x").alias("y"))
+
+    def of_part(pairs: DataFrame, low: int, high: int) -> DataFrame:
+        """The pairs, whichever way round, whose hash lies in the part."""
+        return pairs.where(F.pmod(F.xxhash64(F.least("a", "b"), F.greatest("a", "b")), F.lit(16)).between(low, high - 1))
+
     # what is joined needs no more comparing: first by fingerprints, then by the least text of each first run
-    edges = compared(across.unionAll(within))
+    candidates, edges = across.unionAll(within), None
+    for part in PARTS:
+        now = of_part(candidates, *part)
+        if edges is None:
+            edges = compared(now)
+            continue
+        roots = materialise(components(edges), "roots")
+        x, y = (roots.select(F.col("node").alias(c), F.col("root").alias(r)) for c, r in (("a", "x"), ("b", "y")))
+        now = now.join(x, "a", "left").join(y, "b", "left").where(F.coalesce("x", "a") != F.coalesce("y", "b"))
+        edges = edges.unionAll(compared(now.select("a", "b")))
+        discard(roots)
     roots, split = joined(edges)
     stars = split.groupBy("run").agg(F.min("x").alias("y")).join(split, "run").where((F.col("x.root") != F.col("y.root")) & may_match("x", "y"))
     edges = edges.unionAll(compared(stars.select(F.col("y.row").alias("a"), F.col("x.row").alias("b"))))
     discard(roots, split)
     # last, of a run's texts those outside its largest group meet all others
-    roots, split = joined(edges)
-    sizes = split.groupBy("run", "x.root").agg(F.count(F.lit(1)).alias("n"))
-    largest = sizes.groupBy("run").agg(F.max(F.struct("n", "root")).alias("top"), F.count(F.lit(1)).alias("groups")).where("groups > 1").select("run", F.col("top.root").alias("top"))
-    strays = split.join(largest, "run").where("x.root <> top").select("run", F.col("x").alias("y"))
-    apart = strays.join(split, "run").where((F.col("x.root") != F.col("y.root")) & may_match("x", "y"))
-    edges = edges.unionAll(compared(apart.select(F.col("x.row").alias("a"), F.col("y.row").alias("b"))))
+    for part in PARTS:
+        roots, split = joined(edges)
+        strays = strays_of(split)
+        apart = strays.join(split, "run").where((F.col("x.root") != F.col("y.root")) & may_match("x", "y"))
+        edges = edges.unionAll(compared(of_part(apart.select(F.col("x.row").alias("a"), F.col("y.row").alias("b")), *part)))
+        discard(roots, split)
     last = components(edges)
-    discard(nodes, heads, met, roots, split)
+    discard(nodes, heads, met)
     return seen.select("doc_id", "row").join(last, F.col("row") == F.col("node"), "left").select(F.when(F.col("doc_id") != NO_ID, F.col("doc_id")).alias("doc_id"), "row", F.coalesce("root", "row").alias("group"))
 
 

@@ -912,3 +912,42 @@ def test_special_strings_and_other_vocabularies(spark):
     sp = sentencepiece.SentencePieceProcessor(model_file=_tokenizer_assets.path("piece_bpe_32k.model"))
     got = {r.doc_id: r.n_tokens for r in tokens.count_tokens(df, "piece_bpe_32k.model").collect()}
     assert got == {i: len(sp.encode(t)) for i, t in df.collect()}
+
+
+def test_near_copies_compare_few_pairs_of_a_large_group(spark, monkeypatch):
+    """Candidates that an earlier part has joined aren't compared, and no group is lost by that."""
+    rng = np.random.default_rng(5)
+    base = [f"w{i}" for i in range(150)]
+    texts = []
+    for i in range(240):
+        words = list(base)
+        for at in rng.choice(150, 2, replace=False):
+            words[at] = f"x{i}y{at}"
+        texts.append(" ".join(words))
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    sizes, real = [], simhash.materialise
+
+    def counted(frame, name, *more):
+        out = real(frame, name, *more)
+        if name == "pairs":
+            sizes.append(out.count())
+        return out
+
+    monkeypatch.setattr(simhash, "materialise", counted)
+    got = {x.doc_id: x.group for x in simhash.near_copies(df).collect()}
+    runs = [set(simhash.shingles(t.encode(), 5).tolist()) for t in texts]
+    root = list(range(len(texts)))
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i in range(len(texts)):
+        for j in range(i):
+            both = len(runs[i] & runs[j])
+            if both >= 0.8 * (len(runs[i]) + len(runs[j]) - both):
+                root[find(i)] = find(j)
+    pairs = {(got[i], find(i)) for i in range(len(texts))}
+    assert len(pairs) == len({a for a, _ in pairs}) == len({b for _, b in pairs})
+    assert sum(sizes) < 9000  # of 28,680 pairs; all candidates at once were 18,413
