@@ -172,3 +172,23 @@ def test_scattered_points_do_not_depend_on_partitions(spark, sf):
     ball = spheres(spark, sf, 4, [2], "customer", 1, noise=0.0).collect()
     m = Moments.of(np.array([r.x for r in ball]))
     assert m.spectrum()[0][3] < 1e-6 * m.spectrum()[0][0]  # a sphere of two dimensions lies in a flat of three
+
+
+def test_text_points_take_time_by_length_and_hash_as_spark_does(spark):
+    import time
+
+    texts = ["abc", "Aé", "naïve café", "中文字符和abc", "a😀b😀😀😀c", "ÀÉÎ ßẞ", "x" * 50, None, "ab", "日本"]
+    df = spark.createDataFrame(list(enumerate(texts)), "i long, t string")
+    for n in (1, 2, 3, 5, 7):
+        got = {r.point_id: np.array(r.x) for r in src.points_from_text(df, F.col("i"), F.col("t"), 50, n).collect()}
+        lower = df.select("i", F.lower(F.coalesce("t", F.lit(""))).alias("t")).where(F.length("t") >= n)
+        at = F.transform(F.sequence(F.lit(1), F.length("t") - (n - 1)), lambda i: F.pmod(F.xxhash64(F.substring("t", i, F.lit(n))), F.lit(50)))
+        want = {r.i: np.bincount(r.at, minlength=50) for r in lower.select("i", at.alias("at")).collect()}
+        assert got.keys() == want.keys()
+        for i, v in want.items():
+            assert np.allclose(got[i], v / np.linalg.norm(v), atol=1e-12)
+    long = spark.range(1).select("id", F.repeat(F.lit("é short Tale "), 40_000).alias("t"))
+    began = time.time()
+    assert src.points_from_text(long, F.col("id"), F.col("t")).count() == 1
+    src.points_from_text(long, F.col("id"), F.col("t")).collect()
+    assert time.time() - began < 20  # half a million characters, each once
