@@ -57,3 +57,29 @@ def test_samples_are_the_points_of_the_table(spark, sf):
     for i, (s, p) in enumerate(zip(settings, plans, strict=True)):
         want = {r.point_id: r.x for r in scattered(spark, sf, p, "customer", s.seed, 0.3).collect()}
         assert want and {r.point_id: r.x for r in got.where(F.col("setting") == i).collect()} == want
+
+
+def test_members_leave_out_other_points_before_they_are_assigned(spark, sf, monkeypatch):
+    from flatspark.plans.data import SparkPoints
+
+    points = scattered(spark, sf, plan(6, [2, 3], 1), "lineitem", 1).persist()
+    data = SparkPoints(points)
+    model = FlatModel.fit(data.start(2, 0).moments, [2, 3])
+    rows = scan.transform(points, model).withColumn("h", F.pmod(F.xxhash64("point_id", F.lit(9)), F.lit(1 << 30))).collect()
+    read = []
+    whole = scan.transform
+    monkeypatch.setattr(scan, "transform", lambda p, m: whole(read.append(p) or p, m))
+    got = data.members(model, [0, 1], 50, 9)
+    for c in (0, 1):
+        mine = sorted((r for r in rows if r.cluster == c), key=lambda r: (r.h, r.point_id))[:50]
+        assert len(got[c]) >= 5 and np.array_equal(got[c], np.array([r.x for r in mine])[: len(got[c])])
+    assert read[0].count() < 0.2 * points.count()
+
+
+def test_values_are_those_of_the_spectrum():
+    x = np.random.default_rng(1).normal(size=(40, 7))
+    m = Moments.of(x)
+    assert np.allclose(m.values(), m.spectrum()[0], atol=1e-10)
+    x[0, 0] = np.inf
+    with np.errstate(invalid="ignore"):
+        assert np.isnan(Moments.of(x).values()).all()
