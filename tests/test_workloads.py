@@ -120,3 +120,12 @@ def test_members_of_made_points_are_those_of_stored_ones(spark, sf):
     model = FlatModel.fit(kept.start(2, 0).moments, [2, 3])
     a, b = made.members(model, [0, 1], 50, 9), kept.members(model, [0, 1], 50, 9)
     assert all(np.array_equal(a[c], b[c]) for c in (0, 1))
+
+
+def test_scaling_stores_no_points(spark, sf, monkeypatch):
+    wrote = stores(monkeypatch)
+    rows = workloads.scaling(spark, sf, (0.5, 1.0), (4, 8)).collect()
+    assert wrote == [["point_id"]]
+    n = carrier_ids(spark, sf, "lineitem").where(F.pmod(F.xxhash64("point_id"), F.lit(1000)) < 500).count()
+    assert [(r.n, r.d) for r in rows] == [(n, 4), (6000, 4), (n, 8), (6000, 8)]
+    assert all(r.seconds > 0 for r in rows) and np.isfinite([rows[0].power_of_n, rows[0].power_of_d]).all()
