@@ -396,6 +396,35 @@ def test_gradient_sums_do_not_depend_on_the_order():
     assert len(results) == 1
 
 
+def test_tables_of_weights_grow_with_the_tokens():
+    """Four times the tokens have twice the slots, whatever the size, and all slots are in use."""
+    bits = [language_model.table_bits(4**i) for i in range(8, 25)]
+    assert [b - a for a, b in zip(bits, bits[1:], strict=False)] == [1] * 16
+    r = np.random.default_rng(3)
+    features = r.integers(0, 1 << 32, (200_000, 4), dtype=np.uint32)
+    own, member = language_model.Weights(18).slots(features, r.integers(0, 16, len(features)))
+    assert len(np.unique(own)) > 1 << 17 and own.max() < 1 << 18
+    assert len(np.unique(member)) > 1 << 18 and member.max() < 1 << 19
+
+
+def test_a_step_is_that_of_the_whole_table():
+    lm, r = language_model, np.random.default_rng(6)
+    w = r.normal(size=(512, 16)).astype(np.float32)
+    want, seen, touched = w.astype(float), np.zeros(512), np.zeros(512, int)
+    steps = lm.Steps(512)
+    for _ in range(3):
+        slots, target = r.integers(0, 200, (300, 3)).astype(np.uint32), r.integers(0, 16, 300)
+        z = np.exp(want[slots].sum(1))
+        g = z / z.sum(1, keepdims=True) - np.eye(16)[target]
+        total = np.zeros((512, 16))
+        np.add.at(total, slots, np.repeat(g[:, None], 3, 1))
+        np.add.at(touched, slots, 1)
+        seen += (total**2).mean(1)
+        want -= 0.1 * total / np.sqrt(seen + 1e-6)[:, None]
+        lm._descend(w, steps, slots, target, 0.1)
+    assert np.allclose(w, want, atol=1e-4) and (steps.touched == touched).all() and np.allclose(steps.seen, seen, rtol=1e-3)
+
+
 def test_language_model_learns(spark):
     """Held-out texts at sf0.01: words of two kinds of texts keep together, which unigrams can't know."""
     found = language_model.score_documents(spark.read.parquet("/root/testdata/sf0.01/documents.parquet")).where("held_out").agg(F.sum("score").alias("s"), F.sum("base_score").alias("b"), F.sum("n_tokens").alias("n")).first()
