@@ -166,3 +166,18 @@ def test_sampling_stores_no_points(spark, sf, monkeypatch):
     monkeypatch.setattr(workloads, "SplitMerge", lambda k, dims, outer_iter, seed: SplitMerge(k, dims, outer_iter=1, seed=seed))
     got = workloads.sampling(spark, sf, sizes=(3,), d=13).collect()
     assert wrote == [["point_id"]] and [r["size"] for r in got] == ["all", "3 d"] and got[0].sse_ratio == 1.0
+
+
+def test_samples_are_bounded_whatever_the_sizes_say(spark, sf, monkeypatch):
+    """After a split a model's sizes are those of its samples, and clusters may be far larger: no more comes to the driver."""
+    r = flat_recipe(plan(6, [2, 3], 3), 3)
+    ids = carrier_ids(spark, sf, "lineitem")
+    truth, x = r.points(np.array([i.point_id for i in ids.collect()]))
+    model = FlatModel.fit([Moments.of(x[truth == i]) for i in range(2)], [2, 3])
+    want = MadePoints(ids, r, 6).members(model, [0, 1], 40, 5)
+    model.sizes = [20, 30]
+    data, came = MadePoints(ids, r, 6), []
+    timed = data._timed
+    monkeypatch.setattr(data, "_timed", lambda f: timed(lambda: came.append(f()) or came[-1]))
+    got = data.members(model, [0, 1], 40, 5)
+    assert came[0].num_rows <= 80 and all(np.array_equal(got[i], want[i]) and len(got[i]) == 40 for i in (0, 1))
